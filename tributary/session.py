@@ -30,3 +30,20 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 def shuffle_partitions(spark: SparkSession) -> int:
     return int(spark.conf.get("spark.sql.shuffle.partitions", "200"))
+
+
+def ship(spark: SparkSession) -> None:
+    """Send this package to the executors, unless their Python finds it anyway."""
+    import pathlib
+    import shutil
+    import tempfile
+
+    here = pathlib.Path(__file__).resolve().parent
+    known = [p for p in os.environ.get("PYTHONPATH", "").split(os.pathsep) if p]
+    if str(here.parent) in (os.path.realpath(p) for p in [*known, os.getcwd()]):
+        return
+    sc = spark.sparkContext
+    if any(os.path.basename(str(f)) == "tributary.zip" for f in sc._python_includes):
+        return
+    folder = tempfile.mkdtemp(prefix="tributary-ship-")
+    sc.addPyFile(shutil.make_archive(f"{folder}/tributary", "zip", here.parent, "tributary"))
