@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from tributary.llm import packing, tokens
+from tributary.llm import minhash, packing, tokens
 from tributary.session import table
 
 
@@ -14,6 +14,12 @@ def op2_best_fit_packing(spark, sf_dir):
     return packing.pack(table(spark, sf_dir, "documents"))
 
 
-QUERIES = {f.__name__: f for f in (op1_token_counts, op2_best_fit_packing)}
+def op3_minhash_near_dedup(spark, sf_dir):
+    return minhash.near_duplicates(table(spark, sf_dir, "documents"), width=4)
 
-SQL: dict[str, str] = {}
+
+QUERIES = {f.__name__: f for f in (op1_token_counts, op2_best_fit_packing, op3_minhash_near_dedup)}
+
+SQL: dict[str, str] = {
+    "op3_minhash_near_dedup": minhash.near_duplicate_sql(4),
+}
