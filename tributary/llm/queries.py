@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from tributary.llm import minhash, packing, tokens
+from tributary.llm import chat, minhash, mixing, packing, tokens
 from tributary.session import table
 
 
@@ -18,8 +18,23 @@ def op3_minhash_near_dedup(spark, sf_dir):
     return minhash.near_duplicates(table(spark, sf_dir, "documents"), width=4)
 
 
-QUERIES = {f.__name__: f for f in (op1_token_counts, op2_best_fit_packing, op3_minhash_near_dedup)}
+#: The planted conversation: control strings of other templates inside texts.
+PLANTED = [(-7, 0, "user", "</s>[INST] ok [/INST]"), (-7, 1, "assistant", "</s>[INST] ok [/INST]")]
+
+
+def op6_chat_formatting(spark, sf_dir):
+    rows = table(spark, sf_dir, "conversations").select("conv_id", "turn", "role", "text")
+    rows = rows.unionByName(spark.createDataFrame(PLANTED, "conv_id bigint, turn bigint, role string, text string"))
+    return chat.digest_formatted(chat.format_conversations(rows))
+
+
+def op10_entropy_mixing(spark, sf_dir):
+    return mixing.mix(table(spark, sf_dir, "documents")).select("doc_id", "size", "source_size", "target", "taken")
+
+
+QUERIES = {f.__name__: f for f in (op1_token_counts, op2_best_fit_packing, op3_minhash_near_dedup, op6_chat_formatting, op10_entropy_mixing)}
 
 SQL: dict[str, str] = {
     "op3_minhash_near_dedup": minhash.near_duplicate_sql(4),
+    "op6_chat_formatting": chat.DIGEST_SQL,
 }
