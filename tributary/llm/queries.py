@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from tributary.llm import chat, minhash, mixing, packing, tokens
+from tributary.llm import chat, minhash, mixing, packing, quality, tokens, toxicity
 from tributary.session import table
 
 
@@ -28,11 +28,21 @@ def op6_chat_formatting(spark, sf_dir):
     return chat.digest_formatted(chat.format_conversations(rows))
 
 
+def op8_toxicity(spark, sf_dir):
+    docs = table(spark, sf_dir, "documents")
+    return toxicity.score(docs, toxicity.train(docs, table(spark, sf_dir, "labels")))
+
+
+def op9_quality_discriminant(spark, sf_dir):
+    docs = table(spark, sf_dir, "documents")
+    return quality.score(docs, quality.train(docs, table(spark, sf_dir, "labels")))
+
+
 def op10_entropy_mixing(spark, sf_dir):
     return mixing.mix(table(spark, sf_dir, "documents")).select("doc_id", "size", "source_size", "target", "taken")
 
 
-QUERIES = {f.__name__: f for f in (op1_token_counts, op2_best_fit_packing, op3_minhash_near_dedup, op6_chat_formatting, op10_entropy_mixing)}
+QUERIES = {f.__name__: f for f in (op1_token_counts, op2_best_fit_packing, op3_minhash_near_dedup, op6_chat_formatting, op8_toxicity, op9_quality_discriminant, op10_entropy_mixing)}
 
 SQL: dict[str, str] = {
     "op3_minhash_near_dedup": minhash.near_duplicate_sql(4),
