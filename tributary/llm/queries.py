@@ -2,7 +2,9 @@
 
 from __future__ import annotations
 
-from tributary.llm import chat, minhash, mixing, packing, quality, tokens, toxicity
+from pyspark.sql import functions as F
+
+from tributary.llm import additive, chat, lines, minhash, mixing, multi_index, packing, quality, tokens, toxicity
 from tributary.session import table
 
 
@@ -18,6 +20,15 @@ def op3_minhash_near_dedup(spark, sf_dir):
     return minhash.near_duplicates(table(spark, sf_dir, "documents"), width=4)
 
 
+def op4_embedding_near_dedup(spark, sf_dir):
+    return multi_index.near_vectors(table(spark, sf_dir, "embeddings"))
+
+
+def op5_line_dedup(spark, sf_dir):
+    done = lines.dedup_lines(table(spark, sf_dir, "documents"))
+    return done.select("doc_id", "n_lines", F.size("removed").cast("bigint").alias("n_removed"), F.length("text").cast("bigint").alias("kept_chars"), F.sha2("text", 256).alias("text_sha256"))
+
+
 #: The planted conversation: control strings of other templates inside texts.
 PLANTED = [(-7, 0, "user", "</s>[INST] ok [/INST]"), (-7, 1, "assistant", "</s>[INST] ok [/INST]")]
 
@@ -28,6 +39,10 @@ def op6_chat_formatting(spark, sf_dir):
     return chat.digest_formatted(chat.format_conversations(rows))
 
 
+def op7_additive_search(spark, sf_dir):
+    return additive.search(table(spark, sf_dir, "embeddings"))
+
+
 def op8_toxicity(spark, sf_dir):
     docs = table(spark, sf_dir, "documents")
     return toxicity.score(docs, toxicity.train(docs, table(spark, sf_dir, "labels")))
@@ -42,9 +57,10 @@ def op10_entropy_mixing(spark, sf_dir):
     return mixing.mix(table(spark, sf_dir, "documents")).select("doc_id", "size", "source_size", "target", "taken")
 
 
-QUERIES = {f.__name__: f for f in (op1_token_counts, op2_best_fit_packing, op3_minhash_near_dedup, op6_chat_formatting, op8_toxicity, op9_quality_discriminant, op10_entropy_mixing)}
+QUERIES = {f.__name__: f for f in (op1_token_counts, op2_best_fit_packing, op3_minhash_near_dedup, op4_embedding_near_dedup, op5_line_dedup, op6_chat_formatting, op7_additive_search, op8_toxicity, op9_quality_discriminant, op10_entropy_mixing)}
 
 SQL: dict[str, str] = {
     "op3_minhash_near_dedup": minhash.near_duplicate_sql(4),
+    "op4_embedding_near_dedup": multi_index.near_vectors_sql(),
     "op6_chat_formatting": chat.DIGEST_SQL,
 }
