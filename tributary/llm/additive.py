@@ -22,11 +22,11 @@ from tributary.llm.vectors import bounded_sample, kmeans, usable, usual_length
 from tributary.plans.snapshot import Workspace
 
 #: Vectors that the codebooks are fitted on, at most; codebooks, codes in each, width of the beam, joint solutions.
-SAMPLE, BOOKS, CODES, BEAM, SOLVES = 16_384, 8, 256, 4, 2
+SAMPLE, BOOKS, CODES, BEAM, SOLVES = 8192, 16, 256, 4, 1
 #: Candidates in a block and queries in a party.
 BLOCK, PARTY = 8192, 512
 #: Of a block's candidates this share, and this multiple of k at least, is ranked exactly.
-SHARE, MULTIPLE = 0.02, 6
+SHARE, MULTIPLE = 0.03, 12
 
 
 def train_books(x: np.ndarray, books: int = BOOKS, codes: int = CODES) -> np.ndarray:
