@@ -5,8 +5,6 @@ from __future__ import annotations
 from pyspark.sql import Column
 from pyspark.sql import functions as F
 
-#: Added to a squared norm nowhere: a zero vector has no cosine and yields null.
-_NONE = F.lit(None)
 
 
 def order_free_hash(*cols: Column | str) -> Column:
