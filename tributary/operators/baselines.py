@@ -11,11 +11,11 @@ from tributary.operators.components import CCResult, Clock, RoundLimit, _Rounds
 from tributary.plans.snapshot import Workspace
 from tributary.sources.model import EdgeGraph
 
-COUNT = F.count(F.lit(1))
+
 
 
 def _seen(ws: Workspace, df: DataFrame, name: str, **more: Column) -> tuple[DataFrame, int, dict]:
-    out, seen = ws.cut(df, name, {"rows": COUNT} | more)
+    out, seen = ws.cut(df, name, {"rows": F.count(F.lit(1))} | more)
     return out, seen["rows"], seen
 
 
