@@ -6,7 +6,7 @@
    each class keeps those that come first in the order (how many retain it, value), up to ``PREFIX`` of
    its sketch: two sets with the wanted similarity agree on most of their sketches, hence on one of
    these, while passages that many different texts share come last in the order and build no list.
-3. Star pass: each list pairs its smallest id with the others. The sketch of the union estimates
+3. Star pass: each list pairs its class of most copies with the others. The sketch of the union estimates
    the similarity and drops what is far off; the whole sets decide the rest.
 4. Rest pass: members of a list that are still in different components are paired with each other and go
    through the same filters, so that the star pass loses no component. Within a component nothing more
@@ -27,13 +27,13 @@ from tributary.llm.common import in_ids, link_components, over_batches, texts
 from tributary.llm.shingles import jaccard, shingle_set
 from tributary.plans.snapshot import Workspace
 
-#: Values that a sketch retains; a pair at the threshold shares about four fifths of them.
-SKETCH = 64
-#: The part of a sketch whose first values open lists. At a similarity of 0.8 at most a fifth of a sketch
+#: Values that a sketch retains for estimates, and how many of them, the smallest, may open lists.
+SKETCH, LISTED = 128, 64
+#: The part of the listed values whose first ones do open lists. At a similarity of 0.8 at most a fifth of them
 #: is expected not to be shared; 0.45 is more than five deviations above that at 64 values.
 PREFIX = 0.45
-#: Union sketches that estimate less than this are dropped: over six deviations below 0.8 at 64 values.
-ESTIMATE = 0.5
+#: Deviations below the wanted similarity at which an estimate drops a pair.
+DEVIATIONS = 4.5
 
 
 def sketches(docs: DataFrame, width: int, k: int = SKETCH) -> DataFrame:
@@ -66,28 +66,41 @@ def whole_sets(docs: DataFrame, width: int) -> DataFrame:
 
 
 def inverted(classes: DataFrame, ws: Workspace) -> DataFrame:
-    """``value, node, n``: the lists, without those of one entry."""
-    held = classes.select("node", F.col("n_shingles").alias("n"), F.size("sketch").alias("size"), F.explode("sketch").alias("value"))
+    """``value, node, n, copies``: the lists, without those of one entry."""
+    held = classes.select("node", "copies", F.col("n_shingles").alias("n"), F.least(F.size("sketch"), F.lit(LISTED)).alias("size"), F.explode(F.slice("sketch", 1, LISTED)).alias("value"))
     often = held.groupBy("value").agg(F.count(F.lit(1)).alias("df")).where("df > 1")
     shared = held.join(often, "value")
     order = W.partitionBy("node").orderBy("df", "value")
     placed = shared.withColumn("at", F.row_number().over(order)).withColumn("many", F.count(F.lit(1)).over(W.partitionBy("node")))
     # values that only this class retains come before all shared ones
     first = F.ceil(F.col("size") * F.lit(PREFIX)) + 1 - (F.col("size") - F.col("many"))
-    return ws.put(placed.where(F.col("at") <= first).select("value", "node", "n"), "lists")
+    return ws.put(placed.where(F.col("at") <= first).select("value", "node", "n", "copies"), "lists")
 
 
 def _near_sizes(a: str, b: str, least: int):
     return F.least(a, b) * 100 >= F.greatest(a, b) * least
 
 
+def _close(x: str, y: str, n: str, m: str, least: int):
+    """Whether the sketch of the union lets a pair still reach the similarity.
+
+    The smallest values of both sketches together sample the union without replacement; the share of
+    them that both sets hold estimates the similarity, with the deviation of such a sample. Sets that fit into their
+    sketches are compared exactly by it.
+    """
+    union = F.slice(F.array_sort(F.array_union(x, y)), 1, F.greatest(F.size(x), F.size(y)))
+    common = F.size(F.array_intersect(union, F.array_intersect(x, y)))
+    wanted, taken = least / 100, F.size(union)
+    whole = (F.col(n) + F.col(m)) / (1 + wanted)
+    deviation = F.sqrt(F.lit(wanted * (1 - wanted)) / taken * F.greatest(F.lit(0.02), 1 - taken / whole))
+    return common >= taken * (F.lit(wanted) - F.lit(DEVIATIONS) * deviation)
+
+
 def confirm(ws: Workspace, pairs: DataFrame, classes: DataFrame, docs: DataFrame, width: int, least: int) -> DataFrame:
     """The pairs ``a, b`` whose whole sets reach the similarity, after the estimate from their sketches."""
-    side = lambda x: classes.select(F.col("node").alias(x), F.col("sketch").alias(f"s{x}"), F.col("digest").alias(f"d{x}"))
-    seen = pairs.join(side("a"), "a").join(side("b"), "b")
-    union = F.slice(F.array_sort(F.array_union("sa", "sb")), 1, F.greatest(F.size("sa"), F.size("sb")))
-    common = F.size(F.array_intersect(union, F.array_intersect("sa", "sb")))
-    close, found = ws.cut(seen.where(common >= F.size(union) * F.lit(ESTIMATE)).select("a", "b", "da", "db"), "close", {"n": F.count(F.lit(1))})
+    side = lambda x: classes.select(F.col("node").alias(x), F.col("n_shingles").alias(f"n{x}"), F.col("sketch").alias(f"s{x}"), F.col("digest").alias(f"d{x}"))
+    seen = pairs.join(side("a"), "a").join(side("b"), "b").where(_close("sa", "sb", "na", "nb", least))
+    close, found = ws.cut(seen.select("a", "b", "da", "db"), "close", {"n": F.count(F.lit(1))})
     if not found["n"]:
         return close.select("a", "b")
     wanted, held = ws.cut(close.select(F.col("a").alias("doc_id")).union(close.select("b")).distinct(), "wanted", {"n": F.count(F.lit(1))})
@@ -118,23 +131,29 @@ def near_duplicates(docs: DataFrame, width: int = 5, least: int = 80, k: int = S
     docs = texts(docs, id_col, text_col)
     rows = ws.put(sketches(docs, width, k), "sketches")
     live = rows.where("digest is not null and doc_id is not null")
-    heads = live.groupBy("digest").agg(F.min("doc_id").alias("node"))
+    heads = live.groupBy("digest").agg(F.min("doc_id").alias("node"), F.count(F.lit(1)).alias("copies"))
     first = heads.withColumnRenamed("node", "doc_id")
     classes = ws.put(rows.join(first, ["digest", "doc_id"]).dropDuplicates(["digest"]).withColumnRenamed("doc_id", "node"), "classes")
 
     lists = inverted(classes, ws)
-    hubs = lists.groupBy("value").agg(F.min(F.struct("node", "n")).alias("hub"))
-    star = lists.join(hubs, "value").where(F.col("hub.node") < F.col("node")).where(_near_sizes("hub.n", "n", least))
-    star = ws.put(star.select(F.col("hub.node").alias("a"), F.col("node").alias("b")).distinct(), "star")
+    hubs = lists.groupBy("value").agg(F.min(F.struct((-F.col("copies")).alias("rare"), "node", "n")).alias("hub"))
+    star = lists.join(hubs, "value").where(F.col("hub.node") != F.col("node")).where(_near_sizes("hub.n", "n", least))
+    star = ws.put(star.select(F.least("hub.node", "node").alias("a"), F.greatest("hub.node", "node").alias("b")).distinct(), "star")
     links = confirm(ws, star, classes, docs, width, least)
     parts = link_components(ws, links)
 
     labelled = lists.join(parts, "node", "left").select("value", "node", "n", F.coalesce("component", "node").alias("part"))
     torn = labelled.groupBy("value").agg(F.min("part").alias("lo"), F.max("part").alias("hi")).where("lo < hi").select("value")
     torn = ws.put(labelled.join(torn, "value"), "torn")
-    x, y = torn.alias("x"), torn.alias("y")
-    more = x.join(y, (F.col("x.value") == F.col("y.value")) & (F.col("x.node") < F.col("y.node")) & (F.col("x.part") != F.col("y.part")) & _near_sizes("x.n", "y.n", least))
-    more = more.select(F.col("x.node").alias("a"), F.col("y.node").alias("b")).distinct().join(star, ["a", "b"], "left_anti")
+    # each pair is met in the smallest of the lists it shares, and only there
+    keys = torn.groupBy("node").agg(F.collect_list("value").alias("keys"))
+    torn = torn.join(keys, "node").join(classes.select("node", "sketch"), "node")
+    side = lambda x: torn.select("value", *[F.col(c).alias(f"{x}_{c}") for c in ("node", "n", "part", "keys", "sketch")])
+    apart = (F.col("x_node") < F.col("y_node")) & (F.col("x_part") != F.col("y_part")) & _near_sizes("x_n", "y_n", least)
+    here = F.array_min(F.array_intersect("x_keys", "y_keys"))
+    x, y = side("x").alias("x"), side("y").alias("y")
+    met = x.join(y, (F.col("x.value") == F.col("y.value")) & apart & (here == F.col("x.value")) & _close("x_sketch", "y_sketch", "x_n", "y_n", least))
+    more = met.select(F.col("x_node").alias("a"), F.col("y_node").alias("b")).join(star, ["a", "b"], "left_anti")
     rest = confirm(ws, more, classes, docs, width, least)
     if not rest.isEmpty():
         parts = link_components(ws, links.union(rest))
