@@ -1,8 +1,70 @@
-"""A corpus pipeline over ``documents``, one operator a stage."""
+"""A corpus pipeline over ``documents``: each stage works on all that its predecessor kept.
 
-STAGES: list = []
+Toxic documents go; lines that earlier documents hold already go from later ones; of each group of near duplicates one
+document stays; sources are mixed to their target weights; what is left is packed into sequences.
+"""
+
+from __future__ import annotations
+
+from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
+
+from tributary.llm import lines, minhash, mixing, packing, toxicity
+from tributary.plans.snapshot import Workspace
+from tributary.session import table
+
+COLUMNS = ("doc_id", "text", "lang", "source", "n_chars")
+
+
+def drop_toxic(spark, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents that the chain does not call toxic, unchanged."""
+    chain = toxicity.train(docs, table(spark, sf_dir, "labels"))
+    return toxicity.score_rows(docs, chain).where(~F.col("toxic")).select(*COLUMNS)
+
+
+def dedup_lines(spark, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents without the lines that earlier ones hold; those that keep nothing of what they had go."""
+    kept = lines.dedup_rows(docs)
+    gone = (F.size("removed") > 0) & (F.trim("kept_text") == "")
+    text = F.when(F.size("removed") > 0, F.col("kept_text")).otherwise(F.col("text"))
+    chars = F.when(F.size("removed") > 0, F.length("kept_text").cast("bigint")).otherwise(F.col("n_chars"))
+    return kept.where(~F.coalesce(gone, F.lit(False))).select("doc_id", text.alias("text"), "lang", "source", chars.alias("n_chars"))
+
+
+def drop_near_duplicates(spark, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """The first document of each group of five-word shingle sets that are 0.8 alike or more."""
+    kept = minhash.near_duplicates(docs, width=5, least=80).where("kept").select("doc_id")
+    return docs.join(kept.where("doc_id is not null").distinct(), "doc_id", "left_semi").unionByName(docs.where("doc_id is null")).select(*COLUMNS)
+
+
+def mix_sources(spark, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """As many copies of each document as the mix takes; copies are rows."""
+    copies = mixing.mix(docs).where("copies > 0").select("doc_id", "copies")
+    taken = docs.join(copies, "doc_id").withColumn("copy", F.explode(F.sequence(F.lit(1), F.col("copies").cast("int"))))
+    return taken.select(*COLUMNS)
+
+
+def pack_sequences(spark, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Pieces with their places in sequences of at most 4096 tokens."""
+    return packing.pack(docs)
+
+
+STAGES = [
+    ("toxicity", drop_toxic),
+    ("line dedup", dedup_lines),
+    ("MinHash near-dedup", drop_near_duplicates),
+    ("source mixing", mix_sources),
+    ("best-fit packing", pack_sequences),
+]
+
+#: SQL cannot express the stages; tests hold them against brute-force versions.
 ORACLE_SQL = None
 
 
-def run(spark, sf_dir):
-    raise NotImplementedError
+def run(spark, sf_dir: str) -> DataFrame:
+    """All stages over ``documents``; each is written and read again."""
+    ws = Workspace(spark, "pipeline")
+    docs = table(spark, sf_dir, "documents")
+    for name, stage in STAGES[:-1]:
+        docs = ws.put(stage(spark, docs, sf_dir), name.replace(" ", "-"))
+    return STAGES[-1][1](spark, docs, sf_dir)

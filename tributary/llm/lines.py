@@ -102,17 +102,17 @@ def common_blocks(a: list[int], b: list[int], words: list[int], least: int) -> l
     return out
 
 
-def dedup_lines(docs: DataFrame, least: int = MIN_WORDS, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """``doc_id, n_lines, removed, text`` for each row: which lines go (from 0, sorted) and the text without them.
+def _sign(text: str):
+    """Tells apart the texts of rows that repeat an id."""
+    return F.xxhash64(F.coalesce(text, F.lit("")))
 
-    Earlier means the smaller doc_id. Blank lines never align. A null text stays null and an empty one empty; a null id is
-    never aligned. Rows that repeat an id are not aligned with each other; each text of such an id is aligned by itself.
-    A text whose lines all go becomes empty.
-    """
+
+def cuts(docs: DataFrame, least: int = MIN_WORDS, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """``doc_id, sign, removed`` of the texts that lose lines."""
     spark = docs.sparkSession
     ws = Workspace(spark, "lines")
     rows = docs.select(F.col(id_col).cast("bigint").alias("doc_id"), F.col(text_col).cast("string").alias("raw"))
-    sign = F.xxhash64(F.coalesce("raw", F.lit(""))).alias("sign")
+    sign = _sign("raw").alias("sign")
 
     def keyed(b: pa.RecordBatch) -> pa.RecordBatch:
         keys, words = zip(*[line_keys(t) for t in b.column(2).to_pylist()], strict=True)
@@ -135,13 +135,29 @@ def dedup_lines(docs: DataFrame, least: int = MIN_WORDS, id_col: str = "doc_id",
         cut = [common_blocks(x, y, w, least) for x, y, w in zip(b.column(2).to_pylist(), b.column(3).to_pylist(), b.column(4).to_pylist(), strict=True)]
         return pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.array(cut, pa.list_(pa.int32()))], ["doc_id", "sign", "cut"])
 
-    cuts = over_batches(both.select("doc_id", "sign", "a", "b", "words"), "doc_id bigint, sign bigint, cut array<int>", align)
-    numbers = cuts.select("doc_id", "sign", F.explode("cut").alias("line")).distinct()
+    found = over_batches(both.select("doc_id", "sign", "a", "b", "words"), "doc_id bigint, sign bigint, cut array<int>", align)
+    numbers = found.select("doc_id", "sign", F.explode("cut").alias("line")).distinct()
     gone = numbers.groupBy("doc_id", "sign").agg(F.sort_array(F.collect_list("line")).alias("removed"))
-    gone = ws.put(gone, "cuts")
+    return ws.put(gone, "cuts")
+
 
-    out = rows.withColumn("sign", sign).join(gone, ["doc_id", "sign"], "left").withColumn("removed", F.coalesce("removed", F.array().cast("array<int>")))
-    lines = F.split("raw", "\n", -1)
-    keep = F.when(F.size("removed") == 0, F.col("raw")).otherwise(F.array_join(F.filter(lines, lambda x, i: ~F.array_contains("removed", i.cast("int"))), "\n"))
-    return out.select("doc_id", F.when(F.col("raw").isNull(), 0).otherwise(F.size(lines)).cast("bigint").alias("n_lines"), "removed", F.when(F.col("raw").isNotNull(), keep).alias("text"))
+def dedup_rows(docs: DataFrame, least: int = MIN_WORDS, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """All columns of ``docs`` with ``removed`` (line numbers from 0) and ``kept_text`` behind them; columns of these names are replaced."""
+    gone = cuts(docs, least, id_col, text_col).select(F.col("doc_id").alias("_cut_id"), F.col("sign").alias("_cut_sign"), F.col("removed").alias("_cut"))
+    kept = docs.drop("removed", "kept_text")
+    same = (kept[id_col].cast("bigint") == F.col("_cut_id")) & (_sign(text_col) == F.col("_cut_sign"))
+    out = kept.join(gone, same, "left").withColumn("removed", F.coalesce("_cut", F.array().cast("array<int>"))).drop("_cut_id", "_cut_sign", "_cut")
+    lines = F.filter(F.split(text_col, "\n", -1), lambda x, i: ~F.array_contains("removed", i.cast("int")))
+    return out.withColumn("kept_text", F.when(F.size("removed") == 0, F.col(text_col)).otherwise(F.array_join(lines, "\n")))
 
+
+def dedup_lines(docs: DataFrame, least: int = MIN_WORDS, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """``doc_id, n_lines, removed, text`` for each row: which lines go (from 0, sorted) and the text without them.
+
+    Earlier means the smaller doc_id. Blank lines never align. A null text stays null and an empty one empty; a null id is
+    never aligned. Rows that repeat an id are not aligned with each other; each text of such an id is aligned by itself.
+    A text whose lines all go becomes empty.
+    """
+    done = dedup_rows(docs.select(F.col(id_col).cast("bigint").alias("doc_id"), F.col(text_col).cast("string").alias("raw")), least, "doc_id", "raw")
+    n = F.when(F.col("raw").isNull(), 0).otherwise(F.size(F.split("raw", "\n", -1))).cast("bigint")
+    return done.select("doc_id", n.alias("n_lines"), "removed", F.col("kept_text").alias("text"))

@@ -105,24 +105,45 @@ def train(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE, id_col: str
     return fit_chain(terms, x, np.array([r["y"] for r in rows], dtype=float), weight)
 
 
+def _scorer(chain: Chain | None):
+    place = {t: i for i, t in enumerate(chain.terms)} if chain is not None else {}
+
+    def probabilities(held: list[str | None]) -> np.ndarray:
+        if chain is None:
+            return np.zeros((len(held), CATEGORIES + 1))
+        x = np.zeros((len(held), len(place)))
+        for i, t in enumerate(held):
+            hit = place.keys() & set(WORD.findall((t or "").lower()))
+            x[i, [place[w] for w in hit]] = 1.0
+        return chain.probabilities(x)
+
+    return probabilities
+
+
 def score(docs: DataFrame, chain: Chain | None, threshold: float = THRESHOLD, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """``doc_id, categories, toxicity, toxic`` of every whole text.
+    """``doc_id, categories, toxicity, toxic`` of every whole text, one row for each input row.
 
     ``categories`` are the probabilities of the chain's families. Null and empty texts hold no marking word and get the
-    chain's base probability. Without a chain (no usable labels) nothing is called toxic.
+    chain's base probability; a null id stays null. Without a chain (no usable labels) nothing is called toxic.
     """
+    probabilities = _scorer(chain)
 
     def run(b: pa.RecordBatch) -> pa.RecordBatch:
-        n = b.num_rows
-        p = np.zeros((n, CATEGORIES + 1))
-        if chain is not None:
-            place = {t: i for i, t in enumerate(chain.terms)}
-            x = np.zeros((n, len(place)))
-            for i, t in enumerate(b.column(1).to_pylist()):
-                hit = place.keys() & set(WORD.findall(t.lower()))
-                x[i, [place[w] for w in hit]] = 1.0
-            p = chain.probabilities(x)
+        p = probabilities(b.column(1).to_pylist())
         return pa.RecordBatch.from_arrays([b.column(0), pa.array(list(p[:, :-1]), pa.list_(pa.float64())), pa.array(p[:, -1])], ["doc_id", "categories", "toxicity"])
 
     scored = over_batches(texts(docs, id_col, text_col), "doc_id bigint, categories array<double>, toxicity double", run)
     return scored.withColumn("toxic", F.col("toxicity") >= F.lit(threshold))
+
+
+def score_rows(docs: DataFrame, chain: Chain | None, threshold: float = THRESHOLD, text_col: str = "text") -> DataFrame:
+    """All columns of ``docs`` with ``toxicity`` and ``toxic`` behind them; columns of these names are replaced."""
+    probabilities = _scorer(chain)
+    kept = docs.drop("toxicity", "toxic")
+
+    def run(b: pa.RecordBatch) -> pa.RecordBatch:
+        p = probabilities(b.column(b.schema.get_field_index(text_col)).to_pylist())[:, -1]
+        return pa.RecordBatch.from_arrays([*b.columns, pa.array(p), pa.array(p >= threshold)], [*b.schema.names, "toxicity", "toxic"])
+
+    names = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in kept.schema.fields)
+    return over_batches(kept, f"{names}, toxicity double, toxic boolean", run)
