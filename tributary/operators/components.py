@@ -20,6 +20,10 @@ from tributary.sources.model import EdgeGraph
 TRACE = "method string, phase int, iteration int, offers bigint, notices bigint, requests bigint, replies bigint, updates bigint, spread_updates bigint, edges_after bigint, round_sec double, cum_sec double"
 
 
+#: Up to this many nodes a round is one job, which may compute the spread more than once instead of storing it.
+FUSE_UP_TO = 1_000_000
+
+
 class RoundLimit(RuntimeError):
     """The round or time limit came first; ``trace`` holds the rounds so far."""
 
@@ -141,11 +145,11 @@ def connected_components(
     run = _Rounds(g, "spread_hop", order_by, max_rounds, timeout_sec, checkpoint_dir, resume)
 
     def both(state: DataFrame, cut: Column | None, phase: int) -> tuple[DataFrame, dict]:
-        mid, seen = run.ws.cut(
-            steps.spread(g, state, cut, suppress), "spread", {"offers": F.coalesce(F.sum("sent"), F.lit(0)), "moved": F.count_if(F.col("mid") < F.col("old"))}
-        )
-        asks = run.n if jump_scope == "all" else seen["moved"]
+        mid = steps.spread(g, state, cut, suppress)
         mode = request_mode if request_mode != "auto" else ("heavy" if run.n > AUTO_FROM else "plain")
+        if run.n > FUSE_UP_TO or mode == "heavy":
+            # the edges are scanned for this snapshot alone; below the bound one job does both supersteps
+            mid = run.ws.put(mid, "spread")
         watch, answer = None, None
         if mode == "aggregate":
             watch = Observation()
@@ -153,10 +157,16 @@ def connected_components(
         elif mode == "heavy":
             answer = answer_heavy(run.ws.put(heavy_targets(mid, heavy_k), "heavy"))
         closed = steps.hop(mid, jump_via, jump_scope, answer)
-        state, after = run.ws.cut(closed.select("node", "label", "announced", "deg", "old"), f"state-{phase}", {"updates": F.count_if(F.col("label") < F.col("old"))})
-        state = state.drop("old")
+        counted = {
+            "offers": F.coalesce(F.sum("sent"), F.lit(0)),
+            "moved": F.count_if(F.col("mid") < F.col("old")),
+            "updates": F.count_if(F.col("label") < F.col("old")),
+        }
+        closed, seen = run.ws.cut(closed, f"state-{phase}", counted)
+        asks = run.n if jump_scope == "all" else seen["moved"]
         replies = watch.get["replies"] if watch is not None else asks
-        return state, {"offers": seen["offers"], "notices": seen["moved"], "requests": asks, "replies": replies, "updates": after["updates"], "spread_updates": seen["moved"]}
+        measures = {"offers": seen["offers"], "notices": seen["moved"], "requests": asks, "replies": replies, "updates": seen["updates"], "spread_updates": seen["moved"]}
+        return closed.select("node", "label", "announced", "deg"), measures
 
     return run.loop(both, bucket, bucket_max_rounds)
 

@@ -91,7 +91,7 @@ def hop_jump(mid: DataFrame, via: str = "previous", scope: str = "all", answer=N
 
 
 def hop(mid: DataFrame, via: str = "previous", scope: str = "all", answer=None) -> DataFrame:
-    """Superstep two: ``node, old, mid, label, announced, deg``."""
+    """Superstep two: ``node, old, mid, label, announced, deg, sent``."""
     jumped = hop_jump(mid, via, scope, answer)
     noted = jumped.join(hop_notice(mid), F.col("node") == F.col("target"), "left")
-    return noted.select("node", "old", "mid", F.least("mid", "reply", "notice").alias("label"), "announced", "deg")
+    return noted.select("node", "old", "mid", F.least("mid", "reply", "notice").alias("label"), "announced", "deg", "sent")

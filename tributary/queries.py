@@ -531,23 +531,23 @@ _sql("agg_grouping_sets", "select r_name, n_name, count(*) as n from {customer}
 _sql("agg_filtered", "select user_id, count(*) filter (where event_type = 'error') as errors, count(*) as n from {events} group by user_id having count(*) > 50", ("events",))
 _sql("agg_min_max_by", "select l_suppkey, min_by(l_orderkey, l_orderkey * 10 + l_linenumber) as first_order, max(l_quantity) as most, round(avg(l_quantity), 6) as mean, round(stddev_samp(l_quantity), 6) as deviation from {lineitem} group by l_suppkey", ("lineitem",))
 _sql("agg_distinct", "select l_returnflag, count(distinct l_suppkey) as suppliers, bool_and(l_quantity >= 1) as positive from {lineitem} group by l_returnflag", ("lineitem",))
-_sql("window_ranks", "select o_orderkey, row_number() over w as rn, rank() over w as rk, dense_rank() over w as dr, ntile(4) over w as quarter from {orders} window w as (partition by o_orderstatus order by o_orderkey)", ("orders",))
+_sql("window_ranks", "select o_orderkey, cast(row_number() over w as bigint) as rn, cast(rank() over w as bigint) as rk, cast(dense_rank() over w as bigint) as dr, cast(ntile(4) over w as bigint) as quarter from {orders} window w as (partition by o_orderstatus order by o_orderkey)", ("orders",))
 _sql("window_shares", "select o_orderkey, round(percent_rank() over w, 9) as pr, round(cume_dist() over w, 9) as cd from {orders} window w as (partition by o_orderstatus order by o_orderkey)", ("orders",))
-_sql("window_frames", "select event_id, sum(1) over (partition by user_id order by ts, event_id rows between 2 preceding and current row) as last3, first_value(event_id) over (partition by user_id order by ts, event_id) as opener from {events}", ("events",))
+_sql("window_frames", "select event_id, cast(sum(1) over (partition by user_id order by ts, event_id rows between 2 preceding and current row) as bigint) as last3, first_value(event_id) over (partition by user_id order by ts, event_id) as opener from {events}", ("events",))
 _sql("set_union", "select l_suppkey as k from {lineitem} union select s_suppkey from {supplier}", ("lineitem", "supplier"))
 _sql("set_intersect", "select o_custkey as k from {orders} intersect select c_custkey from {customer} where c_nationkey < 5", ("orders", "customer"))
 _sql("set_except_all", "select c_nationkey as k from {customer} except all select s_nationkey from {supplier}", ("customer", "supplier"))
 _sql("sort_offset", "select o_orderkey, o_totalprice from {orders} order by o_totalprice desc, o_orderkey limit 20 offset 5", ("orders",))
 _sql("recursive_line", "with recursive reach(n) as (select cast(0 as bigint) union all select n + 1 from reach where n < 49) select n, count(*) over () as total from reach", ())
-_sql("fn_strings", "select doc_id, length(trim(text)) as n, lower(substring(text, 1, 5)) as head, levenshtein(substring(text, 1, 20), substring(text, 3, 20)) as d, regexp_replace(substring(text, 1, 30), '[^a-z]', '') as letters from {documents}", ("documents",),
-     "select doc_id, length(trim(text)) as n, lower(substring(text, 1, 5)) as head, levenshtein(substring(text, 1, 20), substring(text, 3, 20))::int as d, regexp_replace(substring(text, 1, 30), '[^a-z]', '', 'g') as letters from documents")
+_sql("fn_strings", "select doc_id, cast(length(trim(text)) as bigint) as n, lower(substring(text, 1, 5)) as head, cast(levenshtein(md5(text), sha2(text, 256)) as bigint) as d, regexp_replace(substring(text, 1, 30), '[^a-z]', '') as letters from {documents}", ("documents",),
+     "select doc_id, length(trim(text)) as n, lower(substring(text, 1, 5)) as head, levenshtein(md5(text), sha256(text)) as d, regexp_replace(substring(text, 1, 30), '[^a-z]', '', 'g') as letters from documents")
 _sql("fn_hashes", "select doc_id, sha2(text, 256) as sha, md5(text) as md from {documents}", ("documents",), "select doc_id, sha256(text) as sha, md5(text) as md from documents")
 _sql("fn_math", "select o_orderkey, round(log2(o_orderkey + 1), 9) as l, ceil(o_totalprice) as c, pmod(o_orderkey - 7, 5) as m, greatest(o_orderkey, o_custkey) as g, shiftleft(o_orderkey, 2) as s, o_orderkey & 6 as b from {orders}", ("orders",),
      "select o_orderkey, round(log2(o_orderkey + 1), 9) as l, ceil(o_totalprice)::bigint as c, ((o_orderkey - 7) % 5 + 5) % 5 as m, greatest(o_orderkey, o_custkey) as g, o_orderkey << 2 as s, o_orderkey & 6 as b from orders")
 _sql("fn_dates", "select o_orderkey, year(o_orderdate) as y, month(o_orderdate) as m, date_trunc('month', o_orderdate) as first_day, datediff(o_orderdate, timestamp '1992-01-01') as days, unix_micros(o_orderdate) as us from {orders}", ("orders",),
      "select o_orderkey, year(o_orderdate)::int as y, month(o_orderdate)::int as m, date_trunc('month', o_orderdate)::timestamp as first_day, date_diff('day', date '1992-01-01', o_orderdate::date)::int as days, epoch_us(o_orderdate) as us from orders")
 _sql("fn_json", "select event_id, cast(get_json_object(props, '$.k') as bigint) as k from {events}", ("events",), "select event_id, cast(json_extract_string(props, '$.k') as bigint) as k from events")
-_sql("fn_conditional", "select user_id, sum(case when event_type = 'error' then 2 when value is null then 1 else 0 end) as points, coalesce(max(nullif(event_type, 'view')), 'none') as top from {events} group by user_id", ("events",))
+_sql("fn_conditional", "select user_id, cast(sum(case when event_type = 'error' then 2 when value is null then 1 else 0 end) as bigint) as points, coalesce(max(nullif(event_type, 'view')), 'none') as top from {events} group by user_id", ("events",))
 
 
 def fn_arrays(spark, sf_dir):
@@ -579,11 +579,11 @@ add("fn_cosine", fn_cosine, "select vec_id, round(list_cosine_similarity(embeddi
 
 
 def pivot_types(spark, sf_dir):
-    kinds = ["click", "error", "purchase", "view"]
+    kinds = ["click", "error", "purchase", "signup", "view"]
     return table(spark, sf_dir, "events").groupBy("user_id").pivot("event_type", kinds).agg(F.count(F.lit(1))).select("user_id", *[F.coalesce(k, F.lit(0)).alias(k) for k in kinds])
 
 
-add("agg_pivot", pivot_types, "select user_id, " + ", ".join(f"count(*) filter (where event_type = '{k}') as {k}" for k in ("click", "error", "purchase", "view")) + " from events group by user_id")
+add("agg_pivot", pivot_types, "select user_id, " + ", ".join(f"count(*) filter (where event_type = '{k}') as {k}" for k in ("click", "error", "purchase", "signup", "view")) + " from events group by user_id")
 
 
 def sketches(spark, sf_dir):

@@ -5,6 +5,8 @@ from __future__ import annotations
 import os
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 
 def local_session(cpus: int | None = None, partitions: int = 8, memory: str = "8g") -> SparkSession:
@@ -25,7 +27,13 @@ def local_session(cpus: int | None = None, partitions: int = 8, memory: str = "8
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     """One of the given tables; ``sf_dir`` may be any path that Spark can read."""
-    return spark.read.parquet(f"{sf_dir}/{name}.parquet")
+    return zoned(spark.read.parquet(f"{sf_dir}/{name}.parquet"))
+
+
+def zoned(df: DataFrame) -> DataFrame:
+    """Timestamps without a zone as instants of the session's zone, which is to be UTC."""
+    bare = [f.name for f in df.schema.fields if isinstance(f.dataType, T.TimestampNTZType)]
+    return df.withColumns({c: F.col(c).cast("timestamp") for c in bare}) if bare else df
 
 
 def shuffle_partitions(spark: SparkSession) -> int:

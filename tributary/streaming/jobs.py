@@ -12,14 +12,15 @@ from pyspark.sql.streaming import StatefulProcessor, StatefulProcessorHandle
 
 from tributary.operators.components import connected_components
 from tributary.plans.snapshot import Workspace, exists, listing
+from tributary.session import zoned
 from tributary.sources.model import EdgeGraph
 
-CHECK = "event_id bigint, ts timestamp, user_id bigint, event_type string, value double, props string"
+EVENTS = "event_id bigint, ts timestamp_ntz, user_id bigint, event_type string, value double, props string"
 
 
 def event_stream(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The events table as a file stream. A stream needs a folder: a single file is matched inside its parent."""
-    return spark.readStream.schema(CHECK).option("pathGlobFilter", "events.parquet").parquet(sf_dir)
+    return zoned(spark.readStream.schema(EVENTS).option("pathGlobFilter", "events.parquet").parquet(sf_dir))
 
 
 def run_once(stream: DataFrame, spark: SparkSession, label: str, mode: str = "append") -> DataFrame:
