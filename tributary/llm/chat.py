@@ -291,24 +291,28 @@ def fold(node):
     return node
 
 
+def _join(out: list, node) -> None:
+    """Append a statement; constant text goes into the text before it."""
+    if isinstance(node, Out) and isinstance(node.expr, Const):
+        if not node.expr.value:
+            return
+        if out and isinstance(out[-1], Out) and isinstance(out[-1].expr, Const):
+            node = Out(Const(out.pop().expr.value + node.expr.value))
+    out.append(node)
+
+
 def fold_body(body: tuple) -> tuple:
     """Folded statements: dead branches gone, neighbouring constant text joined."""
     out: list = []
     for node in body:
         if isinstance(node, Out):
             e = fold(node.expr)
-            if isinstance(e, Const):
-                e = Const(_text(e.value))
-                if not e.value:
-                    continue
-                if out and isinstance(out[-1], Out) and isinstance(out[-1].expr, Const):
-                    out[-1] = Out(Const(out[-1].expr.value + e.value))
-                    continue
-            out.append(Out(e))
+            _join(out, Out(Const(_text(e.value)) if isinstance(e, Const) else e))
         elif isinstance(node, If):
             test, then, other = fold(node.test), fold_body(node.then), fold_body(node.other)
             if isinstance(test, Const):
-                out.extend(then if test.value else other)
+                for inner in then if test.value else other:
+                    _join(out, inner)
             else:
                 out.append(If(test, then, other))
         elif isinstance(node, For):

@@ -23,8 +23,11 @@ from tributary.plans.snapshot import Workspace
 
 #: Labelled documents that the models are fitted on, at most (the first by a hash of their id).
 SAMPLE = 20_000
-#: Marking words, at most; and the least number of sampled documents that hold one.
-TERMS, LEAST = 256, 5
+#: Marking words, at most; how many sampled documents hold one at least; and how strongly it speaks, as log odds
+#: times the root of the number of toxic documents that hold it. The bound keeps accidents of small samples out.
+TERMS, LEAST, STRENGTH = 256, 2, 6.0
+#: Ridge of the links; terms are few and clear, so it is light.
+RIDGE = 0.1
 CATEGORIES, FOLDS = 3, 5
 #: Documents at or above this probability are toxic.
 THRESHOLD = 0.5
@@ -54,23 +57,23 @@ def _folds(n: int) -> np.ndarray:
 def fit_chain(terms: list[str], x: np.ndarray, toxic: np.ndarray, strength: np.ndarray) -> Chain:
     """Links over 0/1 term columns; families deal the strongest words round, so that each has some."""
     order = np.argsort(-strength, kind="stable")
-    marks = [int(t) for t in order if strength[t] > 0][: 4 * CATEGORIES * 4]
+    marks = [int(t) for t in order if strength[t] > 0]
     families = [marks[c::CATEGORIES] for c in range(CATEGORIES)]
     goals = [toxic * (x[:, f].max(axis=1) if f else np.zeros(len(x))) for f in families] + [toxic]
     fold, links = _folds(len(x)), []
     for goal in goals:
-        links.append(fit_logistic(x, goal))
+        links.append(fit_logistic(x, goal, RIDGE))
         unseen = np.zeros(len(x))
         for k in range(FOLDS):
             held = fold == k
             if held.any() and (~held).any():
-                unseen[held] = predict(fit_logistic(x[~held], goal[~held]), x[held])
+                unseen[held] = predict(fit_logistic(x[~held], goal[~held], RIDGE), x[held])
         x = np.hstack([x, unseen[:, None]])
     return Chain(terms, families, links)
 
 
 def train(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE, id_col: str = "doc_id", text_col: str = "text", label_col: str = "toxic") -> Chain | None:
-    """A chain from at most ``sample`` labelled documents; None without both kinds of labels.
+    """A chain from at most ``sample`` labelled documents; None without both kinds of labels or words that tell them apart.
 
     To the driver go only the chosen words and, for each sampled document, which of them it holds.
     """
@@ -94,7 +97,9 @@ def train(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE, id_col: str
     odds = F.log((F.col("bad") + 0.5) / (bad + 1.0)) - F.log((F.col("n") - F.col("bad") + 0.5) / (good + 1.0))
     # strength: log odds by the root of how often the word speaks for it, which sorts out rare accidents
     strength = odds * F.sqrt(F.col("bad"))
-    top = df.select("word", strength.alias("strength")).orderBy(F.desc("strength"), "word").limit(TERMS).collect()
+    top = df.select("word", strength.alias("strength")).where(F.col("strength") >= STRENGTH).orderBy(F.desc("strength"), "word").limit(TERMS).collect()
+    if not top:
+        return None
     terms, weight = [r["word"] for r in top], np.array([r["strength"] for r in top])
     place = {t: i for i, t in enumerate(terms)}
     listed = F.array(*[F.lit(t) for t in terms])
