@@ -248,7 +248,7 @@ for _name, _suffix in ((BULK, ""), ("order_part", "_order_part"), ("page_host",
         _one = "count(*)" if _mode == "plain" else f"count(distinct node % {PARTS})"
         add(f"{_key}{_suffix}", _requests(_name, _mode), f"with recursive {cc_ctes(_w.sql, _w.nodes_sql)}, r as (select label, {_one} as n from cc group by label) select count(*) as targets, max(n) as busiest, sum(n)::bigint as total from r")
 
-HEAVY_K = 4
+HEAVY_K = 16
 
 
 def heavy_parents(spark, sf_dir):
