@@ -18,6 +18,7 @@ from __future__ import annotations
 import hashlib
 
 import numpy as np
+import pandas as pd
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import Window as W
@@ -88,7 +89,7 @@ def _close(x: str, y: str, n: str, m: str, least: int):
     them that both sets hold estimates the similarity, with the deviation of such a sample. Sets that fit into their
     sketches are compared exactly by it.
     """
-    union = F.slice(F.array_sort(F.array_union(x, y)), 1, F.greatest(F.size(x), F.size(y)))
+    union = F.slice(F.sort_array(F.array_union(x, y)), 1, F.greatest(F.size(x), F.size(y)))
     common = F.size(F.array_intersect(union, F.array_intersect(x, y)))
     wanted, taken = least / 100, F.size(union)
     whole = (F.col(n) + F.col(m)) / (1 + wanted)
@@ -118,6 +119,80 @@ def confirm(ws: Workspace, pairs: DataFrame, classes: DataFrame, docs: DataFrame
     return ws.put(over_batches(both.select("a", "b", "ma", "mb"), "a bigint, b bigint", run), "links")
 
 
+def union_estimates(a: np.ndarray, b: np.ndarray) -> tuple[int, int]:
+    """How many of the smallest values of two sorted sketches' union both hold, and how many those are."""
+    union = np.union1d(a, b)[: max(len(a), len(b))]
+    return int(np.isin(union, np.intersect1d(a, b, assume_unique=True), assume_unique=True).sum()), len(union)
+
+
+def _hits(left: list, right: list) -> np.ndarray:
+    """Sizes of the intersections of all left sets with all right ones, as one matrix product."""
+    values, place = np.unique(np.concatenate([*left, *right]), return_inverse=True)
+    sizes = [len(v) for v in (*left, *right)]
+    m = np.zeros((len(sizes), max(1, len(values))), dtype=np.float32)
+    m[np.repeat(np.arange(len(sizes)), sizes), place] = 1
+    return m[: len(left)] @ m[len(left) :].T
+
+
+def close_pairs(f: pd.DataFrame, g: pd.DataFrame, value: int, least: int) -> list[tuple[int, int]]:
+    """Pairs (f row, g row) of one list that are apart, meet here first and can reach the similarity."""
+    out = []
+    n, m, want = f["n"].to_numpy(), g["n"].to_numpy(), least / 100
+    keys, other = [k[k < value] for k in f["keys"]], [k[k < value] for k in g["keys"]]
+    sketch, against = f["sketch"].tolist(), g["sketch"].tolist()
+    few = np.minimum(np.minimum.outer(n, m), SKETCH)
+    # the least overlap of two sketches at the similarity: one set may hold the other, and samples deviate
+    need = np.floor(want * few - DEVIATIONS * np.sqrt(want * (1 - want) * few))
+    sizes = 100 * np.minimum.outer(n, m) >= least * np.maximum.outer(n, m)
+    apart = f["part"].to_numpy()[:, None] != g["part"].to_numpy()[None, :]
+    hits = _hits(sketch, against)
+    ok = sizes & apart & (hits >= need)
+    if ok.any():
+        ok &= _hits(keys, other) == 0
+    for i, j in zip(*np.nonzero(ok), strict=True):
+        common, taken = union_estimates(sketch[i], against[j])
+        deviation = (want * (1 - want) / taken * max(0.02, 1 - taken * (1 + want) / (n[i] + m[j]))) ** 0.5
+        if common >= taken * (want - DEVIATIONS * deviation):
+            out.append((int(f["node"].iat[i]), int(g["node"].iat[j])))
+    return out
+
+
+#: Lists up to this size are paired by a join; longer ones in blocks of so many rows.
+SHORT, BLOCK = 32, 512
+
+
+def rest_pairs(ws: Workspace, torn: DataFrame, classes: DataFrame, least: int) -> DataFrame:
+    """``a, b``: members of torn lists in different components that can be near, each pair met once.
+
+    A pair is met in the smallest of the torn lists it shares, and only there. Long lists are cut into blocks and
+    every pair of blocks is a group of bounded size, whose sketches are compared by matrix products; what leaves
+    a group are the pairs that pass the estimate, not all pairs.
+    """
+    keys = torn.groupBy("node").agg(F.collect_list("value").alias("keys"))
+    sizes = torn.groupBy("value").agg(F.count(F.lit(1)).alias("members"))
+    torn = ws.put(torn.join(sizes, "value").join(keys, "node"), "torn-keys")
+    side = lambda x: torn.where(F.col("members") <= SHORT).select("value", *[F.col(c).alias(f"{x}_{c}") for c in ("node", "n", "part", "keys")])
+    apart = (F.col("x_node") < F.col("y_node")) & (F.col("x_part") != F.col("y_part")) & _near_sizes("x_n", "y_n", least)
+    here = F.array_min(F.array_intersect("x_keys", "y_keys")) == F.col("x.value")
+    short = side("x").alias("x").join(side("y").alias("y"), (F.col("x.value") == F.col("y.value")) & apart & here)
+    short = short.select(F.col("x_node").alias("a"), F.col("y_node").alias("b"))
+
+    many = F.ceil(F.col("members") / F.lit(BLOCK)).cast("int")
+    long = torn.where(F.col("members") > SHORT).join(classes.select("node", "sketch"), "node").withColumn("mine", F.pmod(F.xxhash64("node"), many).cast("int"))
+    long = long.withColumn("theirs", F.explode(F.sequence(F.lit(0), many - 1)))
+    long = long.withColumn("i", F.least("mine", "theirs")).withColumn("j", F.greatest("mine", "theirs"))
+
+    def meet(key: tuple, rows: pd.DataFrame) -> pd.DataFrame:
+        value, i, j = key
+        f, g = rows[rows["mine"] == i], rows[rows["mine"] == j]
+        pairs = close_pairs(f, g, value, least) if len(f) and len(g) else []
+        pairs = {(min(p), max(p)) for p in pairs if p[0] != p[1]}
+        return pd.DataFrame(sorted(pairs), columns=["a", "b"]).astype("int64")
+
+    fed = long.select("value", "i", "j", "mine", "node", "n", "part", "keys", "sketch")
+    return short.unionByName(fed.groupBy("value", "i", "j").applyInPandas(meet, "a bigint, b bigint"))
+
+
 def near_duplicates(docs: DataFrame, width: int = 5, least: int = 80, k: int = SKETCH, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """``doc_id, n_shingles, component_id, kept`` for every row.
 
@@ -145,15 +220,7 @@ def near_duplicates(docs: DataFrame, width: int = 5, least: int = 80, k: int = S
     labelled = lists.join(parts, "node", "left").select("value", "node", "n", F.coalesce("component", "node").alias("part"))
     torn = labelled.groupBy("value").agg(F.min("part").alias("lo"), F.max("part").alias("hi")).where("lo < hi").select("value")
     torn = ws.put(labelled.join(torn, "value"), "torn")
-    # each pair is met in the smallest of the lists it shares, and only there
-    keys = torn.groupBy("node").agg(F.collect_list("value").alias("keys"))
-    torn = torn.join(keys, "node").join(classes.select("node", "sketch"), "node")
-    side = lambda x: torn.select("value", *[F.col(c).alias(f"{x}_{c}") for c in ("node", "n", "part", "keys", "sketch")])
-    apart = (F.col("x_node") < F.col("y_node")) & (F.col("x_part") != F.col("y_part")) & _near_sizes("x_n", "y_n", least)
-    here = F.array_min(F.array_intersect("x_keys", "y_keys"))
-    x, y = side("x").alias("x"), side("y").alias("y")
-    met = x.join(y, (F.col("x.value") == F.col("y.value")) & apart & (here == F.col("x.value")) & _close("x_sketch", "y_sketch", "x_n", "y_n", least))
-    more = met.select(F.col("x_node").alias("a"), F.col("y_node").alias("b")).join(star, ["a", "b"], "left_anti")
+    more = rest_pairs(ws, torn, classes, least).join(star, ["a", "b"], "left_anti")
     rest = confirm(ws, more, classes, docs, width, least)
     if not rest.isEmpty():
         parts = link_components(ws, links.union(rest))
