@@ -121,44 +121,53 @@ def confirm(ws: Workspace, pairs: DataFrame, classes: DataFrame, docs: DataFrame
 
 def union_estimates(a: np.ndarray, b: np.ndarray) -> tuple[int, int]:
     """How many of the smallest values of two sorted sketches' union both hold, and how many those are."""
-    union = np.union1d(a, b)[: max(len(a), len(b))]
-    return int(np.isin(union, np.intersect1d(a, b, assume_unique=True), assume_unique=True).sum()), len(union)
+    both = np.sort(np.concatenate((a, b)))
+    twice = both[1:] == both[:-1]
+    taken = min(max(len(a), len(b)), len(both) - int(twice.sum()))
+    # the taken smallest different values end where that many first occurrences are passed
+    firsts = np.cumsum(np.concatenate(([True], ~twice)))
+    return int((twice & (firsts[1:] <= taken)).sum()), taken
 
 
 def _hits(left: list, right: list) -> np.ndarray:
-    """Sizes of the intersections of all left sets with all right ones, as one matrix product."""
-    values, place = np.unique(np.concatenate([*left, *right]), return_inverse=True)
+    """Sizes of the intersections of all left sets with all right ones, as one matrix product over shared values."""
     sizes = [len(v) for v in (*left, *right)]
-    m = np.zeros((len(sizes), max(1, len(values))), dtype=np.float32)
-    m[np.repeat(np.arange(len(sizes)), sizes), place] = 1
+    values, place, n = np.unique(np.concatenate([*left, *right]), return_inverse=True, return_counts=True)
+    shared = n > 1
+    column = np.cumsum(shared) - 1
+    row, held = np.repeat(np.arange(len(sizes)), sizes), shared[place]
+    m = np.zeros((len(sizes), max(1, int(shared.sum()))), dtype=np.float32)
+    m[row[held], column[place[held]]] = 1
     return m[: len(left)] @ m[len(left) :].T
 
 
 def close_pairs(f: pd.DataFrame, g: pd.DataFrame, value: int, least: int) -> list[tuple[int, int]]:
     """Pairs (f row, g row) of one list that are apart, meet here first and can reach the similarity."""
-    out = []
     n, m, want = f["n"].to_numpy(), g["n"].to_numpy(), least / 100
-    keys, other = [k[k < value] for k in f["keys"]], [k[k < value] for k in g["keys"]]
-    sketch, against = f["sketch"].tolist(), g["sketch"].tolist()
+    ok = 100 * np.minimum.outer(n, m) >= least * np.maximum.outer(n, m)
+    ok &= f["part"].to_numpy()[:, None] != g["part"].to_numpy()[None, :]
+    if not ok.any():
+        return []
+    ok &= _hits([k[k < value] for k in f["keys"]], [k[k < value] for k in g["keys"]]) == 0
+    rows, cols = np.flatnonzero(ok.any(axis=1)), np.flatnonzero(ok.any(axis=0))
+    if not len(rows):
+        return []
+    ok, n, m = ok[np.ix_(rows, cols)], n[rows], m[cols]
+    sketch, against = [f["sketch"].iat[i] for i in rows], [g["sketch"].iat[j] for j in cols]
     few = np.minimum(np.minimum.outer(n, m), SKETCH)
     # the least overlap of two sketches at the similarity: one set may hold the other, and samples deviate
-    need = np.floor(want * few - DEVIATIONS * np.sqrt(want * (1 - want) * few))
-    sizes = 100 * np.minimum.outer(n, m) >= least * np.maximum.outer(n, m)
-    apart = f["part"].to_numpy()[:, None] != g["part"].to_numpy()[None, :]
-    hits = _hits(sketch, against)
-    ok = sizes & apart & (hits >= need)
-    if ok.any():
-        ok &= _hits(keys, other) == 0
+    ok &= _hits(sketch, against) >= np.floor(want * few - DEVIATIONS * np.sqrt(want * (1 - want) * few))
+    out = []
     for i, j in zip(*np.nonzero(ok), strict=True):
         common, taken = union_estimates(sketch[i], against[j])
         deviation = (want * (1 - want) / taken * max(0.02, 1 - taken * (1 + want) / (n[i] + m[j]))) ** 0.5
         if common >= taken * (want - DEVIATIONS * deviation):
-            out.append((int(f["node"].iat[i]), int(g["node"].iat[j])))
+            out.append((int(f["node"].iat[rows[i]]), int(g["node"].iat[cols[j]])))
     return out
 
 
 #: Lists up to this size are paired by a join; longer ones in blocks of so many rows.
-SHORT, BLOCK = 32, 512
+SHORT, BLOCK = 32, 1024
 
 
 def rest_pairs(ws: Workspace, torn: DataFrame, classes: DataFrame, least: int) -> DataFrame:
