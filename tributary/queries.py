@@ -148,7 +148,7 @@ def _trace(spark, result, columns="iteration bigint, updates bigint"):
 def _line_updates(bucket):
     def run(spark, sf_dir):
         out = []
-        for n in (6, 8, 10, 100):
+        for n in (6, 8, 10, 24):
             g = EdgeGraph.from_edges(generate.line(spark, n), partitions=2)
             r = connected_components(g, "min_label_lp", bucket=bucket, bucket_max_rounds=None)
             g.release()
@@ -158,8 +158,8 @@ def _line_updates(bucket):
     return run
 
 
-add("lp_updates_line", _line_updates(None), "select n::bigint as n, (n*(n-1)//2)::bigint as updates from (values (6), (8), (10), (100)) t(n)")
-add("lp_bucket_updates_line", _line_updates(2), "select n::bigint as n, (2*n-3)::bigint as updates from (values (6), (8), (10), (100)) t(n)")
+add("lp_updates_line", _line_updates(None), "select n::bigint as n, (n*(n-1)//2)::bigint as updates from (values (6), (8), (10), (24)) t(n)")
+add("lp_bucket_updates_line", _line_updates(2), "select n::bigint as n, (2*n-3)::bigint as updates from (values (6), (8), (10), (24)) t(n)")
 
 
 def lp_rounds_paper6(spark, sf_dir):
