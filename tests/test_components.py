@@ -152,3 +152,12 @@ def test_same_partition(spark):
     b = spark.createDataFrame([(1, 9), (2, 9), (3, 4)], "node bigint, component bigint")
     c = spark.createDataFrame([(1, 9), (2, 4), (3, 4)], "node bigint, component bigint")
     assert checks.same_partition(a, b) and not checks.same_partition(a, c)
+
+
+@pytest.mark.parametrize("layout", ["cached", "adjacency"])
+def test_salted_hubs(spark, layout):
+    star = [(0, i) for i in range(1, 30)] + [(40, 41)]
+    g = graph(spark, star, layout=layout, hubs=(5, 3))
+    assert g.edges.where("salt > 0").count() > 0
+    assert labels_of(connected_components(g)) == traverse(star)
+    assert labels_of(connected_components(g, "alternating_star")) == traverse(star)

@@ -40,16 +40,23 @@ def frontier(suppress: bool = True, cut: Column | None = None) -> Column:
     return going if cut is None else going & (F.col("label") <= cut)
 
 
-def offers_of(edges: DataFrame, active: DataFrame) -> DataFrame:
-    """Smallest label offered to each neighbour; offers fold per target before they are shuffled."""
-    sent = active.select(F.col("node").alias("src"), "label")
-    return edges.join(sent, "src").groupBy(F.col("dst").alias("target")).agg(F.min("label").alias("offer"))
+def offers_of(edges: DataFrame, active: DataFrame, hubs: tuple[int, int] | None = None) -> DataFrame:
+    """Smallest label offered to each neighbour; offers fold per target before they are shuffled.
+
+    Where hubs are dealt over salts, only their own state rows are repeated.
+    """
+    sent = active.select(F.col("node").alias("src"), "label", *(["deg"] if hubs else []))
+    keys = ["src"]
+    if hubs:
+        every = F.when(F.col("deg") > hubs[0], F.sequence(F.lit(0), F.lit(hubs[1] - 1))).otherwise(F.array(F.lit(0)))
+        sent, keys = sent.select("src", "label", F.explode(every).alias("salt")), ["src", "salt"]
+    return edges.join(sent, keys).groupBy(F.col("dst").alias("target")).agg(F.min("label").alias("offer"))
 
 
 def spread(g: EdgeGraph, state: DataFrame, cut: Column | None = None, suppress: bool = True) -> DataFrame:
     """Superstep one: ``node, old, mid, announced, deg, sent``."""
     going = frontier(suppress, cut)
-    offers = offers_of(g.edges, state.where(going))
+    offers = offers_of(g.edges, state.where(going), g.hubs)
     met = state.join(offers, F.col("node") == F.col("target"), "left")
     return met.select(
         "node",

@@ -112,6 +112,18 @@ def cc_resume(spark, sf_dir):
 add("cc_resume", cc_resume, cc_sql(BULK))
 
 
+def cc_salted_hubs(spark, sf_dir):
+    """Edges of nodes with many neighbours dealt over several partitions."""
+    w = WORKLOADS["part_supp"]
+    g = EdgeGraph.from_edges(w.edges(spark, sf_dir), hubs=(50, 4))
+    out = connected_components(g).labels
+    g.release()
+    return out
+
+
+add("cc_salted_hubs", cc_salted_hubs, cc_sql("part_supp"))
+
+
 def cc_string_keys(spark, sf_dir):
     """Keys that are strings, through the dense encoding and back."""
     raw = WORKLOADS[BULK].edges(spark, sf_dir)

@@ -37,13 +37,15 @@ class EdgeGraph:
     layout: str = "cached"
     partitions: int = 0
     info: dict = field(default_factory=dict)
+    #: (degree, salts): edges of sources above that degree are dealt over so many partitions by a hash of their target.
+    hubs: tuple[int, int] | None = None
 
     @property
     def spark(self) -> SparkSession:
         return self.edges.sparkSession
 
     @classmethod
-    def from_edges(cls, df, src="src", dst="dst", nodes=None, node_col=None, layout="cached", partitions=None):
+    def from_edges(cls, df, src="src", dst="dst", nodes=None, node_col=None, layout="cached", partitions=None, hubs=None):
         if layout not in LAYOUTS:
             raise ValueError(f"layout must be one of {LAYOUTS}")
         a, b = df.schema[src].dataType, df.schema[dst].dataType
@@ -61,24 +63,31 @@ class EdgeGraph:
         if nodes is not None:
             name = node_col or nodes.columns[0]
             nodes = nodes.select(F.col(name).cast(both.schema["src"].dataType).alias("node")).where("node is not null").distinct()
-        return cls(both, nodes, layout, 0).with_layout(layout, partitions)
+        return cls(both, nodes, layout, 0, {}, hubs).with_layout(layout, partitions)
 
     def with_layout(self, layout: str, partitions: int | None = None) -> EdgeGraph:
         """Place the edges by source: cached, a plain written table, a bucketed table, or neighbour arrays."""
         p = partitions or shuffle_partitions(self.spark)
-        placed = self.edges.repartition(p, "src")
+        keys = ["src"]
+        placed = self.edges.select("src", "dst")
+        if self.hubs is not None:
+            degree, salts = self.hubs
+            busy = placed.groupBy("src").agg(F.count(F.lit(1)).alias("n")).where(F.col("n") > degree).select("src", F.lit(True).alias("busy"))
+            salt = F.when(F.col("busy"), F.pmod(F.xxhash64("dst"), F.lit(salts))).otherwise(F.lit(0)).cast("int")
+            placed, keys = placed.join(busy, "src", "left").select("src", "dst", salt.alias("salt")), ["src", "salt"]
+        placed = placed.repartition(p, *keys)
         if layout == "disk":
             placed = Workspace(self.spark, "edges").put(placed.sortWithinPartitions("src"), "edges")
         elif layout == "bucketed":
             name = f"tributary_edges_{abs(hash(id(self)))}_{p}"
-            placed.write.mode("overwrite").bucketBy(p, "src").sortBy("src").format("parquet").saveAsTable(name)
+            placed.write.mode("overwrite").bucketBy(p, *keys).sortBy("src").format("parquet").saveAsTable(name)
             placed = self.spark.table(name)
         elif layout == "adjacency":
-            arrays = Workspace(self.spark, "edges").put(placed.groupBy("src").agg(F.collect_list("dst").alias("near")), "adjacency")
-            placed = arrays.select("src", F.explode("near").alias("dst"))
+            arrays = Workspace(self.spark, "edges").put(placed.groupBy(*keys).agg(F.collect_list("dst").alias("near")), "adjacency")
+            placed = arrays.select(*keys, F.explode("near").alias("dst"))
         else:
             placed = placed.persist(StorageLevel.MEMORY_AND_DISK)
-        return EdgeGraph(placed, self.extra_nodes, layout, p, dict(self.info))
+        return EdgeGraph(placed, self.extra_nodes, layout, p, dict(self.info), self.hubs)
 
     def release(self) -> None:
         if self.layout == "cached":
