@@ -493,10 +493,10 @@ def as_of_events(spark, sf_dir):
     """Each order with the last event of the user with the customer's number, before it."""
     o = table(spark, sf_dir, "orders").select("o_orderkey", F.col("o_custkey").alias("user_id"), "o_orderdate")
     e = table(spark, sf_dir, "events").select("user_id", "ts", "event_id")
-    return relational.as_of(o, e, "user_id", "o_orderdate", "ts", "event_id", "last_event").select("o_orderkey", "last_event")
+    return relational.as_of(o, e, "user_id", "o_orderdate", "ts", "event_id", "last_event").select("o_orderkey", F.coalesce("last_event", F.lit(-1)).alias("last_event"))
 
 
-add("join_as_of", as_of_events, """select o_orderkey, event_id as last_event from (
+add("join_as_of", as_of_events, """select o_orderkey, coalesce(event_id, -1) as last_event from (
     select o_orderkey, event_id, row_number() over (partition by o_orderkey order by ts desc nulls last, event_id desc) as r
     from orders left join events on user_id = o_custkey and ts <= o_orderdate) where r = 1""")
 
@@ -535,7 +535,7 @@ def _sql(name: str, text: str, tables: tuple[str, ...], duck: str | None = None)
 
 _sql("join_semi", "select o_orderkey from {orders} where exists (select 1 from {lineitem} where l_orderkey = o_orderkey and l_quantity >= 50)", ("orders", "lineitem"))
 _sql("join_anti", "select p_partkey from {part} where p_partkey not in (select l_partkey from {lineitem} where l_quantity >= 40)", ("part", "lineitem"))
-_sql("join_full", "select coalesce(c_custkey, s_suppkey) as k, c_nationkey, s_nationkey from {customer} full outer join {supplier} on c_custkey = s_suppkey", ("customer", "supplier"))
+_sql("join_full", "select coalesce(c_custkey, s_suppkey) as k, coalesce(c_nationkey, -1) as c_nationkey, coalesce(s_nationkey, -1) as s_nationkey from {customer} full outer join {supplier} on c_custkey = s_suppkey", ("customer", "supplier"))
 _sql("join_scalar_subquery", "select o_orderkey, o_totalprice from {orders} where o_totalprice > (select max(o_totalprice) * 0.95 from {orders})", ("orders",))
 _sql("agg_rollup", "select lang, source, count(*) as n, grouping(lang) as g1, grouping(source) as g2 from {documents} group by rollup(lang, source)", ("documents",), "select lang, source, count(*) as n, grouping(lang)::tinyint as g1, grouping(source)::tinyint as g2 from documents group by rollup(lang, source)")
 _sql("agg_cube", "select o_orderstatus, o_orderpriority, count(*) as n from {orders} group by cube(o_orderstatus, o_orderpriority)", ("orders",))
