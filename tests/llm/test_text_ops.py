@@ -155,6 +155,30 @@ def test_patience():
     assert lines.common_blocks([1, 2, 3], [1, 2, 9, 3], [3, 3, 9, 2], 5) == [0, 1]
 
 
+def brute_blocks(a, b, words, least):
+    """Lines of all runs between non-blank lines that both hold and that have enough words."""
+    out = set()
+    for i in range(len(b)):
+        for j in range(i, len(b)):
+            if b[i] and b[j] and sum(words[i : j + 1]) >= least and any(a[x : x + j + 1 - i] == b[i : j + 1] for x in range(len(a))):
+                out.update(range(i, j + 1))
+    return sorted(out)
+
+
+def test_common_blocks_are_whole():
+    assert lines.patience([1, 2, 5, 2, 7, 9], [1, 5, 2, 7, 2, 9])[:2] == [(0, 0), (2, 1)]
+    assert lines.common_blocks([1, 2, 3], [1, 3, 1, 2], [6, 6, 6, 6], 5) == [0, 1, 2, 3]
+    assert lines.common_blocks([1, 2, 3, 4], [3, 4, 1, 2], [3, 3, 3, 3], 5) == [0, 1, 2, 3]
+    assert lines.common_blocks([1, 0, 2, 0], [0, 1, 0, 2, 0], [0, 3, 0, 2, 0], 5) == [1, 2, 3]
+    rng = np.random.default_rng(3)
+    for _ in range(1500):
+        size = np.concatenate([[0], rng.integers(1, 7, 9)])
+        kinds = int(rng.integers(2, 10))
+        a, b = (rng.integers(0, kinds, rng.integers(0, 14)).tolist() for _ in range(2))
+        words = [int(size[k]) for k in b]
+        assert lines.common_blocks(a, b, words, 5) == brute_blocks(a, b, words, 5), (a, b, words)
+
+
 def test_line_dedup(spark):
     long = "this passage is long enough to be cut from later documents"
     texts = [f"first\n{long}\nend of one", f"second\n{long.upper()}\n\nend of two", None, "", long, "short line\nfirst", f"{long} \nown words here that nobody else has"]

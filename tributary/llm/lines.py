@@ -3,8 +3,9 @@
 Documents that share lines are found through their line hashes: every shared line leads to the earliest document that
 holds it, so a line that a third of all documents share gives each of them one pair and not one with every other.
 Of the lines that a pair shares the rarest are its reason to be aligned; patience diff then anchors on the lines
-that are unique in both, keeps the longest increasing run of anchors and grows it to whole common blocks.
-Common blocks with enough words leave the later document.
+that are unique in both, keeps the longest increasing run of anchors, grows it to whole common blocks and goes on between
+them. Repeated and crossing blocks are looked up by their shortest runs with enough words, so that every common block
+with enough words leaves the later document.
 """
 
 from __future__ import annotations
@@ -35,12 +36,38 @@ def line_keys(text: str) -> tuple[list[int], list[int]]:
 
 
 def patience(a: list[int], b: list[int]) -> list[tuple[int, int]]:
-    """Aligned positions of equal lines of two documents, increasing in both."""
-    once_a = {k: i for i, k in enumerate(a) if k}
-    for k in [k for k, n in _counts(a).items() if n > 1]:
-        once_a.pop(k, None)
-    once_b = _counts(b)
-    anchors = [(once_a[k], j) for j, k in enumerate(b) if k in once_a and once_b[k] == 1]
+    """Aligned positions of equal lines of two documents, increasing in both; stretches between anchors are aligned again."""
+    taken: dict[int, int] = {}
+    todo = [(0, len(a), 0, len(b))]
+    while todo:
+        low_i, end_i, low_j, end_j = todo.pop()
+        chain, unique = _chain(a, b, low_i, end_i, low_j, end_j)
+        stops = [*chain, (end_i, end_j)]
+        for n, (i, j) in enumerate(chain):
+            x, y = i, j
+            while x >= low_i and y >= low_j and a[x] == b[y]:
+                taken[y] = x
+                x, y = x - 1, y - 1
+            if unique and x >= low_i and y >= low_j:
+                todo.append((low_i, x + 1, low_j, y + 1))
+            x, y = i + 1, j + 1
+            while x < stops[n + 1][0] and y < stops[n + 1][1] and a[x] == b[y]:
+                taken[y] = x
+                x, y = x + 1, y + 1
+            low_i, low_j = x, y
+        if unique and low_i < end_i and low_j < end_j:
+            todo.append((low_i, end_i, low_j, end_j))
+    return sorted((x, y) for y, x in taken.items())
+
+
+def _chain(a: list[int], b: list[int], low_i: int, end_i: int, low_j: int, end_j: int) -> tuple[list[tuple[int, int]], bool]:
+    """Anchors of a stretch: the longest increasing run of its lines that are unique in both, else its first common line; which of both."""
+    many_a, many_b = _counts(a[low_i:end_i]), _counts(b[low_j:end_j])
+    at_a = {a[i]: i for i in range(end_i - 1, low_i - 1, -1) if a[i]}
+    anchors = [(at_a[b[j]], j) for j in range(low_j, end_j) if many_b.get(b[j]) == 1 == many_a.get(b[j])]
+    if not anchors:
+        # no line is unique in both: the first common line leads, as repeated lines have no better order
+        return next(([(at_a[b[j]], j)] for j in range(low_j, end_j) if b[j] in at_a), []), False
     tails: list[int] = []
     back: list[int] = []
     heads: list[int] = []
@@ -49,34 +76,11 @@ def patience(a: list[int], b: list[int]) -> list[tuple[int, int]]:
         back.append(heads[at - 1] if at else -1)
         tails[at : at + 1] = [i]
         heads[at : at + 1] = [n]
-    chain, n = [], heads[-1] if heads else -1
+    chain, n = [], heads[-1]
     while n >= 0:
         chain.append(anchors[n])
         n = back[n]
-    chain.reverse()
-    taken: dict[int, int] = {}
-    low_i = low_j = 0
-    stops = [*chain, (len(a), len(b))]
-    for n, (i, j) in enumerate(chain):
-        x, y = i, j
-        while x >= low_i and y >= low_j and a[x] == b[y]:
-            taken[y] = x
-            x, y = x - 1, y - 1
-        x, y = i + 1, j + 1
-        while x < stops[n + 1][0] and y < stops[n + 1][1] and a[x] == b[y]:
-            taken[y] = x
-            x, y = x + 1, y + 1
-        low_i, low_j = x, y
-    if not chain:
-        # no line is unique in both: the first common line leads, as repeated lines have no better order
-        first = {k: i for i, k in reversed(list(enumerate(a))) if k}
-        start = next(((first[k], j) for j, k in enumerate(b) if k in first), None)
-        if start:
-            x, y = start
-            while x < len(a) and y < len(b) and a[x] == b[y]:
-                taken[y] = x
-                x, y = x + 1, y + 1
-    return sorted((x, y) for y, x in taken.items())
+    return chain[::-1], True
 
 
 def _counts(keys: list[int]) -> dict[int, int]:
@@ -87,19 +91,60 @@ def _counts(keys: list[int]) -> dict[int, int]:
     return out
 
 
+def windows(keys: list[int], words: list[int], least: int) -> list[tuple[int, int]]:
+    """First and last lines of the shortest runs with ``least`` words: from each line on, up to each line and around blank lines.
+
+    Runs begin and end with lines that are not blank. Any line of any longer run of ``least`` words lies in one of these inside it.
+    """
+    least = max(1, least)
+    full = [i for i, k in enumerate(keys) if k]
+    out = {(i, j) for i, j in zip(full, full[1:], strict=False) if j > i + 1 and words[i] + words[j] >= least}
+    n, total = 0, 0
+    for m, j in enumerate(full):
+        total += words[j]
+        while total - words[full[n]] >= least:
+            total -= words[full[n]]
+            n += 1
+        if total >= least:
+            out.add((full[n], j))
+    n, total = len(full) - 1, 0
+    for i in reversed(full):
+        total += words[i]
+        while total - words[full[n]] >= least:
+            total -= words[full[n]]
+            n -= 1
+        if total >= least:
+            out.add((i, full[n]))
+    return sorted(out)
+
+
 def common_blocks(a: list[int], b: list[int], words: list[int], least: int) -> list[int]:
-    """Line numbers of ``b`` in blocks that are contiguous in both and have ``least`` words or more."""
-    out: list[int] = []
+    """Line numbers of ``b`` in blocks that are contiguous in both and have ``least`` words or more.
+
+    The alignment finds those that keep their order; what it leaves, as repeated or crossing, is looked up run by run.
+    Blank lines go inside a block, never at its ends.
+    """
+    out: set[int] = set()
     block: list[int] = []
     last = (-2, -2)
     for x, y in [*patience(a, b), (-9, -9)]:
         if (x, y) != (last[0] + 1, last[1] + 1):
-            if sum(words[j] for j in block) >= least:
-                out.extend(block)
+            if sum(words[j] for j in block) >= max(1, least):
+                while not b[block[0]]:
+                    block.pop(0)
+                while not b[block[-1]]:
+                    block.pop()
+                out.update(block)
             block = []
         block.append(y)
         last = (x, y)
-    return out
+    size = dict(zip(b, words, strict=True))
+    left = [(i, j) for i, j in windows(b, words, least) if not out.issuperset(range(i, j + 1))]
+    held = {tuple(a[i : j + 1]) for i, j in windows(a, [size.get(k, least) for k in a], least)} if left else set()
+    for i, j in left:
+        if tuple(b[i : j + 1]) in held:
+            out.update(range(i, j + 1))
+    return sorted(out)
 
 
 def _sign(text: str):
