@@ -193,6 +193,20 @@ def test_line_dedup(spark):
     assert out == [("1", "other\ntext"), ("1", long), ("2", ""), ("None", long)]
 
 
+def test_line_dedup_finds_every_holder(spark):
+    one, two = "three short words", "also three words"
+    texts = [None, f"{one}\nx", f"{two}\ny", f"{one}\n{two}", f"{one}\n{two}\nz", f"{two}\n{one}", f"new\n{two}\n{one}"]
+    got = {r["doc_id"]: r["removed"] for r in lines.dedup_lines(docs(spark, texts)).collect()}
+    assert got == {0: [], 1: [], 2: [], 3: [], 4: [0, 1], 5: [], 6: [1, 2]}
+    rng = np.random.default_rng(5)
+    pool = [[], *[[f"w{k}x{i}" for i in range(int(rng.integers(1, 7)))] for k in range(12)]]
+    kinds = [rng.integers(0, len(pool), int(rng.integers(1, 12))).tolist() for _ in range(60)]
+    got = {r["doc_id"]: r["removed"] for r in lines.dedup_lines(docs(spark, ["\n".join(" ".join(pool[k]) for k in t) for t in kinds])).collect()}
+    for d, t in enumerate(kinds):
+        want = set().union(*[brute_blocks(e, t, [len(pool[k]) for k in t], 5) for e in kinds[:d]])
+        assert got[d] == sorted(want), (d, t)
+
+
 # -- chat --------------------------------------------------------------------------------------------
 
 

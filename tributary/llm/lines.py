@@ -1,8 +1,9 @@
 """Line dedup by pairwise alignment.
 
-Documents that share lines are found through their line hashes: every shared line leads to the earliest document that
-holds it, so a line that a third of all documents share gives each of them one pair and not one with every other.
-Of the lines that a pair shares the rarest are its reason to be aligned; patience diff then anchors on the lines
+Documents that share blocks are found through hashes of their shortest runs of lines with enough words, mostly single
+lines: every shared run leads to the earliest document that holds it, so a line that a third of all documents share gives
+each of them one pair and not one with every other. For each line that has to go the rarest of the shared runs around it
+names the partner, so no shared block is left without a pair. Patience diff then anchors on the lines
 that are unique in both, keeps the longest increasing run of anchors, grows it to whole common blocks and goes on between
 them. Repeated and crossing blocks are looked up by their shortest runs with enough words, so that every common block
 with enough words leaves the later document.
@@ -12,6 +13,7 @@ from __future__ import annotations
 
 import bisect
 import hashlib
+import struct
 
 import pyarrow as pa
 from pyspark.sql import DataFrame
@@ -118,6 +120,11 @@ def windows(keys: list[int], words: list[int], least: int) -> list[tuple[int, in
     return sorted(out)
 
 
+def run_hash(keys: list[int]) -> int:
+    """A hash of consecutive lines."""
+    return int.from_bytes(hashlib.blake2b(struct.pack(f"<{len(keys)}q", *keys), digest_size=8).digest(), "little", signed=True)
+
+
 def common_blocks(a: list[int], b: list[int], words: list[int], least: int) -> list[int]:
     """Line numbers of ``b`` in blocks that are contiguous in both and have ``least`` words or more.
 
@@ -165,13 +172,25 @@ def cuts(docs: DataFrame, least: int = MIN_WORDS, id_col: str = "doc_id", text_c
 
     fed = rows.where(F.col("doc_id").isNotNull() & F.col("raw").isNotNull()).select("doc_id", sign, "raw")
     lined = over_batches(fed, "doc_id bigint, sign bigint, keys array<bigint>, words array<int>", keyed)
-    lined = ws.put(lined, "lines")
-    held = lined.select("doc_id", "sign", F.explode(F.array_distinct("keys")).alias("key")).where("key <> 0").distinct()
-    first = held.groupBy("key").agg(F.min(F.struct("doc_id", "sign")).alias("first"), F.count(F.lit(1)).alias("df")).where("df > 1")
-    pairs = held.join(first, "key").where("first.doc_id < doc_id")
-    pairs = pairs.groupBy(F.col("first.doc_id").alias("x_id"), F.col("first.sign").alias("x_sign"), "doc_id", "sign").agg(F.min("df").alias("rarest"))
+    lined = ws.put(lined.dropDuplicates(["doc_id", "sign"]), "lines")
+
+    def spelled(b: pa.RecordBatch) -> pa.RecordBatch:
+        at, runs, starts, ends = [], [], [], []
+        for n, (keys, words) in enumerate(zip(b.column(2).to_pylist(), b.column(3).to_pylist(), strict=True)):
+            for i, j in windows(keys, words, least):
+                at.append(n)
+                runs.append(keys[i] if i == j else run_hash(keys[i : j + 1]))
+                starts.append(i)
+                ends.append(j)
+        at = pa.array(at, pa.int64())
+        return pa.RecordBatch.from_arrays([b.column(0).take(at), b.column(1).take(at), pa.array(runs, pa.int64()), pa.array(starts, pa.int32()), pa.array(ends, pa.int32())], ["doc_id", "sign", "run", "start", "stop"])
+
+    runs = ws.put(over_batches(lined, "doc_id bigint, sign bigint, run bigint, start int, stop int", spelled), "runs")
+    first = runs.groupBy("run").agg(F.min(F.struct("doc_id", "sign")).alias("first"), F.count(F.lit(1)).alias("held")).where("held > 1")
+    shared = runs.join(first, "run").where("first.doc_id < doc_id")
+    lead = shared.withColumn("line", F.explode(F.sequence("start", "stop"))).groupBy("doc_id", "sign", "line").agg(F.min(F.struct("held", "first")).alias("rarest"))
+    pairs = lead.select(F.col("rarest.first.doc_id").alias("x_id"), F.col("rarest.first.sign").alias("x_sign"), "doc_id", "sign").distinct()
     pairs = ws.put(pairs, "pairs")
-    lined = lined.dropDuplicates(["doc_id", "sign"])
     left = lined.select(F.col("doc_id").alias("x_id"), F.col("sign").alias("x_sign"), F.col("keys").alias("a"))
     right = lined.select("doc_id", "sign", F.col("keys").alias("b"), "words")
     both = pairs.join(left, ["x_id", "x_sign"]).join(right, ["doc_id", "sign"])
