@@ -68,6 +68,21 @@ def test_search_recall_and_scores(spark):
     assert got.query_id.nunique() == 60 and hits / 600 >= 0.9
 
 
+def test_search_with_many_equal_vectors(spark):
+    rng = np.random.default_rng(8)
+    x = rng.normal(size=(1500, 16)).astype(np.float32)
+    x[rng.permutation(1500)[:600]] = x[0] * 2
+    rows = [(i, v.tolist(), 0) for i, v in enumerate(x)] + [(0, x[0].tolist(), 0)] * 3 + [(7, x[7].tolist(), 0)]
+    got = additive.search(spark.createDataFrame(rows, SCHEMA), every=50, k=10).toPandas()
+    ids, full = np.array([r[0] for r in rows]), np.array([r[1] for r in rows])
+    for q, part in got.groupby("query_id"):
+        s = np.round(np.where(ids == q, -np.inf, (full * full[q]).sum(1)), 9)
+        best = np.lexsort((ids, -s))[:10]
+        part = part.sort_values("rank")
+        assert list(part.vec_id) == ids[best].tolist() and np.allclose(part.score, s[best])
+    assert got.query_id.nunique() == 30
+
+
 def test_search_of_few(spark):
     got = additive.search(spark.createDataFrame([(0, [1.0, 0.0], 0), (1, [1.0, 1.0], 0), (2, [1.0, 1.0], 0)], SCHEMA)).orderBy("rank").collect()
     assert [(r["query_id"], r["rank"], r["vec_id"], r["score"]) for r in got] == [(0, 1, 1, 1.0), (0, 2, 2, 1.0)]

@@ -3,8 +3,9 @@
 A vector is a sum of one codeword from each of several full-dimensional codebooks. Codebooks start as residual centroids and
 are then solved for jointly; encoding keeps a beam of the best partial sums. A query's inner products with all codewords fill
 a table; a candidate's estimate is the sum of its codes' entries. The stored norms of codes (what is left of each vector
-beyond its code, as a length) bound how far an estimate can be off, and with them the best estimates are ranked again by
-the exact vectors. Every row is indexed; only the codebooks come from a bounded sample.
+beyond its code, as a length) bound how far an estimate can be off: the best estimates are ranked again by the exact
+vectors, and so is whatever could still reach the k-th of them. Equal vectors are one candidate with its smallest ids.
+Every row is indexed; only the codebooks come from a bounded sample.
 """
 
 from __future__ import annotations
@@ -25,7 +26,7 @@ from tributary.plans.snapshot import Workspace
 SAMPLE, BOOKS, CODES, BEAM, SOLVES = 8192, 16, 256, 4, 1
 #: Candidates in a block and queries in a party.
 BLOCK, PARTY = 8192, 512
-#: Of a block's candidates this share, and this multiple of k at least, is ranked exactly.
+#: Of a block's candidates this share, and this multiple of k at least, is ranked exactly before the bound decides on the others.
 SHARE, MULTIPLE = 0.03, 12
 
 
@@ -75,30 +76,43 @@ def encode(x: np.ndarray, book: np.ndarray, beam: int = BEAM) -> np.ndarray:
 
 
 def _packed(df: DataFrame, group: str, ws: Workspace, name: str, book: np.ndarray | None) -> DataFrame:
-    """One row a group: ids, vectors and, with codebooks, codes and residual norms, as packed bytes."""
-    listed = df.groupBy(group).agg(F.collect_list(F.struct("vec_id", "embedding")).alias("rows"))
+    """One row a group: ids (of each vector ``counts`` many), vectors and, with codebooks, codes and residual norms, as packed bytes."""
+    listed = df.groupBy(group).agg(F.collect_list(F.struct("ids", "embedding")).alias("rows"))
 
     def run(b: pa.RecordBatch) -> pa.RecordBatch:
-        ids, vectors, codes, norms = [], [], [], []
+        ids, counts, vectors, codes, norms = [], [], [], [], []
         for rows in b.column(1).to_pylist():
             x = np.array([r["embedding"] for r in rows], dtype=np.float32)
-            ids.append(np.array([r["vec_id"] for r in rows], dtype=np.int64).tobytes())
+            ids.append(np.array([i for r in rows for i in r["ids"]], dtype=np.int64).tobytes())
+            counts.append(np.array([len(r["ids"]) for r in rows], dtype=np.int64).tobytes())
             vectors.append(x.tobytes())
             z = encode(x.astype(np.float64), book) if book is not None else np.zeros((0, 1), np.uint8)
             rest = np.linalg.norm(x - book[np.arange(len(book)), z].sum(axis=1), axis=1) if book is not None else np.zeros(0)
             codes.append(np.ascontiguousarray(z.T).tobytes())
             norms.append(rest.astype(np.float32).tobytes())
-        return pa.RecordBatch.from_arrays([b.column(0), *[pa.array(v, pa.binary()) for v in (ids, vectors, codes, norms)]], [group, "ids", "vectors", "codes", "norms"])
+        return pa.RecordBatch.from_arrays([b.column(0), *[pa.array(v, pa.binary()) for v in (ids, counts, vectors, codes, norms)]], [group, "ids", "counts", "vectors", "codes", "norms"])
 
-    return ws.put(over_batches(listed, f"{group} int, ids binary, vectors binary, codes binary, norms binary", run), name)
+    return ws.put(over_batches(listed, f"{group} int, ids binary, counts binary, vectors binary, codes binary, norms binary", run), name)
+
+
+def distinct_vectors(fed: DataFrame, k: int) -> DataFrame:
+    """``embedding, ids, node``: for each distinct vector its rows with the ``k + 1`` smallest ids, ``k`` of each id at most, and the smallest.
+
+    No query takes more of a vector's rows than ``k``, and it passes over one id, its own.
+    """
+    rows = fed.groupBy("embedding", "vec_id").agg(F.count(F.lit(1)).alias("copies"))
+    order = W.partitionBy("embedding").orderBy("vec_id")
+    rows = rows.withColumn("nth", F.row_number().over(order)).where(F.col("nth") <= k + 1)
+    same = F.array_repeat(F.col("vec_id"), F.least("copies", F.lit(k)).cast("int"))
+    return rows.groupBy("embedding").agg(F.sort_array(F.flatten(F.collect_list(same))).alias("ids"), F.min("vec_id").alias("node"))
 
 
 def search(rows: DataFrame, every: int = 20, k: int = 20, share: float = SHARE, id_col: str = "vec_id", vector_col: str = "embedding") -> DataFrame:
     """``query_id, rank, vec_id, score``: for each row whose id is divisible by ``every`` the ``k`` nearest others.
 
     Vectors that are null, empty, zero, of another length than the usual one, or that hold a null or non-finite component take
-    no part, nor do rows with a null id. Repeated ids are candidates each, but never of a query with their id. Ties
-    go to the smaller id. Fewer candidates than ``k`` are all returned.
+    no part, nor do rows with a null id. Repeated ids are candidates each, but never of a query with their id; a query
+    that is repeated with its vector is asked once. Ties go to the smaller id. Fewer candidates than ``k`` are all returned.
     """
     spark = rows.sparkSession
     ws = Workspace(spark, "additive")
@@ -109,13 +123,15 @@ def search(rows: DataFrame, every: int = 20, k: int = 20, share: float = SHARE,
     if not length:
         return spark.createDataFrame([], result)
     fed = fed.where(F.size("embedding") == length)
-    n, asked = fed.agg(F.count(F.lit(1)), F.count_if(F.col("vec_id") % every == 0)).first()
-    book = train_books(bounded_sample(fed, "vec_id", "embedding", SAMPLE))
+    classes = ws.put(distinct_vectors(fed, k), "classes")
+    stated = fed.where(F.col("vec_id") % every == 0).select("embedding", F.array("vec_id").alias("ids")).distinct()
+    n, asked = classes.count(), stated.count()
+    book = train_books(bounded_sample(classes, "node", "embedding", SAMPLE))
     blocks, parties = max(1, math.ceil(n / BLOCK)), max(1, math.ceil(asked / PARTY))
     # ids that repeat are told apart by their vectors, so that no id can fill a block
-    spread = F.xxhash64("vec_id", "embedding")
-    base = _packed(fed.withColumn("block", F.pmod(spread, F.lit(blocks)).cast("int")), "block", ws, "blocks", book)
-    queries = _packed(fed.where(F.col("vec_id") % every == 0).withColumn("party", F.pmod(spread, F.lit(parties)).cast("int")), "party", ws, "parties", None)
+    spread = F.xxhash64("ids", "embedding")
+    base = _packed(classes.withColumn("block", F.pmod(spread, F.lit(blocks)).cast("int")), "block", ws, "blocks", book)
+    queries = _packed(stated.withColumn("party", F.pmod(spread, F.lit(parties)).cast("int")), "party", ws, "parties", None)
     # the stated queries meet all rows block by block: each party is sent to every block
     sent = queries.select(F.col("ids").alias("q_ids"), F.col("vectors").alias("q_vectors"), F.explode(F.sequence(F.lit(0), F.lit(blocks - 1))).alias("block"))
     met = sent.join(base, "block")
@@ -123,29 +139,47 @@ def search(rows: DataFrame, every: int = 20, k: int = 20, share: float = SHARE,
     def run(b: pa.RecordBatch) -> pa.RecordBatch:
         qs, cs, ss = [], [], []
         for i in range(b.num_rows):
-            raw = {name: b.column(name)[i].as_buffer() for name in ("q_ids", "q_vectors", "ids", "vectors", "codes", "norms")}
+            raw = {name: b.column(name)[i].as_buffer() for name in ("q_ids", "q_vectors", "ids", "counts", "vectors", "codes", "norms")}
             q_ids, ids = np.frombuffer(raw["q_ids"], np.int64), np.frombuffer(raw["ids"], np.int64)
             q = np.frombuffer(raw["q_vectors"], np.float32).reshape(-1, length).astype(np.float64)
             x = np.frombuffer(raw["vectors"], np.float32).reshape(-1, length).astype(np.float64)
             z = np.frombuffer(raw["codes"], np.uint8).reshape(len(book), -1)
-            # an estimate can be short by the residual's share along the query; a typical one has its length over the root of the dimension
-            slack = np.frombuffer(raw["norms"], np.float32) / math.sqrt(length)
+            norms, ends = np.frombuffer(raw["norms"], np.float32), np.cumsum(np.frombuffer(raw["counts"], np.int64))
+            starts = np.concatenate([[0], ends[:-1]])
+            lone, several = ids[starts], ids[starts] != ids[ends - 1]
+            longest = float(np.sqrt((x**2).sum(1).max()))
             tables = np.einsum("ql,mcl->qmc", q, book).astype(np.float32)
-            width = min(len(ids), max(MULTIPLE * k, math.ceil(share * len(ids))))
+            width = min(len(x), max(MULTIPLE * k, math.ceil(share * len(x))))
             for r in range(len(q_ids)):
-                estimate = np.linalg.norm(q[r]).astype(np.float32) * slack
+                size = float(np.linalg.norm(q[r]))
+                sums = np.zeros(len(x), np.float32)
                 for m in range(len(book)):
-                    estimate = estimate + tables[r, m][z[m]]
-                estimate[ids == q_ids[r]] = -np.inf
-                top = np.argpartition(-estimate, width - 1)[:width] if width < len(ids) else np.arange(len(ids))
-                top = top[ids[top] != q_ids[r]]
+                    sums = sums + tables[r, m][z[m]]
+                free = several | (lone != q_ids[r])
+                # an estimate can be short by the residual's share along the query; a typical one has its length over the root of the dimension
+                estimate = np.where(free, sums + np.float32(size / math.sqrt(length)) * norms, -np.inf)
+                # the best estimates, with all that tie with the last of them
+                first = estimate >= -np.partition(-estimate, width - 1)[width - 1]
+                top = np.flatnonzero(first & free)
                 score = x[top] @ q[r]
-                order = np.lexsort((ids[top], -score))[:k]
+                if len(top) >= k:
+                    # what is left can exceed its sum by its whole residual along the query, and by the rounding of single precision
+                    least = np.partition(score, len(top) - k)[len(top) - k]
+                    most = sums + size * 1.0001 * norms.astype(np.float64) + 1e-4 * size * longest + 1e-5 * np.abs(tables[r]).max(axis=1).sum()
+                    rest = np.flatnonzero((most >= least) & free & ~first)
+                    top, score = np.concatenate([top, rest]), np.concatenate([score, x[rest] @ q[r]])
+                if len(top) > k:
+                    best = score >= np.partition(score, len(top) - k)[len(top) - k]
+                    top, score = top[best], score[best]
+                own = np.concatenate([np.arange(starts[c], ends[c]) for c in top]) if len(top) else np.zeros(0, np.int64)
+                score = np.repeat(score, (ends - starts)[top])[ids[own] != q_ids[r]]
+                own = ids[own][ids[own] != q_ids[r]]
+                order = np.lexsort((own, -score))[:k]
                 qs.append(np.full(len(order), q_ids[r]))
-                cs.append(ids[top][order])
+                cs.append(own[order])
                 ss.append(score[order])
         return pa.RecordBatch.from_arrays([pa.array(np.concatenate(v)) for v in (qs, cs, ss)], ["query_id", "vec_id", "score"])
 
-    found = over_batches(met.select("q_ids", "q_vectors", "ids", "vectors", "codes", "norms"), "query_id bigint, vec_id bigint, score double", run)
+    found = over_batches(met.select("q_ids", "q_vectors", "ids", "counts", "vectors", "codes", "norms"), "query_id bigint, vec_id bigint, score double", run)
     order = W.partitionBy("query_id").orderBy(F.desc("score"), "vec_id")
     return found.withColumn("rank", F.row_number().over(order)).where(F.col("rank") <= k).select("query_id", "rank", "vec_id", "score")
