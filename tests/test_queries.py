@@ -47,3 +47,16 @@ def test_incremental_replay_is_harmless(spark):
         inc.process_batch(spark.createDataFrame(b, "src bigint, dst bigint"), k)
     inc.process_batch(spark.createDataFrame([(1, 100)], "src bigint, dst bigint"), 2)
     assert {r["node"]: r["component"] for r in inc.labels().collect()} == {1: 1, 2: 1, 3: 1, 5: 1, 6: 1, 9: 9}
+
+
+def test_heavy_summary_covers_all_suppliers(spark, tmp_path, monkeypatch):
+    from pyspark.sql import functions as F
+
+    from tributary import queries
+
+    heavy = F.when(F.col("id") % 3 == 0, F.lit(777)).otherwise(F.col("id") % 700 + 1).cast("bigint")
+    spark.range(6000).select(F.lit("N").alias("l_returnflag"), heavy.alias("l_suppkey")).write.parquet(str(tmp_path / "lineitem.parquet"))
+    assert queries.udaf_heavy_summary(spark, str(tmp_path)).first()["lost"] == 0
+    # a summary that keeps nothing loses the one heavy supplier
+    monkeypatch.setattr(queries.surface, "heavy_summary", lambda spark, k: lambda column: F.array().cast("array<bigint>"))
+    assert queries.udaf_heavy_summary(spark, str(tmp_path)).first()["lost"] == 1

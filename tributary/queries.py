@@ -646,7 +646,7 @@ add("udf_one_task", udf_one_task, cc_sql("geo_tree"))
 
 def udaf_heavy_summary(spark, sf_dir):
     """Suppliers that the grouped summary keeps, against exact counts: none above the bound is lost."""
-    li = table(spark, sf_dir, "lineitem").where("l_suppkey <= 20").select("l_returnflag", "l_suppkey")
+    li = table(spark, sf_dir, "lineitem").select("l_returnflag", "l_suppkey")
     kept = li.groupBy("l_returnflag").agg(surface.heavy_summary(spark, 19)("l_suppkey").alias("kept"))
     exact = li.groupBy("l_returnflag", "l_suppkey").count()
     total = li.groupBy("l_returnflag").agg(F.count(F.lit(1)).alias("n"))
