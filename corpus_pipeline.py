@@ -10,6 +10,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from tributary.llm import lines, minhash, mixing, packing, toxicity
+from tributary.llm.common import row_key
 from tributary.plans.snapshot import Workspace
 from tributary.session import table
 
@@ -32,16 +33,29 @@ def dedup_lines(spark, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def drop_near_duplicates(spark, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """The first document of each group of five-word shingle sets that are 0.8 alike or more."""
-    kept = minhash.near_duplicates(docs, width=5, least=80).where("kept").select("doc_id")
-    return docs.join(kept.where("doc_id is not null").distinct(), "doc_id", "left_semi").unionByName(docs.where("doc_id is null")).select(*COLUMNS)
+    """The first document of each group of five-word shingle sets that are 0.8 alike or more, as one row.
+
+    First is the smallest id; of rows that repeat it one stays. Rows with a null id or a text without words are in no group and stay.
+    """
+    ws = Workspace(spark, "near-rows")
+    # rows are told apart by all their columns, so that an id that repeats names no other row
+    keyed = docs.where("doc_id is not null").withColumn("_row", row_key(docs))
+    found = minhash.near_duplicates(keyed, width=5, least=80, id_col="_row").withColumnRenamed("doc_id", "_row")
+    found = found.groupBy("_row", "n_shingles", "component_id").agg(F.count(F.lit(1)).alias("same"))
+    found = ws.put(found.join(keyed.select("_row", "doc_id").distinct(), "_row"), "found")
+    worded = found.where("n_shingles > 0").groupBy("component_id").agg(F.min(F.struct("doc_id", "_row", "same")).alias("first")).select("first._row", "first.same")
+    worded = ws.put(worded, "first")
+    single = worded.where("same = 1").select("_row").unionByName(found.where("n_shingles = 0").select("_row"))
+    out = keyed.join(single, "_row", "left_semi")
+    again = worded.where("same > 1")
+    if not again.isEmpty():
+        out = out.unionByName(keyed.join(again, "_row", "left_semi").dropDuplicates(["_row"]))
+    return out.select(*COLUMNS).unionByName(docs.where("doc_id is null").select(*COLUMNS))
 
 
 def mix_sources(spark, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """As many copies of each document as the mix takes; copies are rows."""
-    copies = mixing.mix(docs).where("copies > 0").select("doc_id", "copies")
-    taken = docs.join(copies, "doc_id").withColumn("copy", F.explode(F.sequence(F.lit(1), F.col("copies").cast("int"))))
-    return taken.select(*COLUMNS)
+    """As many copies of each row as the mix takes, whatever its id; copies are rows."""
+    return mixing.mix_rows(docs.select(*COLUMNS))
 
 
 def pack_sequences(spark, docs: DataFrame, sf_dir: str) -> DataFrame:

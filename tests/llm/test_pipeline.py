@@ -33,6 +33,24 @@ def test_stages(spark, tmp_path):
     assert packed.groupby("sequence_id").length.sum().max() <= 4096
 
 
+def test_rows_without_or_with_shared_ids(spark):
+    word = lambda k, n: " ".join(f"w{k}x{i}" for i in range(n))
+    rows = [(None, word(0, 40)), (None, word(1, 30)), (5, word(2, 50)), (5, word(2, 50)), (5, word(2, 50) + " more"), (5, word(3, 60)), (2, word(3, 60)), (6, None), (6, None)]
+    rows += [(n, word(n, 20 + n)) for n in range(10, 40)]
+    docs = spark.createDataFrame([(i, t, "en", "ab"[n % 2], len(t or "")) for n, (i, t) in enumerate(rows)], "doc_id bigint, text string, lang string, source string, n_chars bigint")
+    kept = sorted(str((r["doc_id"], r["text"])) for r in corpus_pipeline.drop_near_duplicates(spark, docs, DIR).collect())
+    groups = [r for n, r in enumerate(rows) if n not in (3, 4, 5)]
+    more = [r for n, r in enumerate(rows) if n not in (2, 3, 5)]
+    assert kept in (sorted(map(str, groups)), sorted(map(str, more)))
+    mixed = collections.Counter((r["doc_id"], r["text"], r["source"]) for r in corpus_pipeline.mix_sources(spark, docs, DIR).collect())
+    given = collections.Counter((i, t, "ab"[n % 2]) for n, (i, t) in enumerate(rows))
+    assert set(mixed) <= set(given) and all(n <= 3 * given[r] for r, n in mixed.items())
+    assert any(i is None for i, _, _ in mixed) and any(i == 5 for i, _, _ in mixed)
+    words = {s: sum(n * len(t.split()) for (_, t, at), n in mixed.items() if at == s) for s in "ab"}
+    for r in corpus_pipeline.mixing.mix(docs).select("source", "target").distinct().collect():
+        assert abs(words[r["source"]] - r["target"]) <= 70
+
+
 def test_empty_table(spark):
     docs = spark.read.parquet(f"{DIR}/documents.parquet").limit(0)
     for _, stage in corpus_pipeline.STAGES:

@@ -25,6 +25,11 @@ def texts(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> Da
     return docs.select(F.col(id_col).cast("bigint").alias("doc_id"), F.coalesce(F.col(text_col).cast("string"), F.lit("")).alias("text"))
 
 
+def row_key(df: DataFrame):
+    """A hash of all columns: rows of one key are the same row again."""
+    return F.xxhash64(*[F.isnull(c) for c in df.columns], *df.columns)
+
+
 def over_batches(df: DataFrame, schema: str, fn: Callable[[pa.RecordBatch], pa.RecordBatch | None]) -> DataFrame:
     """``fn`` over Arrow batches, one at a time."""
 

@@ -13,6 +13,7 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from tributary.llm.common import row_key
 from tributary.plans.snapshot import Workspace
 from tributary.sources.model import dense_ranks
 
@@ -101,20 +102,42 @@ def mix(docs: DataFrame, weights: tuple[float, ...] = (5.0, 2.0, 1.0), most: int
     repeated rows are rows like others; an empty table gives an empty result.
     """
     ws = Workspace(docs.sparkSession, "mixing")
+    return _mixed(ws, docs.withColumn("_row", F.lit(0).cast("bigint")), weights, most, id_col, text_col, source_col).drop("row")
+
+
+def mix_rows(docs: DataFrame, weights: tuple[float, ...] = (5.0, 2.0, 1.0), most: int = MOST, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source") -> DataFrame:
+    """All columns of ``docs``, each row as often as the mix takes it.
+
+    Copies go by whole rows and not by ids: null ids are mixed like others, rows that share an id have copies of their own,
+    and rows that are equal in all columns have the sum of theirs.
+    """
+    ws = Workspace(docs.sparkSession, "mixing")
+    keyed = docs.withColumn("_row", row_key(docs))
+    taken = _mixed(ws, keyed, weights, most, id_col, text_col, source_col).groupBy("row").agg(F.sum("copies").cast("int").alias("_copies"), F.count(F.lit(1)).alias("_same"))
+    taken = ws.put(taken.where("_copies > 0").withColumnRenamed("row", "_row"), "taken")
+    out = keyed.join(taken.where("_same = 1"), "_row")
+    again = taken.where("_same > 1")
+    if not again.isEmpty():
+        out = out.unionByName(keyed.join(again, "_row", "left_semi").dropDuplicates(["_row"]).join(again, "_row"))
+    return out.withColumn("_copy", F.explode(F.sequence(F.lit(1), F.col("_copies")))).select(*docs.columns)
+
+
+def _mixed(ws: Workspace, docs: DataFrame, weights: tuple[float, ...], most: int, id_col: str, text_col: str, source_col: str) -> DataFrame:
+    """The mix with ``row``, the rows' ``_row``, behind its columns."""
     text = F.col(text_col).cast("string")
     words = F.coalesce(F.regexp_count(text, F.lit(WORD)), F.lit(0)).cast("bigint")
-    rows = docs.select(F.col(id_col).cast("bigint").alias("doc_id"), F.col(source_col).cast("string").alias("source"), words.alias("size"))
+    rows = docs.select(F.col(id_col).cast("bigint").alias("doc_id"), F.col(source_col).cast("string").alias("source"), words.alias("size"), F.col("_row").alias("row"))
     rows = ws.put(rows, "sizes")
     targets, _ = tilted_rates(ws, source_targets(ws, rows.select("source", "size"), weights, most))
     near = targets.withColumn("rate", F.coalesce(F.exp("tilt"), F.lit(0.0)))
-    rated = rows.select("doc_id", "source", "size").join(near, rows["source"].eqNullSafe(near["source"])).drop(near["source"])
+    rated = rows.select("doc_id", "source", "size", "row").join(near, rows["source"].eqNullSafe(near["source"])).drop(near["source"])
     groups = F.ceil(F.col("n_docs") / F.lit(GROUP)).cast("bigint")
     rated = rated.withColumn("grp", F.pmod(F.xxhash64("doc_id", "size"), groups))
 
     def rounded(f: pd.DataFrame) -> pd.DataFrame:
-        f = f.sort_values(["size", "doc_id"], ascending=[False, True], kind="stable")
+        f = f.sort_values(["size", "doc_id", "row"], ascending=[False, True, True], kind="stable")
         copies = carry(f["size"].to_numpy(np.int64), float(f["rate"].iloc[0]), most)
-        return f.assign(copies=copies, taken=copies * f["size"].to_numpy(np.int64))[["doc_id", "source", "size", "source_size", "target", "copies", "taken"]]
+        return f.assign(copies=copies, taken=copies * f["size"].to_numpy(np.int64))[["doc_id", "source", "size", "source_size", "target", "copies", "taken", "row"]]
 
-    return rated.groupBy("source", "grp").applyInPandas(rounded, "doc_id bigint, source string, size bigint, source_size bigint, target double, copies bigint, taken bigint")
+    return rated.groupBy("source", "grp").applyInPandas(rounded, "doc_id bigint, source string, size bigint, source_size bigint, target double, copies bigint, taken bigint, row bigint")
 
