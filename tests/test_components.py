@@ -6,9 +6,9 @@ from pyspark.sql import functions as F
 from tributary import EdgeGraph, connected_components
 from tributary.operators import checks, steps
 from tributary.operators.baselines import METHODS, bfs, traverse
-from tributary.operators.components import RoundLimit
+from tributary.operators.components import RoundLimit, _Rounds, attempt, cut_value
 from tributary.operators.requests import exact_heavy, local_heavy, summarise
-from tributary.plans.inspect import exchanges, physical
+from tributary.plans.inspect import physical
 from tributary.plans.snapshot import Workspace
 from tributary.sources import generate
 
@@ -120,22 +120,84 @@ def test_heavy_parents(spark):
     assert max(sum(1 for r in found if r["part"] == p) for p in (0, 1)) <= 4
 
 
-def test_edges_are_not_shuffled_again(spark):
+@pytest.mark.parametrize("hubs", [None, (5, 3)])
+@pytest.mark.parametrize("layout", ["cached", "disk", "adjacency", "bucketed"])
+def test_edges_are_not_shuffled_again(spark, layout, hubs):
+    """No exchange stands between the edge scan and the fold of offers, whatever the layout; without hubs the state lies still too."""
     spark.conf.set("spark.sql.adaptive.enabled", "false")
     spark.conf.set("spark.sql.autoBroadcastJoinThreshold", "-1")
     try:
-        g = EdgeGraph.from_edges(generate.uniform(spark, 50, 200), partitions=4)
-        state = Workspace(spark, "plan-test").put(steps.initial_state(g))
-        plan = physical(steps.offers_of(g.edges, state))
-        above_edges = plan.split("InMemoryTableScan")[0]
-        assert plan.count("InMemoryTableScan") == 1
-        assert exchanges(steps.offers_of(g.edges, state)) - plan.split("InMemoryRelation")[-1].count("Exchange") <= 2
-        assert "partial_min" in above_edges
+        g = EdgeGraph.from_edges(generate.uniform(spark, 50, 200), partitions=4, layout=layout, hubs=hubs)
+        state, _ = _Rounds(g, "plan-test", "id", None, None).save(steps.initial_state(g), "state-0", {"n": F.count(F.lit(1))})
+        plan = physical(steps.offers_of(g, state))
+        lines = plan.split("InMemoryRelation")[0].splitlines()
+        depth = lambda line: len(line) - len(line.lstrip(" :+-*()0123456789"))
+        scan = next(i for i, x in enumerate(lines) if "InMemoryTableScan" in x or "FileScan" in x and ("dst" in x or "near" in x))
+        above, least = [], depth(lines[scan])
+        for x in reversed(lines[:scan]):
+            if depth(x) < least:
+                above, least = [*above, x], depth(x)
+        assert [x for x in above if "Exchange" in x] == [x for x in above if "Exchange hashpartitioning(target" in x]
+        folds = [i for i, x in enumerate(above) if "partial_min" in x]
+        assert folds and not any("Exchange" in x for x in above[: folds[0]])
+        everywhere = sum("Exchange" in x for x in lines)
+        assert everywhere <= (1 if hubs is None else 2)
+        assert "SortMergeJoin" not in plan
+        g.release()
     finally:
         spark.conf.unset("spark.sql.adaptive.enabled")
         spark.conf.unset("spark.sql.autoBroadcastJoinThreshold")
 
 
+def test_options_that_a_method_lacks_are_errors(spark):
+    g = graph(spark, PAIRS)
+    for method, options in (("spread_hop", {"jump_vai": "current"}), ("pair_relay", {"bucket": 2}), ("bfs_sequential", {"order_by": "degree"}), ("min_label_lp", {"request_mode": "heavy"})):
+        with pytest.raises(TypeError):
+            connected_components(g, method, **options)
+
+
+def test_status_of_an_attempt(spark):
+    g = graph(spark, PAIRS)
+    assert attempt(g)["status"] == "ok"
+    assert attempt(g, "min_label_lp", timeout_sec=0)["status"] == "timeout"
+    assert attempt(g, "path_doubling", max_edges=3)["status"] == "guard"
+    assert attempt(g, "pair_relay", max_rounds=1)["status"] == "rounds"
+
+
+@pytest.mark.parametrize("options", [{"exact": False}, {"most": 5}, {}])
+def test_cuts_beyond_one_sort(spark, options):
+    g = EdgeGraph.from_edges(generate.line(spark, 400), partitions=2)
+    state = steps.initial_state(g)
+    cut = state.select(cut_value(state, 40, 400, **options).alias("c")).first()["c"]
+    assert cut == 39 or options == {"exact": False} and 35 <= cut <= 43
+    for how in (True, False):
+        assert set(labels_of(connected_components(g, bucket=40, bucket_exact=how)).values()) == {0}
+
+
+def test_replies_fold(spark):
+    g = EdgeGraph.from_edges(generate.star(spark, 60), partitions=2)
+    last = lambda **kw: connected_components(g, request_parts=4, request_deal="mod", **kw).rounds[-1]
+    assert last(request_mode="plain")["replies"] == 60
+    assert last(request_mode="aggregate")["replies"] == last(request_mode="heavy", heavy_k=3)["replies"] == 4
+    assert labels_of(connected_components(g, auto_from=10)) == {i: 0 for i in range(60)}
+
+
+def test_measured_hubs(spark):
+    pairs = [(0, i) for i in range(1, 900)] + [(i, i + 1) for i in range(1000, 1400)]
+    g = graph(spark, pairs, hubs="auto")
+    assert g.hubs is not None and g.hubs[0] >= 64
+    assert labels_of(connected_components(g)) == traverse(pairs)
+    assert graph(spark, PAIRS, hubs="auto").hubs is None
+
+
+@pytest.mark.parametrize("codec", ["zstd", "uncompressed"])
+def test_codecs(spark, codec):
+    g = graph(spark, PAIRS, layout="disk", codec=codec)
+    assert labels_of(connected_components(g, codec=codec)) == traverse(PAIRS)
+    with pytest.raises(ValueError):
+        connected_components(g, codec="none such")
+
+
 @pytest.mark.parametrize("layout", ["cached", "disk", "adjacency", "bucketed"])
 def test_layouts(spark, layout):
     g = graph(spark, PAIRS, layout=layout)

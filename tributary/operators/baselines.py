@@ -26,16 +26,17 @@ def _result(g, ws, clock, labels: DataFrame) -> CCResult:
     return CCResult(ws.put(every, "labels"), clock.rows, info)
 
 
-def min_label_lp(g, max_rounds=None, timeout_sec=None, suppress=True, bucket=None, bucket_max_rounds="auto", name="min_label_lp") -> CCResult:
+def min_label_lp(g, max_rounds=None, timeout_sec=None, suppress=True, bucket=None, bucket_max_rounds="auto", bucket_exact=True, name="min_label_lp") -> CCResult:
     """Every node takes the smallest label around it until none changes."""
     run = _Rounds(g, name, "id", max_rounds, timeout_sec)
 
     def one(state, cut, phase):
         after = steps.spread(g, state, cut, suppress)
-        after, seen = run.ws.cut(after, f"state-{phase}", {"offers": F.coalesce(F.sum("sent"), F.lit(0)), "updates": F.count_if(F.col("mid") < F.col("old"))})
-        return after.select("node", F.col("mid").alias("label"), "announced", "deg"), seen | {"spread_updates": seen["updates"], "notices": 0, "requests": 0, "replies": 0}
+        counted = {"offers": F.coalesce(F.sum("sent"), F.lit(0)), "updates": F.count_if(F.col("mid") < F.col("old"))}
+        after, seen = run.save(after.withColumn("label", F.col("mid")), f"state-{phase}", counted)
+        return after, seen | {"spread_updates": seen["updates"], "notices": 0, "requests": 0, "replies": 0}
 
-    return run.loop(one, bucket, bucket_max_rounds)
+    return run.loop(one, bucket, bucket_max_rounds, bucket_exact)
 
 
 def matrix_min(g, max_rounds=None, timeout_sec=None) -> CCResult:
@@ -86,7 +87,7 @@ def bfs_sequential(g, max_rounds=None, timeout_sec=None, max_edges: int = SEQUEN
     ws, clock = Workspace(g.spark, "bfs_sequential"), Clock("bfs_sequential", max_rounds, timeout_sec)
     m = g.edges.count()
     if m > max_edges:
-        raise RoundLimit(f"bfs_sequential: {m} edges exceed the guard of {max_edges}", [])
+        raise RoundLimit(f"bfs_sequential: {m} edges exceed the guard of {max_edges}", [], "guard")
     rows = g.edges.where("src < dst").toPandas()
     found = traverse(zip(rows["src"], rows["dst"], strict=True))
     kind = g.edges.schema["src"].dataType.simpleString()
@@ -108,7 +109,7 @@ def path_doubling(g, max_rounds=None, timeout_sec=None, max_edges: int = 50_000_
         low, rows, _ = _seen(ws, low.union(two).distinct(), "edges")
         clock.add(1, edges_after=rows, updates=rows - before)
         if rows > max_edges:
-            raise RoundLimit(f"path_doubling: {rows} edges exceed the guard of {max_edges}", clock.rows)
+            raise RoundLimit(f"path_doubling: {rows} edges exceed the guard of {max_edges}", clock.rows, "guard")
         if rows == before:
             break
         before = rows

@@ -9,33 +9,27 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from tributary.operators.steps import pointee
-from tributary.sources.model import EdgeGraph  # noqa: F401  (re-exported for callers that type their graphs)
 
 MODES = ("plain", "aggregate", "heavy", "auto")
 #: Above this many nodes ``auto`` looks for heavy parents; below, a plain join is cheaper than the look.
 AUTO_FROM = 1_000_000
+#: Heavy parents that are broadcast at most; more of them are answered like light ones.
+BROADCAST_PARENTS = 1_000_000
 
 
-def logical_part(column: str, parts: int):
-    """A partition number that does not depend on where Spark put the row."""
-    return F.pmod(F.col(column), F.lit(parts)) if column == "rank" else F.pmod(F.xxhash64(column), F.lit(parts))
+def logical_part(column: str, parts: int, deal: str = "hash"):
+    """A partition number that does not depend on where Spark put the row; ``deal='mod'`` goes by whole-number ids themselves."""
+    return F.pmod(F.col(column) if deal == "mod" else F.xxhash64(column), F.lit(parts))
 
 
-def fold_requests(requests: DataFrame, parts: int) -> DataFrame:
-    """One request for each (partition, parent)."""
-    return requests.where("parent is not null").select("part", "parent").distinct()
-
-
-def answer_aggregated(parts: int, watch=None):
+def answer_aggregated(parts: int, deal: str = "hash"):
     """Each partition asks a parent once and hands the reply to its waiting nodes."""
 
-    def answer(requests: DataFrame, replies: DataFrame) -> DataFrame:
-        asked = requests.withColumn("part", logical_part("node", parts))
-        folded = fold_requests(asked, parts)
-        if watch is not None:
-            folded = folded.observe(watch, F.count(F.lit(1)).alias("replies"))
-        told = folded.join(replies, "parent")
-        return asked.join(told, ["part", "parent"], "left").drop("part")
+    def answer(asks: DataFrame, replies: DataFrame) -> DataFrame:
+        asked = asks.withColumn("part", logical_part("node", parts, deal))
+        folded = asked.select("part", "parent").distinct()
+        told = folded.join(replies.hint("shuffle_hash"), "parent")
+        return asked.join(told.hint("shuffle_hash"), ["part", "parent"]).select("node", "mid", "reply")
 
     return answer
 
@@ -43,24 +37,33 @@ def answer_aggregated(parts: int, watch=None):
 def answer_heavy(heavy: DataFrame):
     """Replies of heavy parents are broadcast, all others are joined by shuffle.
 
-    ``heavy`` has at most as many rows as there are summary entries (parts * k),
-    whatever the graph's size, which bounds what is broadcast.
+    ``heavy`` (``part, parent, freq``) has fewer than k rows a partition, whatever the graph's size; beyond
+    ``BROADCAST_PARENTS`` parents nothing is broadcast.
     """
+    marks = heavy.select("parent").distinct()
+    if marks.count() > BROADCAST_PARENTS:
+        return answer_aggregated(heavy.sparkSession.sparkContext.defaultParallelism)
 
-    def answer(requests: DataFrame, replies: DataFrame) -> DataFrame:
-        marks = F.broadcast(heavy.select("parent").distinct())
-        big = replies.join(marks, "parent").withColumnRenamed("reply", "big_reply")
-        tagged = requests.join(F.broadcast(big), "parent", "left")
-        # what is answered already leaves the shuffle join without a key and is spread by node instead
-        light = F.when(F.col("big_reply").isNull(), F.col("parent"))
-        calls = tagged.withColumn("ask", light).drop("parent")
-        small = calls.where("ask is not null").join(replies.withColumnRenamed("parent", "ask"), "ask", "left")
-        done = calls.where("ask is null").withColumn("reply", F.col("big_reply"))
-        return small.drop("ask", "big_reply").unionByName(done.drop("ask", "big_reply"))
+    def answer(asks: DataFrame, replies: DataFrame) -> DataFrame:
+        big = replies.join(F.broadcast(marks), "parent")
+        done = asks.join(F.broadcast(big), "parent").select("node", "mid", "reply")
+        light = asks.where("parent <> node").join(F.broadcast(marks), "parent", "left_anti")
+        return light.join(replies.hint("shuffle_hash"), "parent").select("node", "mid", "reply").unionByName(done)
 
     return answer
 
 
+def replies_sent(mid: DataFrame, heavy: DataFrame | None, parts: int, scope: str = "all", deal: str = "hash") -> int:
+    """Replies when a partition asks a heavy parent once and any other parent once a node; without ``heavy`` every parent once."""
+    asked = mid if scope == "all" else mid.where("mid < old")
+    rows = asked.select(pointee(asked, "mid").alias("parent"), logical_part("node", parts, deal).alias("part"))
+    if heavy is None:
+        return rows.distinct().count()
+    marks = F.broadcast(heavy.select("parent").distinct())
+    once = rows.join(marks, "parent").distinct().count()
+    return once + rows.join(marks, "parent", "left_anti").count()
+
+
 def summarise(targets: Iterator, k: int) -> dict:
     """One-pass summary of at most ``k`` targets that keeps every one with more than n/(k+1) of the items."""
     kept: dict = {}
@@ -74,14 +77,14 @@ def summarise(targets: Iterator, k: int) -> dict:
     return kept
 
 
-def local_heavy(mid: DataFrame, k: int, parts: int | None = None, column: str = "mid") -> DataFrame:
+def local_heavy(mid: DataFrame, k: int, parts: int | None = None, column: str = "mid", deal: str = "hash") -> DataFrame:
     """``part, parent, freq`` of each partition's summary; ``freq`` is a lower bound of the true count.
 
     Memory is O(k) a partition and the pass is linear. Without ``parts`` the physical
     partitions are summarised where they lie; with it, rows are first dealt to logical ones.
     """
     kind = mid.select(pointee(mid, column).alias("p")).schema["p"].dataType
-    source = mid.select(pointee(mid, column).alias("parent"), (F.spark_partition_id() if parts is None else logical_part("node", parts)).cast("bigint").alias("part"))
+    source = mid.select(pointee(mid, column).alias("parent"), (F.spark_partition_id() if parts is None else logical_part("node", parts, deal)).cast("bigint").alias("part"))
     if parts is not None:
         source = source.repartition(parts, "part")
 
@@ -106,25 +109,36 @@ def local_heavy(mid: DataFrame, k: int, parts: int | None = None, column: str =
     return source.mapInPandas(scan, f"part bigint, parent {kind.simpleString()}, freq bigint")
 
 
-def exact_heavy(mid: DataFrame, k: int, parts: int, column: str = "mid") -> DataFrame:
-    """Targets with more than n_p/k of the rows of a logical partition, counted exactly."""
-    rows = mid.select(pointee(mid, column).alias("parent"), logical_part("node", parts).alias("part"))
+def _above_share(counts: DataFrame, sizes: DataFrame, k: int) -> DataFrame:
+    return counts.join(F.broadcast(sizes), "part").where(F.col("freq") * F.lit(k) > F.col("n_p")).select("part", "parent", "freq")
+
+
+def exact_heavy(mid: DataFrame, k: int, parts: int, column: str = "mid", deal: str = "hash") -> DataFrame:
+    """Targets with more than n_p/k of the rows of a logical partition, from counts of all targets."""
+    rows = mid.select(pointee(mid, column).alias("parent"), logical_part("node", parts, deal).alias("part"))
     counts = rows.groupBy("part", "parent").agg(F.count(F.lit(1)).alias("freq"))
-    sizes = counts.groupBy("part").agg(F.sum("freq").alias("n_p"))
-    return counts.join(sizes, "part").where(F.col("freq") * F.lit(k) > F.col("n_p")).select("part", "parent", "freq")
+    return _above_share(counts, rows.groupBy("part").agg(F.count(F.lit(1)).alias("n_p")), k)
 
 
-def heavy_targets(mid: DataFrame, k: int, exact: bool = False, parts: int = 8) -> DataFrame:
-    """Parents worth one broadcast reply: at most k for each partition."""
+def heavy_targets(mid: DataFrame, k: int, parts: int = 8, exact: bool = False, deal: str = "hash") -> DataFrame:
+    """``part, parent, freq``: the parents with more than n_p/k of a partition's requests, fewer than k each.
+
+    The one-pass summary names at most k candidates a partition, which include all such parents; a second pass counts
+    the candidates alone and keeps those above the threshold.
+    """
     if exact:
-        return exact_heavy(mid, k, parts)
-    return local_heavy(mid, k)
+        return exact_heavy(mid, k, parts, deal=deal)
+    found = local_heavy(mid, k, parts, deal=deal).select("part", "parent")
+    rows = mid.select(pointee(mid, "mid").alias("parent"), logical_part("node", parts, deal).cast("bigint").alias("part"))
+    # candidates are at most k a partition, and partitions are named by the caller
+    held = rows.join(F.broadcast(found) if k * parts <= BROADCAST_PARENTS else found, ["part", "parent"])
+    counts = held.groupBy("part", "parent").agg(F.count(F.lit(1)).alias("freq"))
+    return _above_share(counts, rows.groupBy("part").agg(F.count(F.lit(1)).alias("n_p")), k)
 
 
-def requests(mid: DataFrame, mode: str, parts: int, rank: DataFrame | None = None) -> DataFrame:
+def requests(mid: DataFrame, mode: str, parts: int, deal: str = "hash") -> DataFrame:
     """Requests that each parent receives: ``parent, requests``, for the hot-spot measures."""
-    asked = mid.select("node", pointee(mid, "mid").alias("parent"))
-    asked = asked.withColumn("part", F.pmod(F.col("node"), F.lit(parts)))
+    asked = mid.select("node", pointee(mid, "mid").alias("parent")).withColumn("part", logical_part("node", parts, deal))
     if mode == "aggregate":
         asked = asked.select("part", "parent").distinct()
     return asked.groupBy("parent").agg(F.count(F.lit(1)).alias("requests"))

@@ -40,24 +40,30 @@ def frontier(suppress: bool = True, cut: Column | None = None) -> Column:
     return going if cut is None else going & (F.col("label") <= cut)
 
 
-def offers_of(edges: DataFrame, active: DataFrame, hubs: tuple[int, int] | None = None) -> DataFrame:
+def offers_of(g: EdgeGraph, active: DataFrame) -> DataFrame:
     """Smallest label offered to each neighbour; offers fold per target before they are shuffled.
 
-    Where hubs are dealt over salts, only their own state rows are repeated.
+    The edges, or their arrays, are scanned where they lie; the state of the sources, which fits in memory by
+    partition, is what they are matched with. Where hubs are dealt over salts, only their own state rows are repeated.
     """
-    sent = active.select(F.col("node").alias("src"), "label", *(["deg"] if hubs else []))
+    sent = active.select(F.col("node").alias("src"), "label", *(["deg"] if g.hubs else []))
     keys = ["src"]
-    if hubs:
-        every = F.when(F.col("deg") > hubs[0], F.sequence(F.lit(0), F.lit(hubs[1] - 1))).otherwise(F.array(F.lit(0)))
+    if g.hubs:
+        every = F.when(F.col("deg") > g.hubs[0], F.sequence(F.lit(0), F.lit(g.hubs[1] - 1))).otherwise(F.array(F.lit(0)))
         sent, keys = sent.select("src", "label", F.explode(every).alias("salt")), ["src", "salt"]
-    return edges.join(sent, keys).groupBy(F.col("dst").alias("target")).agg(F.min("label").alias("offer"))
+    sent = sent.hint("shuffle_hash")
+    if g.arrays is not None:
+        told = g.arrays.join(sent, keys).select("label", F.explode("near").alias("target"))
+    else:
+        told = g.edges.join(sent, keys).select("label", F.col("dst").alias("target"))
+    return told.groupBy("target").agg(F.min("label").alias("offer"))
 
 
 def spread(g: EdgeGraph, state: DataFrame, cut: Column | None = None, suppress: bool = True) -> DataFrame:
     """Superstep one: ``node, old, mid, announced, deg, sent``."""
     going = frontier(suppress, cut)
-    offers = offers_of(g.edges, state.where(going), g.hubs)
-    met = state.join(offers, F.col("node") == F.col("target"), "left")
+    offers = offers_of(g, state.where(going))
+    met = state.join(offers.hint("shuffle_hash"), F.col("node") == F.col("target"), "left")
     return met.select(
         "node",
         F.col("label").alias("old"),
@@ -69,9 +75,8 @@ def spread(g: EdgeGraph, state: DataFrame, cut: Column | None = None, suppress:
 
 
 def hop_notice(mid: DataFrame) -> DataFrame:
-    """For every old parent the smallest label that a child moved to."""
-    moved = mid.where("mid < old").select(pointee(mid, "old").alias("target"), "mid")
-    return moved.groupBy("target").agg(F.min("mid").alias("notice"))
+    """``target, notice``: what nodes that fell tell their old parents; folded with the replies."""
+    return mid.where("mid < old").select(pointee(mid, "old").alias("target"), F.col("mid").alias("notice"))
 
 
 def reply_table(mid: DataFrame, via: str = "previous") -> DataFrame:
@@ -81,24 +86,34 @@ def reply_table(mid: DataFrame, via: str = "previous") -> DataFrame:
     return mid.select(F.col("node").alias("parent"), F.col("old" if via == "previous" else "mid").alias("reply"))
 
 
+def asks_of(mid: DataFrame, scope: str = "all") -> DataFrame:
+    """``node, mid, parent``: who asks whom."""
+    if scope not in ("all", "changed"):
+        raise ValueError("jump_scope must be 'all' or 'changed'")
+    asking = mid if scope == "all" else mid.where("mid < old")
+    return asking.select("node", "mid", pointee(asking, "mid").alias("parent"))
+
+
+def answer_plainly(asks: DataFrame, replies: DataFrame) -> DataFrame:
+    """Every node asks its parent; roots need not ask themselves."""
+    return asks.where("parent <> node").join(replies.hint("shuffle_hash"), "parent").select("node", "mid", "reply")
+
+
 def hop_jump(mid: DataFrame, via: str = "previous", scope: str = "all", answer=None) -> DataFrame:
-    """Every node with its parent's label, ``reply`` (null where it does not ask).
+    """``node, reply`` where the parent's label is below the node's own.
 
-    ``answer`` joins requests with replies; the request modes supply their own.
+    ``answer`` brings requests (node, mid, parent) and replies together; the request modes supply their own.
     """
-    if scope not in ("all", "changed"):
-        raise ValueError("jump_scope must be 'all' or 'changed'")
-    parent = pointee(mid, "mid")
-    asks = parent if scope == "all" else F.when(F.col("mid") < F.col("old"), parent)
-    requests = mid.withColumn("parent", asks)
-    replies = reply_table(mid, via)
-    if answer is not None:
-        return answer(requests, replies)
-    return requests.join(replies, "parent", "left")
+    return (answer or answer_plainly)(asks_of(mid, scope), reply_table(mid, via)).where("reply < mid").select("node", "reply")
 
 
 def hop(mid: DataFrame, via: str = "previous", scope: str = "all", answer=None) -> DataFrame:
-    """Superstep two: ``node, old, mid, label, announced, deg, sent``."""
-    jumped = hop_jump(mid, via, scope, answer)
-    noted = jumped.join(hop_notice(mid), F.col("node") == F.col("target"), "left")
-    return noted.select("node", "old", "mid", F.least("mid", "reply", "notice").alias("label"), "announced", "deg", "sent")
+    """Superstep two: ``node, old, mid, label, announced, deg, sent``.
+
+    Replies and notices cross one shuffle together, folded by their target; nodes stay where they are.
+    """
+    replies = hop_jump(mid, via, scope, answer).select(F.col("node").alias("target"), F.col("reply").alias("word"))
+    notices = hop_notice(mid).select("target", F.col("notice").alias("word"))
+    heard = replies.unionByName(notices).groupBy("target").agg(F.min("word").alias("heard"))
+    noted = mid.join(heard.hint("shuffle_hash"), F.col("node") == F.col("target"), "left")
+    return noted.select("node", "old", "mid", F.least("mid", "heard").alias("label"), "announced", "deg", "sent")

@@ -2,11 +2,13 @@
 
 Iterative plans are cut by writing a Parquet snapshot below the folder that
 ``spark.checkpoint.dir`` names and reading it back: the snapshot outlives any
-executor, keeps file statistics for join planning and can be resumed from.
+executor, keeps file statistics for join planning and can be resumed from. A snapshot
+may be bucketed by a key, so that joins on that key read it without a shuffle.
 """
 
 from __future__ import annotations
 
+import re
 import tempfile
 import uuid
 
@@ -14,15 +16,18 @@ from pyspark.sql import DataFrame, Observation, SparkSession
 
 _FALLBACK: dict[str, str] = {}
 
+#: Codecs that snapshots and edge layouts may be written with; None leaves it to the session.
+CODECS = (None, "uncompressed", "snappy", "lz4", "zstd", "gzip")
+
 
 def shared_root(spark: SparkSession) -> str:
-    """The cluster's shared folder; a temporary one only where the session names none and runs locally."""
+    """The cluster's shared folder; a temporary one only where the session names none and runs in one process."""
     named = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getConf().get("spark.checkpoint.dir")
     if named:
         return named.rstrip("/")
     app = spark.sparkContext.applicationId
     if app not in _FALLBACK:
-        if not spark.sparkContext.master.startswith("local"):
+        if not re.fullmatch(r"local(\[[^\]]*\])?", spark.sparkContext.master):
             raise ValueError("set spark.checkpoint.dir to a folder that the driver and all executors share")
         _FALLBACK[app] = "file://" + tempfile.mkdtemp(prefix="tributary-")
     return _FALLBACK[app]
@@ -31,14 +36,22 @@ def shared_root(spark: SparkSession) -> str:
 class Workspace:
     """Numbered snapshots of one run; ``keep`` of them survive each :meth:`trim`."""
 
-    def __init__(self, spark: SparkSession, label: str, root: str | None = None):
+    def __init__(self, spark: SparkSession, label: str, root: str | None = None, codec: str | None = None):
+        if codec not in CODECS:
+            raise ValueError(f"codec must be one of {CODECS}")
         self.spark = spark
         self.root = root or f"{shared_root(spark)}/{label}-{uuid.uuid4().hex}"
+        self.codec = codec
         self._serial = 0
         self._live: list[str] = []
+        self._tables: dict[str, str] = {}
+
+    def cut(self, df: DataFrame, name: str = "step", observe: dict | None = None, buckets: int | None = None, keys: list[str] | None = None) -> tuple[DataFrame, dict]:
+        """Write ``df``, return it reread from disk and the observed aggregates (one job in all).
 
-    def cut(self, df: DataFrame, name: str = "step", observe: dict | None = None) -> tuple[DataFrame, dict]:
-        """Write ``df``, return it reread from disk and the observed aggregates (one job in all)."""
+        With ``buckets`` the snapshot is a table bucketed by ``keys``; rows that come dealt by these keys into as many
+        partitions make one file a bucket.
+        """
         self._serial += 1
         path = f"{self.root}/{self._serial:05d}-{name}"
         seen: dict = {}
@@ -47,19 +60,41 @@ class Workspace:
             watch = Observation()
             df = df.observe(watch, *[c.alias(k) for k, c in observe.items()])
         schema = df.schema
-        df.write.mode("overwrite").parquet(path)
+        writer = df.write.mode("overwrite")
+        if self.codec:
+            writer = writer.option("compression", self.codec)
+        self._live.append(path)
+        if buckets:
+            table = f"tributary_{uuid.uuid4().hex}"
+            writer.bucketBy(buckets, *keys).sortBy(*keys).format("parquet").option("path", path).saveAsTable(table)
+            self._tables[path] = table
+            out = self.spark.table(table)
+        else:
+            writer.parquet(path)
+            out = self.spark.read.schema(schema).parquet(path)
         if watch is not None:
             seen = dict(watch.get)
-        self._live.append(path)
-        return self.spark.read.schema(schema).parquet(path), seen
+        return out, seen
+
+    def put(self, df: DataFrame, name: str = "step", **how) -> DataFrame:
+        return self.cut(df, name, **how)[0]
 
-    def put(self, df: DataFrame, name: str = "step") -> DataFrame:
-        return self.cut(df, name)[0]
+    def _drop(self, path: str) -> None:
+        if path in self._tables:
+            self.spark.sql(f"drop table if exists {self._tables.pop(path)}")
+        remove(self.spark, path)
 
     def trim(self, keep: int) -> None:
         """Delete all but the last ``keep`` snapshots."""
         while len(self._live) > keep:
-            remove(self.spark, self._live.pop(0))
+            self._drop(self._live.pop(0))
+
+    def free(self, *frames: DataFrame) -> None:
+        """Delete the snapshots that these frames read, and nothing else; nobody may use them any more."""
+        read = {f.split("/part-")[0] for df in frames for f in df.inputFiles()}
+        for path in [p for p in self._live if any(r.endswith(p.split("://")[-1]) for r in read)]:
+            self._live.remove(path)
+            self._drop(path)
 
     def paths(self) -> list[str]:
         return list(self._live)

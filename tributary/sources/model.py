@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import uuid
 from dataclasses import dataclass, field
 
 from pyspark import StorageLevel
@@ -13,6 +14,19 @@ from tributary.plans.snapshot import Workspace
 from tributary.session import shuffle_partitions
 
 LAYOUTS = ("cached", "disk", "bucketed", "adjacency")
+#: Edges that a partition holds at least before another is used.
+PART_EDGES = 50_000
+#: Busy sources that are broadcast at most, when edges are laid out.
+BUSY_ROWS = 1_000_000
+#: Edges of a source below which ``hubs="auto"`` never salts.
+HUB_EDGES = 64
+
+
+def measured_hubs(both: DataFrame, edges: int, parts: int) -> tuple[int, int] | None:
+    """(degree, salts) for the sources with more than a quarter of a partition's share of the edges; None if there are none."""
+    share = max(HUB_EDGES, edges // (4 * parts))
+    top = both.groupBy("src").agg(F.count(F.lit(1)).alias("n")).agg(F.max("n")).first()[0] or 0
+    return (share, min(parts, -(-top // share))) if top > share else None
 
 
 def _orderable(kind: T.DataType) -> bool:
@@ -39,13 +53,18 @@ class EdgeGraph:
     info: dict = field(default_factory=dict)
     #: (degree, salts): edges of sources above that degree are dealt over so many partitions by a hash of their target.
     hubs: tuple[int, int] | None = None
+    #: Neighbour arrays, ``src[, salt], near``, where the layout has them.
+    arrays: DataFrame | None = None
+    #: What the edges lie in, if they lie in files.
+    store: Workspace | None = None
 
     @property
     def spark(self) -> SparkSession:
         return self.edges.sparkSession
 
     @classmethod
-    def from_edges(cls, df, src="src", dst="dst", nodes=None, node_col=None, layout="cached", partitions=None, hubs=None):
+    def from_edges(cls, df, src="src", dst="dst", nodes=None, node_col=None, layout="cached", partitions=None, hubs=None, codec=None):
+        """Normalise and lay out. ``hubs``: None, (degree, salts), or ``auto``, which measures degrees and salts what exceeds its share."""
         if layout not in LAYOUTS:
             raise ValueError(f"layout must be one of {LAYOUTS}")
         a, b = df.schema[src].dataType, df.schema[dst].dataType
@@ -57,41 +76,68 @@ class EdgeGraph:
         elif not _orderable(a):
             raise TypeError(f"node ids of type {a.simpleString()} have no order")
         one = df.select(F.col(src).alias("src"), F.col(dst).alias("dst")).where("src is not null and dst is not null and src <> dst")
-        # oriented before the dedup, so that each unordered pair crosses the shuffle once
-        low = one.select(F.least("src", "dst").alias("src"), F.greatest("src", "dst").alias("dst")).distinct()
+        # oriented before the dedup, so that each unordered pair crosses the shuffle once; written, so that it is made once
+        ws = Workspace(df.sparkSession, "pairs", codec=codec)
+        low, seen = ws.cut(one.select(F.least("src", "dst").alias("src"), F.greatest("src", "dst").alias("dst")).distinct(), "pairs", {"n": F.count(F.lit(1))})
         both = low.union(low.select(F.col("dst").alias("src"), F.col("src").alias("dst")))
         if nodes is not None:
             name = node_col or nodes.columns[0]
             nodes = nodes.select(F.col(name).cast(both.schema["src"].dataType).alias("node")).where("node is not null").distinct()
-        return cls(both, nodes, layout, 0, {}, hubs).with_layout(layout, partitions)
-
-    def with_layout(self, layout: str, partitions: int | None = None) -> EdgeGraph:
-        """Place the edges by source: cached, a plain written table, a bucketed table, or neighbour arrays."""
-        p = partitions or shuffle_partitions(self.spark)
+        info = {"edges": 2 * seen["n"]}
+        if hubs == "auto":
+            hubs = measured_hubs(both, info["edges"], max(partitions or 0, shuffle_partitions(df.sparkSession)))
+        out = cls(both, nodes, layout, 0, info, hubs).with_layout(layout, partitions, codec)
+        if layout == "cached":
+            out.store = ws  # lost blocks are made again from here
+        else:
+            ws.trim(0)
+        return out
+
+    def with_layout(self, layout: str, partitions: int | None = None, codec: str | None = None) -> EdgeGraph:
+        """Place the edges by source, once: cached, or bucketed files of edges or of neighbour arrays.
+
+        ``disk`` and ``adjacency`` lie in the shared folder, ``bucketed`` is a table of the warehouse. A scan of any of them knows
+        where each source lies, so no round moves an edge. Without ``partitions`` there are as many as the session
+        shuffles into, and fewer where they would hold less than ``PART_EDGES`` edges.
+        """
+        spark = self.spark
+        p = partitions or max(1, min(shuffle_partitions(spark), -(-self.info.get("edges", 1 << 62) // PART_EDGES)))
         keys = ["src"]
         placed = self.edges.select("src", "dst")
         if self.hubs is not None:
             degree, salts = self.hubs
             busy = placed.groupBy("src").agg(F.count(F.lit(1)).alias("n")).where(F.col("n") > degree).select("src", F.lit(True).alias("busy"))
             salt = F.when(F.col("busy"), F.pmod(F.xxhash64("dst"), F.lit(salts))).otherwise(F.lit(0)).cast("int")
-            placed, keys = placed.join(busy, "src", "left").select("src", "dst", salt.alias("salt")), ["src", "salt"]
+            # at most one source in ``degree`` edges is busy
+            few = self.info.get("edges", 1 << 62) // max(1, degree) <= BUSY_ROWS
+            placed, keys = placed.join(F.broadcast(busy) if few else busy, "src", "left").select("src", "dst", salt.alias("salt")), ["src", "salt"]
         placed = placed.repartition(p, *keys)
-        if layout == "disk":
-            placed = Workspace(self.spark, "edges").put(placed.sortWithinPartitions("src"), "edges")
+        store, arrays = None, None
+        if layout == "cached":
+            placed = placed.persist(StorageLevel.MEMORY_AND_DISK)
         elif layout == "bucketed":
-            name = f"tributary_edges_{abs(hash(id(self)))}_{p}"
-            placed.write.mode("overwrite").bucketBy(p, *keys).sortBy("src").format("parquet").saveAsTable(name)
-            placed = self.spark.table(name)
-        elif layout == "adjacency":
-            arrays = Workspace(self.spark, "edges").put(placed.groupBy(*keys).agg(F.collect_list("dst").alias("near")), "adjacency")
-            placed = arrays.select(*keys, F.explode("near").alias("dst"))
+            name = f"tributary_edges_{uuid.uuid4().hex}"
+            writer = placed.write.mode("overwrite").bucketBy(p, *keys).sortBy(*keys).format("parquet")
+            (writer.option("compression", codec) if codec else writer).saveAsTable(name)
+            placed = spark.table(name)
+            self.info["table"] = name
         else:
-            placed = placed.persist(StorageLevel.MEMORY_AND_DISK)
-        return EdgeGraph(placed, self.extra_nodes, layout, p, dict(self.info), self.hubs)
+            store = Workspace(spark, "edges", codec=codec)
+            if layout == "disk":
+                placed = store.put(placed, "edges", buckets=p, keys=keys)
+            else:
+                arrays = store.put(placed.groupBy(*keys).agg(F.collect_list("dst").alias("near")), "adjacency", buckets=p, keys=keys)
+                placed = arrays.select(*keys, F.explode("near").alias("dst"))
+        return EdgeGraph(placed, self.extra_nodes, layout, p, dict(self.info), self.hubs, arrays, store)
 
     def release(self) -> None:
+        """Give back the memory or the files that the edges lie in."""
         if self.layout == "cached":
             self.edges.unpersist()
+        if self.store is not None:
+            self.store.trim(0)
+        if "table" in self.info:
+            self.spark.sql(f"drop table if exists {self.info['table']}")
 
     def nodes(self) -> DataFrame:
         found = self.edges.select(F.col("src").alias("node")).distinct()
@@ -111,7 +157,7 @@ class EdgeGraph:
         left = self.edges.join(ids.select(F.col("node").alias("src"), F.col("rank").alias("a")), "src")
         both = left.join(ids.select(F.col("node").alias("dst"), F.col("rank").alias("b")), "dst")
         lone = None if self.extra_nodes is None else self.extra_nodes.join(ids, "node").select(F.col("rank").alias("node"))
-        g = EdgeGraph(both.select(F.col("a").alias("src"), F.col("b").alias("dst")), lone, self.layout, self.partitions)
+        g = EdgeGraph(both.select(F.col("a").alias("src"), F.col("b").alias("dst")), lone, self.layout, self.partitions, {"edges": self.info["edges"]} if "edges" in self.info else {})
         return g.with_layout(self.layout, self.partitions), ids
 
 
