@@ -46,6 +46,11 @@ class CCResult:
         names = [c.split()[0] for c in TRACE.split(", ")]
         return self.labels.sparkSession.createDataFrame([tuple(r.get(n) for n in names) for r in self.rounds], TRACE)
 
+    def close(self) -> None:
+        """Delete the snapshots behind ``labels``, which nobody may read any more."""
+        for ws in self.info.get("held", ()):
+            ws.trim(0)
+
     @property
     def rounds_executed(self) -> int:
         return len(self.rounds)
@@ -283,10 +288,10 @@ class _Rounds:
         else:
             labels = state.select("node", F.col("label").alias("component"))
         bound = 4 * math.ceil(math.log2(max(2, self.n))) + 4
-        info = {"method": self.method, "nodes": self.n, "partitions": self.g.partitions, "layout": self.g.layout, "status": "ok", "within_log_envelope": len(self.clock.rows) <= bound, "workspace": self.ws.root}
+        info = {"method": self.method, "nodes": self.n, "partitions": self.g.partitions, "layout": self.g.layout, "status": "ok", "within_log_envelope": len(self.clock.rows) <= bound, "workspace": self.ws.root, "held": (self.ws, self.side)}
         return CCResult(labels, self.clock.rows, info)
 
 
 def trace_json(result: CCResult) -> str:
     """The run's facts and rounds as one JSON line, for reports."""
-    return json.dumps({"info": result.info, "rounds": result.rounds})
+    return json.dumps({"info": {k: v for k, v in result.info.items() if k != "held"}, "rounds": result.rounds})
