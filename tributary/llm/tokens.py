@@ -11,6 +11,7 @@ from __future__ import annotations
 import array
 import functools
 import re
+import sys
 import zlib
 
 import numpy as np
@@ -35,8 +36,8 @@ def _near(pattern: str) -> re.Pattern:
     return re.compile(spelt)
 
 
-#: Entries of a worker's memory of merged pre-tokens; when full it starts anew.
-MEMORY = 1_000_000
+#: Bytes of a worker's memory of merged pre-tokens, as Python keeps them; when full it starts anew. Longer ones are not kept.
+MEMORY, LONGEST = 32 << 20, 64
 
 
 def vocabulary_path(name: str) -> str:
@@ -101,16 +102,21 @@ def merger(path: str):
 
 
 class Memo(dict):
-    """Values of merged pre-tokens, computed on first use and bounded in number."""
+    """Values of merged pre-tokens, computed on first use and bounded in bytes."""
 
-    def __init__(self, fn):
+    def __init__(self, fn, most: int = MEMORY):
         super().__init__()
-        self.fn = fn
+        self.fn, self.most, self.held = fn, most, 0
 
     def __missing__(self, key):
-        if len(self) >= MEMORY:
-            self.clear()
-        self[key] = out = self.fn(key)
+        out = self.fn(key)
+        if len(key) <= LONGEST:
+            # a key, its value and their place in the table
+            self.held += sys.getsizeof(key) + sys.getsizeof(out) + 100
+            if self.held > self.most:
+                self.clear()
+                self.held = 0
+            self[key] = out
         return out
 
 
