@@ -30,6 +30,16 @@ def row_key(df: DataFrame):
     return F.xxhash64(*[F.isnull(c) for c in df.columns], *df.columns)
 
 
+def set_aside(df: DataFrame, names: tuple[str, ...]) -> DataFrame:
+    """``df`` with columns of these names renamed: ``_given`` is put behind them, as often as it takes."""
+    for name in [c for c in df.columns if c in names]:
+        new = f"{name}_given"
+        while new in df.columns or new in names:
+            new += "_given"
+        df = df.withColumnRenamed(name, new)
+    return df
+
+
 def over_batches(df: DataFrame, schema: str, fn: Callable[[pa.RecordBatch], pa.RecordBatch | None]) -> DataFrame:
     """``fn`` over Arrow batches, one at a time."""
 
@@ -47,7 +57,13 @@ def in_ids(df: DataFrame, ids: DataFrame, count: int, key: str = "doc_id") -> Da
 
 
 def link_components(ws: Workspace, links: DataFrame, a: str = "a", b: str = "b") -> DataFrame:
-    """``node, component`` of the nodes that links mention; only ids and labels move."""
-    g = EdgeGraph.from_edges(links, a, b, layout="disk")
-    out = connected_components(g, "spread_hop").labels
-    return ws.put(out, "components")
+    """``node, component`` of the nodes that links mention; only ids and labels move.
+
+    Groups of copies make hubs: their links are dealt over several partitions, and each partition asks a node once.
+    """
+    g = EdgeGraph.from_edges(links, a, b, layout="disk", hubs="auto")
+    found = connected_components(g, request_mode="aggregate")
+    out = ws.put(found.labels, "components")
+    found.close()
+    g.release()
+    return out

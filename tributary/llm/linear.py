@@ -9,16 +9,17 @@ def sigmoid(z):
     return 1.0 / (1.0 + np.exp(-np.clip(z, -35, 35)))
 
 
-def fit_logistic(x: np.ndarray, y: np.ndarray, ridge: float = 1.0, steps: int = 12) -> np.ndarray:
-    """Weights (bias last) of a ridge-regularised logistic model, by Newton steps on the whole matrix."""
+def fit_logistic(x: np.ndarray, y: np.ndarray, ridge: float = 1.0, steps: int = 25, many: np.ndarray | None = None) -> np.ndarray:
+    """Weights (bias last) of a ridge-regularised logistic model, by Newton steps on the whole matrix; ``many`` rows are alike."""
+    many = np.ones(len(x)) if many is None else many
     x = np.hstack([x, np.ones((len(x), 1))])
     penalty = np.full(x.shape[1], ridge)
     penalty[-1] = 1e-6
     w = np.zeros(x.shape[1])
     for _ in range(steps):
         p = sigmoid(x @ w)
-        slope = x.T @ (p - y) + penalty * w
-        bend = (x * (p * (1 - p) + 1e-9)[:, None]).T @ x + np.diag(penalty)
+        slope = x.T @ (many * (p - y)) + penalty * w
+        bend = (x * (many * (p * (1 - p)) + 1e-9)[:, None]).T @ x + np.diag(penalty)
         move = np.linalg.solve(bend, slope)
         w -= move
         if np.abs(move).max() < 1e-6:
