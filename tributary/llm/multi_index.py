@@ -2,8 +2,9 @@
 
 Unit vectors are cut into halves; each half has its own codebook, and the pairs of codes form a grid of cells. A
 vector lies in the cell of its nearest codes and looks into other cells in the order of how far beyond their borders a
-neighbour would have to lie (multi-sequence traversal), until the share of neighbours that could lie further is below one
-minus the target recall. What it meets there is compared in double precision.
+neighbour would have to lie (multi-sequence traversal), until no neighbour can lie further: the borders of both halves bound the
+distance from below, and the threshold bounds it from above. A target recall below one stops earlier, by a model of random
+differences. What it meets there is compared in double precision.
 
 Equal vectors of one label are one class and compared once. Cells are cut into blocks of bounded size for comparison, so
 that a cell with a third of all vectors is many tasks. Links are counted where they are found; of the links of a block only a
@@ -19,6 +20,7 @@ import numpy as np
 import pandas as pd
 import pyarrow as pa
 from pyspark.sql import DataFrame
+from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from tributary.llm.common import link_components, over_batches
@@ -31,17 +33,25 @@ SAMPLE = 20_000
 CELL, CODES = 1024, 1024
 #: Rows of a block: those that lie in the cell and those that look into it.
 BLOCK, VISITORS = 1024, 4096
-#: Share of the neighbours at the threshold that the traversal has to reach.
-RECALL = 0.99999
+#: Share of the neighbours at the threshold that the traversal has to reach: all.
+RECALL = 1.0
+#: What rounding can add to a distance.
+SLACK = 1e-9
 
 
-def border_distances(x: np.ndarray, codes: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """For each row its nearest code, and how far from it the border of every code's region is."""
+def code_gaps(codes: np.ndarray) -> np.ndarray:
+    """How far codes are from each other."""
+    return np.sqrt(np.maximum((codes**2).sum(1)[:, None] - 2 * codes @ codes.T + (codes**2).sum(1), 0))
+
+
+def border_distances(x: np.ndarray, codes: np.ndarray, gaps: np.ndarray | None = None) -> tuple[np.ndarray, np.ndarray]:
+    """For each row its nearest code, and how far from it the border of every code's region is at least."""
+    gaps = code_gaps(codes) if gaps is None else gaps
     d = (x**2).sum(1)[:, None] - 2 * x @ codes.T + (codes**2).sum(1)
     near = np.argmin(d, axis=1)
-    gap = np.sqrt(np.maximum(((codes[near][:, None, :] - codes[None, :, :]) ** 2).sum(2), 0))
-    beyond = (d - d[np.arange(len(x)), near][:, None]) / np.maximum(2 * gap, 1e-12)
-    beyond[np.arange(len(x)), near] = 0
+    beyond = (d - d[np.arange(len(x)), near][:, None]) / np.maximum(2 * gaps[near], 1e-12)
+    # codes that are one and the same have no border between them
+    beyond[gaps[near] < 1e-9] = 0
     return near, np.maximum(beyond, 0)
 
 
@@ -59,9 +69,12 @@ def traverse(h1: np.ndarray, h2: np.ndarray, reach: float) -> list[int]:
 
 
 def reach_for(cosine: float, length: int, recall: float) -> float:
-    """How far past borders neighbours at the threshold can lie: a difference of that size in a random direction
-    has a normal share along any border's normal; the quantile leaves out less than one minus ``recall``."""
-    r = math.sqrt(max(0.0, 2 - 2 * cosine))
+    """How far past borders neighbours at the threshold can lie: as far as unit vectors of that cosine are apart. For less than
+    full recall a difference of that size is taken to have a random direction, with a normal share along any border's
+    normal; the quantile leaves out less than one minus ``recall``."""
+    r = math.sqrt(max(0.0, 2 - 2 * cosine)) + SLACK
+    if recall >= 1:
+        return r
     z = NormalDist().inv_cdf(1 - (1 - recall) / 2)
     return min(r, z * r / math.sqrt(max(1, length)))
 
@@ -80,27 +93,33 @@ def _forest(i: np.ndarray, j: np.ndarray, left: np.ndarray, right: np.ndarray) -
     return {(int(a), int(b)) for a, b in pairs if a != b}
 
 
-def near_vectors(rows: DataFrame, cosine: float = 0.98, recall: float = RECALL, id_col: str = "vec_id", vector_col: str = "embedding", label_col: str = "label") -> DataFrame:
+def near_vectors(rows: DataFrame, cosine: float = 0.98, recall: float = RECALL, cell: int = CELL, codes: int = CODES, id_col: str = "vec_id", vector_col: str = "embedding", label_col: str = "label") -> DataFrame:
     """``vec_id, n_links, component_id, kept`` for every row.
 
     Only vectors of equal, non-null label and equal length are compared. Vectors that are null, empty, zero or hold a null or
     non-finite component, and those without a label, are linked with nothing. A null id keeps its row, unlinked. Repeated
-    rows are vectors like others. Vectors of another length than the usual one share one cell a length.
+    rows are vectors like others, and so are different vectors that repeat an id. Vectors of another length than the usual one share one
+    cell a length. The grid has as many cells as the largest label fills with ``cell`` vectors each, ``codes`` a half at most. At full
+    recall all links are found and counted at both ends; below it a pair that only one end's traversal meets counts there alone.
     """
     spark = rows.sparkSession
     ws = Workspace(spark, "multi-index")
     fed = rows.select(F.col(id_col).cast("bigint").alias("vec_id"), F.col(vector_col).cast("array<float>").alias("embedding"), F.col(label_col).cast("bigint").alias("label"))
     fed = ws.put(fed.withColumn("ok", usable() & F.col("label").isNotNull() & F.col("vec_id").isNotNull()), "rows")
     live = fed.where("ok")
-    classes = ws.put(live.groupBy("label", "embedding").agg(F.min("vec_id").alias("node"), F.count(F.lit(1)).alias("copies")), "classes")
+    classes = live.groupBy("label", "embedding").agg(F.min("vec_id").alias("first"), F.count(F.lit(1)).alias("copies"))
+    # the smallest id names a class, but for classes that share it
+    nth = F.row_number().over(W.partitionBy("first").orderBy("label", F.xxhash64("embedding"), "embedding"))
+    classes = ws.put(classes.withColumn("node", F.when(nth == 1, F.col("first")).otherwise(F.xxhash64("first", nth))), "classes")
     length = usual_length(classes)
     if not length:
         return fed.select("vec_id", F.lit(0).cast("bigint").alias("n_links"), F.col("vec_id").alias("component_id"), F.lit(True).alias("kept"))
     sample = bounded_sample(classes.where(F.size("embedding") == length), "node", "embedding", SAMPLE)
     sample /= np.linalg.norm(sample, axis=1, keepdims=True)
     most = classes.groupBy("label").count().agg(F.max("count")).first()[0]
-    k, half = max(1, min(CODES, round(math.sqrt(most / CELL)))), max(1, length // 2)
+    k, half = max(1, min(codes, round(math.sqrt(most / cell)))), max(1, length // 2)
     books = kmeans(sample[:, :half], k), kmeans(sample[:, half:], k) if length > 1 else np.zeros((1, 0))
+    gaps = [code_gaps(book) for book in books]
     reach = reach_for(cosine, length, recall)
 
     def place(b: pa.RecordBatch) -> pa.RecordBatch:
@@ -111,8 +130,8 @@ def near_vectors(rows: DataFrame, cosine: float = 0.98, recall: float = RECALL,
         if usual:
             x = np.array([vectors[i] for i in usual], dtype=np.float64)
             x /= np.linalg.norm(x, axis=1, keepdims=True)
-            n1, h1 = border_distances(x[:, :half], books[0])
-            n2, h2 = border_distances(x[:, half:], books[1]) if length > 1 else (np.zeros(len(x), int), np.zeros((len(x), 1)))
+            n1, h1 = border_distances(x[:, :half], books[0], gaps[0])
+            n2, h2 = border_distances(x[:, half:], books[1], gaps[1]) if length > 1 else (np.zeros(len(x), int), np.zeros((len(x), 1)))
             for r, i in enumerate(usual):
                 found[i] = int(n1[r]) * len(books[1]) + int(n2[r]), traverse(h1[r], h2[r], reach)
         for i, v in enumerate(vectors):
@@ -148,7 +167,7 @@ def near_vectors(rows: DataFrame, cosine: float = 0.98, recall: float = RECALL,
             return pd.DataFrame({"node": [], "other": [], "links": []}).astype("int64")
         a, b = there["visitor"].to_numpy(), here["node"].to_numpy()
         x, y, copies = unit(there["vector"]), unit(here["embedding"]), here["copies"].to_numpy()
-        out, ii, jj = [], [], []
+        ii, jj = [], []
         for at in range(0, len(a), 512):
             i, j = np.nonzero((x[at : at + 512] @ y.T >= cosine) & (a[at : at + 512, None] != b[None, :]))
             ii.append(i + at)
@@ -163,9 +182,13 @@ def near_vectors(rows: DataFrame, cosine: float = 0.98, recall: float = RECALL,
     met = residents.groupBy(*key).cogroup(visitors.groupBy(*[f"at_{c}" for c in key])).applyInPandas(compare, "node bigint, other bigint, links bigint")
     met = ws.put(met, "met")
     parts = link_components(ws, met.where("node <> other"), "node", "other")
+    # components are named by the smallest id in them, which need not be the smallest name of a class
+    parts = classes.select("node", "first").join(parts, "node")
+    least = parts.groupBy("component").agg(F.min("first").alias("root"))
+    parts = parts.join(least, "component").select("node", "root")
     counts = met.groupBy("node").agg(F.sum("links").alias("links"))
     joined = classes.join(counts, "node", "left").join(parts, "node", "left")
-    joined = joined.select("label", "embedding", (F.coalesce("links", F.lit(0)) + F.col("copies") - 1).alias("n_links"), F.coalesce("component", "node").alias("component_id"))
+    joined = joined.select("label", "embedding", (F.coalesce("links", F.lit(0)) + F.col("copies") - 1).alias("n_links"), F.coalesce("root", "first").alias("component_id"))
     # only classes with links travel back by their vectors; all other rows stand alone
     linked = joined.where("n_links > 0")
     back = fed.join(linked, ["label", "embedding"], "left")
