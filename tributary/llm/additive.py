@@ -24,14 +24,18 @@ from tributary.plans.snapshot import Workspace
 
 #: Vectors that the codebooks are fitted on, at most; codebooks, codes in each, width of the beam, joint solutions.
 SAMPLE, BOOKS, CODES, BEAM, SOLVES = 8192, 16, 256, 4, 1
+#: Passes over the books in a joint solution.
+SWEEPS = 8
 #: Candidates in a block and queries in a party.
 BLOCK, PARTY = 8192, 512
+#: Queries of a party that are looked up together.
+LOOKS = 32
 #: Of a block's candidates this share, and this multiple of k at least, is ranked exactly before the bound decides on the others.
 SHARE, MULTIPLE = 0.03, 12
 
 
 def train_books(x: np.ndarray, books: int = BOOKS, codes: int = CODES) -> np.ndarray:
-    """``books x codes x length``: residual centroids, then least squares over the encoded sample."""
+    """``books x codes x length``: residual centroids, then joint least squares over the encoded sample, book after book."""
     codes = max(1, min(codes, len(x) // 2 or 1))
     left, out = x.copy(), []
     for m in range(books):
@@ -40,39 +44,41 @@ def train_books(x: np.ndarray, books: int = BOOKS, codes: int = CODES) -> np.nda
         out.append(c)
     book = np.stack(out)
     for _ in range(SOLVES):
-        z = encode(x, book).astype(np.int64)
-        hot = np.zeros((len(x), books * codes))
-        for m in range(books):
-            hot[np.arange(len(x)), m * codes + z[:, m]] = 1
-        gram = hot.T @ hot + 1e-1 * np.eye(books * codes)
-        book = np.linalg.solve(gram, hot.T @ x + 1e-1 * book.reshape(-1, x.shape[1])).reshape(book.shape)
+        z = encode(x, book)
+        left = x - book[np.arange(books), z].sum(axis=1)
+        for _ in range(SWEEPS):
+            for m in range(books):
+                # with the other books held, a codeword's best value is what its vectors have left on average
+                total = np.zeros_like(book[m])
+                np.add.at(total, z[:, m], left)
+                step = total / (np.bincount(z[:, m], minlength=codes) + 0.1)[:, None]
+                book[m] += step
+                left -= step[z[:, m]]
     return book
 
 
 def encode(x: np.ndarray, book: np.ndarray, beam: int = BEAM) -> np.ndarray:
     """Codes by beam search: of all extensions of the kept partial sums the best ``beam`` go on."""
     books, codes, _ = book.shape
-    flat = book.reshape(books * codes, -1)
-    gram, out = flat @ flat.T, []
-    for at in range(0, len(x), 2048):
-        part = x[at : at + 2048]
-        dots = part @ flat.T
+    flat = book.reshape(books * codes, -1).astype(np.float32)
+    norms = (flat**2).sum(axis=1)
+    out = []
+    for at in range(0, len(x), 1024):
+        part = x[at : at + 1024].astype(np.float32)
         n = len(part)
-        cost, z = np.zeros((n, 1)), np.zeros((n, 1, 0), dtype=np.int64)
+        # what each kept partial sum leaves of its vector, and the codes that made it
+        left, z = part[:, None, :], np.zeros((n, 1, 0), dtype=np.uint8)
         for m in range(books):
             own = slice(m * codes, (m + 1) * codes)
-            add = np.diag(gram)[own][None, None, :] - 2 * dots[:, None, own]
-            total = cost[:, :, None] + add
-            for p in range(m):
-                total = total + 2 * gram[p * codes + z[:, :, p], own]
-            flat_total = total.reshape(n, -1)
-            width = min(beam, flat_total.shape[1])
-            best = np.argpartition(flat_total, width - 1, axis=1)[:, :width]
-            cost = np.take_along_axis(flat_total, best, 1)
+            cost = (left**2).sum(axis=2)[:, :, None] + norms[own] - 2 * left @ flat[own].T
+            cost = cost.reshape(n, -1)
+            width = min(beam, cost.shape[1])
+            best = np.argpartition(cost, width - 1, axis=1)[:, :width]
             parent, code = best // codes, best % codes
-            z = np.concatenate([np.take_along_axis(z, parent[:, :, None], 1), code[:, :, None]], axis=2)
-        out.append(z[np.arange(n), np.argmin(cost, axis=1)])
-    return np.concatenate(out).astype(np.uint8) if out else np.zeros((0, books), np.uint8)
+            left = np.take_along_axis(left, parent[:, :, None], 1) - book[m].astype(np.float32)[code]
+            z = np.concatenate([np.take_along_axis(z, parent[:, :, None], 1), code[:, :, None].astype(np.uint8)], axis=2)
+        out.append(z[np.arange(n), np.argmin((left**2).sum(axis=2), axis=1)])
+    return np.concatenate(out) if out else np.zeros((0, books), np.uint8)
 
 
 def _packed(df: DataFrame, group: str, ws: Workspace, name: str, book: np.ndarray | None) -> DataFrame:
@@ -149,35 +155,40 @@ def search(rows: DataFrame, every: int = 20, k: int = 20, share: float = SHARE,
             lone, several = ids[starts], ids[starts] != ids[ends - 1]
             longest = float(np.sqrt((x**2).sum(1).max()))
             tables = np.einsum("ql,mcl->qmc", q, book).astype(np.float32)
+            sizes, most_of = np.linalg.norm(q, axis=1), np.abs(tables).max(axis=2).sum(axis=1)
             width = min(len(x), max(MULTIPLE * k, math.ceil(share * len(x))))
-            for r in range(len(q_ids)):
-                size = float(np.linalg.norm(q[r]))
-                sums = np.zeros(len(x), np.float32)
+            for low in range(0, len(q_ids), LOOKS):
+                # a few queries at a time look their tables up for all candidates
+                some = slice(low, low + LOOKS)
+                every = np.zeros((len(q_ids[some]), len(x)), np.float32)
                 for m in range(len(book)):
-                    sums = sums + tables[r, m][z[m]]
-                free = several | (lone != q_ids[r])
+                    every += tables[some, m][:, z[m]]
+                free = several[None, :] | (lone[None, :] != q_ids[some, None])
                 # an estimate can be short by the residual's share along the query; a typical one has its length over the root of the dimension
-                estimate = np.where(free, sums + np.float32(size / math.sqrt(length)) * norms, -np.inf)
+                guess = np.where(free, every + (sizes[some, None] / math.sqrt(length)).astype(np.float32) * norms, -np.inf)
                 # the best estimates, with all that tie with the last of them
-                first = estimate >= -np.partition(-estimate, width - 1)[width - 1]
-                top = np.flatnonzero(first & free)
-                score = x[top] @ q[r]
-                if len(top) >= k:
-                    # what is left can exceed its sum by its whole residual along the query, and by the rounding of single precision
-                    least = np.partition(score, len(top) - k)[len(top) - k]
-                    most = sums + size * 1.0001 * norms.astype(np.float64) + 1e-4 * size * longest + 1e-5 * np.abs(tables[r]).max(axis=1).sum()
-                    rest = np.flatnonzero((most >= least) & free & ~first)
-                    top, score = np.concatenate([top, rest]), np.concatenate([score, x[rest] @ q[r]])
-                if len(top) > k:
-                    best = score >= np.partition(score, len(top) - k)[len(top) - k]
-                    top, score = top[best], score[best]
-                own = np.concatenate([np.arange(starts[c], ends[c]) for c in top]) if len(top) else np.zeros(0, np.int64)
-                score = np.repeat(score, (ends - starts)[top])[ids[own] != q_ids[r]]
-                own = ids[own][ids[own] != q_ids[r]]
-                order = np.lexsort((own, -score))[:k]
-                qs.append(np.full(len(order), q_ids[r]))
-                cs.append(own[order])
-                ss.append(score[order])
+                firsts = guess >= np.partition(guess, len(x) - width, axis=1)[:, len(x) - width, None]
+                for r in range(len(every)):
+                    at, size = low + r, sizes[low + r]
+                    first = firsts[r] & free[r]
+                    top = np.flatnonzero(first)
+                    score = x[top] @ q[at]
+                    if len(top) >= k:
+                        # what is left can exceed its sum by its whole residual along the query, and by the rounding of single precision
+                        least = np.partition(score, len(top) - k)[len(top) - k]
+                        most = every[r] + size * 1.0001 * norms.astype(np.float64) + 1e-4 * size * longest + 1e-5 * most_of[at]
+                        rest = np.flatnonzero((most >= least) & free[r] & ~first)
+                        top, score = np.concatenate([top, rest]), np.concatenate([score, x[rest] @ q[at]])
+                    if len(top) > k:
+                        best = score >= np.partition(score, len(top) - k)[len(top) - k]
+                        top, score = top[best], score[best]
+                    own = np.concatenate([np.arange(starts[c], ends[c]) for c in top]) if len(top) else np.zeros(0, np.int64)
+                    score = np.repeat(score, (ends - starts)[top])[ids[own] != q_ids[at]]
+                    own = ids[own][ids[own] != q_ids[at]]
+                    order = np.lexsort((own, -score))[:k]
+                    qs.append(np.full(len(order), q_ids[at]))
+                    cs.append(own[order])
+                    ss.append(score[order])
         return pa.RecordBatch.from_arrays([pa.array(np.concatenate(v)) for v in (qs, cs, ss)], ["query_id", "vec_id", "score"])
 
     found = over_batches(met.select("q_ids", "q_vectors", "ids", "counts", "vectors", "codes", "norms"), "query_id bigint, vec_id bigint, score double", run)
