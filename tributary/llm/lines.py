@@ -19,11 +19,13 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from tributary.llm.common import over_batches, texts
+from tributary.llm.common import over_batches, set_aside
 from tributary.plans.snapshot import Workspace
 
 #: Words that a common block needs to be deleted.
 MIN_WORDS = 5
+#: Pairs that one earlier document has in a lot.
+LOT = 256
 
 
 def line_keys(text: str) -> tuple[list[int], list[int]]:
@@ -191,9 +193,14 @@ def cuts(docs: DataFrame, least: int = MIN_WORDS, id_col: str = "doc_id", text_c
     lead = shared.withColumn("line", F.explode(F.sequence("start", "stop"))).groupBy("doc_id", "sign", "line").agg(F.min(F.struct("held", "first")).alias("rarest"))
     pairs = lead.select(F.col("rarest.first.doc_id").alias("x_id"), F.col("rarest.first.sign").alias("x_sign"), "doc_id", "sign").distinct()
     pairs = ws.put(pairs, "pairs")
-    left = lined.select(F.col("doc_id").alias("x_id"), F.col("sign").alias("x_sign"), F.col("keys").alias("a"))
+    # a document that very many others share lines with meets them in lots: its lines are repeated once a lot
+    busy = ws.put(pairs.groupBy("x_id", "x_sign").agg(F.ceil(F.count(F.lit(1)) / F.lit(LOT)).cast("int").alias("lots")), "busy")
+    left = lined.select(F.col("doc_id").alias("x_id"), F.col("sign").alias("x_sign"), F.col("keys").alias("a")).join(busy, ["x_id", "x_sign"])
+    left = left.withColumn("lot", F.explode(F.sequence(F.lit(0), F.col("lots") - 1))).drop("lots")
+    few = ws.put(busy.where("lots > 1"), "busiest")
+    dealt = pairs.join(few, ["x_id", "x_sign"], "left").withColumn("lot", F.pmod(F.xxhash64("doc_id", "sign"), F.coalesce("lots", F.lit(1))).cast("int")).drop("lots")
     right = lined.select("doc_id", "sign", F.col("keys").alias("b"), "words")
-    both = pairs.join(left, ["x_id", "x_sign"]).join(right, ["doc_id", "sign"])
+    both = dealt.join(left, ["x_id", "x_sign", "lot"]).join(right, ["doc_id", "sign"])
 
     def align(b: pa.RecordBatch) -> pa.RecordBatch:
         cut = [common_blocks(x, y, w, least) for x, y, w in zip(b.column(2).to_pylist(), b.column(3).to_pylist(), b.column(4).to_pylist(), strict=True)]
@@ -206,9 +213,9 @@ def cuts(docs: DataFrame, least: int = MIN_WORDS, id_col: str = "doc_id", text_c
 
 
 def dedup_rows(docs: DataFrame, least: int = MIN_WORDS, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """All columns of ``docs`` with ``removed`` (line numbers from 0) and ``kept_text`` behind them; columns of these names are replaced."""
+    """All columns of ``docs`` with ``removed`` (line numbers from 0) and ``kept_text`` behind them; columns that have these names already get ``_given`` behind theirs."""
     gone = cuts(docs, least, id_col, text_col).select(F.col("doc_id").alias("_cut_id"), F.col("sign").alias("_cut_sign"), F.col("removed").alias("_cut"))
-    kept = docs.drop("removed", "kept_text")
+    kept = set_aside(docs, ("removed", "kept_text"))
     same = (kept[id_col].cast("bigint") == F.col("_cut_id")) & (_sign(text_col) == F.col("_cut_sign"))
     out = kept.join(gone, same, "left").withColumn("removed", F.coalesce("_cut", F.array().cast("array<int>"))).drop("_cut_id", "_cut_sign", "_cut")
     lines = F.filter(F.split(text_col, "\n", -1), lambda x, i: ~F.array_contains("removed", i.cast("int")))
