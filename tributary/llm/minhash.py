@@ -35,6 +35,8 @@ SKETCH, LISTED = 128, 64
 PREFIX = 0.45
 #: Deviations below the wanted similarity at which an estimate drops a pair.
 DEVIATIONS = 4.5
+#: Values that a product of sketches takes at once.
+SLICE = 4096
 
 
 def sketches(docs: DataFrame, width: int, k: int = SKETCH) -> DataFrame:
@@ -130,15 +132,23 @@ def union_estimates(a: np.ndarray, b: np.ndarray) -> tuple[int, int]:
 
 
 def _hits(left: list, right: list) -> np.ndarray:
-    """Sizes of the intersections of all left sets with all right ones, as one matrix product over shared values."""
+    """Sizes of the intersections of all left sets with all right ones: matrix products over shared values, a bounded slice of them at a time."""
     sizes = [len(v) for v in (*left, *right)]
     values, place, n = np.unique(np.concatenate([*left, *right]), return_inverse=True, return_counts=True)
-    shared = n > 1
+    row, out = np.repeat(np.arange(len(sizes)), sizes), np.zeros((len(left), len(right)), dtype=np.float32)
+    # only values that both sides hold count
+    sides = np.zeros((2, len(values)), dtype=bool)
+    sides[0, place[row < len(left)]] = sides[1, place[row >= len(left)]] = True
+    shared = sides.all(axis=0)
     column = np.cumsum(shared) - 1
-    row, held = np.repeat(np.arange(len(sizes)), sizes), shared[place]
-    m = np.zeros((len(sizes), max(1, int(shared.sum()))), dtype=np.float32)
-    m[row[held], column[place[held]]] = 1
-    return m[: len(left)] @ m[len(left) :].T
+    held = shared[place]
+    row, at = row[held], column[place[held]]
+    for low in range(0, int(shared.sum()), SLICE):
+        mine = (at >= low) & (at < low + SLICE)
+        m = np.zeros((len(sizes), min(SLICE, int(shared.sum()) - low)), dtype=np.float32)
+        m[row[mine], at[mine] - low] = 1
+        out += m[: len(left)] @ m[len(left) :].T
+    return out
 
 
 def close_pairs(f: pd.DataFrame, g: pd.DataFrame, value: int, least: int) -> list[tuple[int, int]]:
@@ -167,7 +177,7 @@ def close_pairs(f: pd.DataFrame, g: pd.DataFrame, value: int, least: int) -> lis
 
 
 #: Lists up to this size are paired by a join; longer ones in blocks of so many rows.
-SHORT, BLOCK = 32, 1024
+SHORT, BLOCK = 32, 512
 
 
 def rest_pairs(ws: Workspace, torn: DataFrame, classes: DataFrame, least: int) -> DataFrame:
