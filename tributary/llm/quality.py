@@ -71,7 +71,7 @@ def statistics(text: str) -> list[float]:
 
 @dataclass
 class Discriminant:
-    """Standardisation, and for each class its log prior, mean, Cholesky factor and log determinant."""
+    """Standardisation, and for each class its log prior, mean, inverse Cholesky factor and log determinant."""
 
     centre: np.ndarray
     scale: np.ndarray
@@ -84,7 +84,7 @@ class Discriminant:
         z = np.clip((x - self.centre) / self.scale, -8, 8)
         dens = []
         for k in (0, 1):
-            w = np.linalg.solve(self.factors[k], (z - self.means[k]).T)
+            w = self.factors[k] @ (z - self.means[k]).T
             dens.append(self.prior[k] - 0.5 * ((w**2).sum(axis=0) + self.log_dets[k]))
         return sigmoid((dens[1] - dens[0]) / TEMPER)
 
@@ -101,7 +101,8 @@ def fit(x: np.ndarray, y: np.ndarray) -> Discriminant:
         mixed = (1 - TO_POOLED) * c + TO_POOLED * pooled
         mixed = (1 - TO_IDENTITY) * mixed + TO_IDENTITY * np.trace(mixed) / len(mixed) * np.eye(len(mixed)) + 1e-9 * np.eye(len(mixed))
         low = np.linalg.cholesky(mixed)
-        factors.append(low)
+        # solved against the identity once; every batch then needs one product
+        factors.append(np.tril(np.linalg.solve(low, np.eye(len(low)))))
         dets.append(2 * float(np.log(np.diag(low)).sum()))
     return Discriminant(centre, scale, np.log([len(g) / len(z) for g in groups]), means, factors, dets)
 
