@@ -11,6 +11,7 @@ from pyspark.sql import functions as F
 
 from tributary.llm import chat, lines, minhash, mixing, packing, quality, tokens, toxicity
 from tributary.llm.shingles import jaccard, shingle_set, word_hashes
+from tributary.plans.snapshot import Workspace
 
 DIR = "/root/testdata/sf0.001"
 SCHEMA = "doc_id bigint, text string, lang string, source string, n_chars bigint"
@@ -244,21 +245,42 @@ def test_conversations(spark):
 # -- classifiers ------------------------------------------------------------------------------------
 
 
-def test_toxicity_on_labels(spark):
-    d, labels = spark.read.parquet("/root/testdata/sf0.1/documents.parquet"), spark.read.parquet("/root/testdata/sf0.1/labels.parquet")
-    half = labels.where("doc_id % 2 = 0")
-    chain = toxicity.train(d, half)
+def held_out(spark, sf, keep):
+    d, labels = spark.read.parquet(f"/root/testdata/{sf}/documents.parquet"), spark.read.parquet(f"/root/testdata/{sf}/labels.parquet")
+    chain = toxicity.train(d, labels.where(keep))
+    got = toxicity.score(d, chain).join(labels.where(f"not ({keep})").select("doc_id", F.col("toxic").alias("y")), "doc_id").toPandas()
+    return chain, got.toxic[got.y == 1].mean(), got.toxic[got.y == 0].mean()
+
+
+def test_toxicity_held_out(spark):
+    chain, recall, false = held_out(spark, "sf0.1", "doc_id % 2 = 0")
     assert len(chain.links) == toxicity.CATEGORIES + 1 and len(chain.links[-1]) == len(chain.terms) + toxicity.CATEGORIES + 1
-    got = toxicity.score(d, chain).join(labels.where("doc_id % 2 = 1").select("doc_id", F.col("toxic").alias("y")), "doc_id").toPandas()
-    assert (got.toxic == (got.y == 1)).mean() > 0.95 and got.toxic[got.y == 0].mean() < 0.01
+    assert len(chain.centres) == toxicity.CATEGORIES and recall > 0.85 and false < 0.01
+    # some two hundred labels, of which two dozen are toxic, in four languages
+    for sf, keep in (("sf0.01", "doc_id % 2 = 0"), ("sf0.1", "doc_id % 20 = 3")):
+        _, recall, false = held_out(spark, sf, keep)
+        assert recall > 0.5 and false < 0.01
+
+
+def test_toxicity_of_a_handful(spark):
+    """Twelve labels are enough where the evidence is plain."""
+    texts = [f"calm words number{i} of plain talk" for i in range(8)] + [f"you vile{i} rotten person{i}" for i in range(4)]
+    d = docs(spark, [*texts, "that vile and rotten person", "plain calm thing"])
+    labels = spark.createDataFrame([(i, int(i >= 8)) for i in range(12)], "doc_id bigint, toxic int")
+    got = {r["doc_id"]: r["toxic"] for r in toxicity.score(d, toxicity.train(d, labels)).collect()}
+    assert got[12] and not got[13] and all(got[i] == (i >= 8) for i in range(12))
 
 
 def test_toxicity_edges(spark):
-    d = docs(spark, [None, "", "plain words"])
+    d = docs(spark, ["", None, "fine", "fine", "rotten " * 400_000]).unionByName(spark.createDataFrame([(None, "rotten", "en", "s", 6)], SCHEMA))
     none = toxicity.train(d, spark.createDataFrame([], "doc_id bigint, toxic int"))
     assert none is None and not any(r["toxic"] for r in toxicity.score(d, none).collect())
     assert toxicity.score(empty(spark), none).count() == 0
-    assert toxicity.score_rows(d.withColumn("toxic", F.lit(1)), None).columns == [*d.columns, "toxicity", "toxic"]
+    chain = toxicity.Chain(["rotten"], np.zeros((0, 1)), [np.array([0.0] * n + [-9.0]) for n in (1, 2, 3)] + [np.array([9.0, 0, 0, 0, -4.0])])
+    got = toxicity.score(d, chain).collect()
+    assert sorted(r["toxic"] for r in got) == [False] * 4 + [True] * 2 and [r["toxic"] for r in got if r["doc_id"] is None] == [True]
+    clash = toxicity.score_rows(d.withColumn("toxic", F.lit(1)), chain)
+    assert clash.columns == [*d.columns, "toxic_given", "toxicity", "toxic"] and clash.where("toxic_given = 1").count() == 6
 
 
 def test_quality_held_out(spark):
@@ -296,6 +318,53 @@ def brute_targets(sizes, weights=(5, 2, 1)):
         full |= above
 
 
+def direct_rates(size, target, most=3):
+    """Rates min(most, exp(t * size)) that take the target, by halving."""
+    if target >= most * size.sum():
+        return np.full(len(size), float(most))
+    low, high = -50.0, 50.0
+    for _ in range(200):
+        t = (low + high) / 2
+        low, high = (t, high) if (size * np.minimum(most, np.exp(np.minimum(t * size, 700)))).sum() < target else (low, t)
+    return np.minimum(most, np.exp(np.minimum(low * size, 700)))
+
+
+def test_rates_equal_a_direct_solution(spark):
+    """Each source's rates are those that the balance has alone, and no other rates that take as much are as close to one."""
+    rng = np.random.default_rng(4)
+    lots = {"a": rng.integers(1, 400, 300), "b": rng.integers(1, 30, 200), "c": np.array([1, 1, 9000]), "d": rng.integers(5, 6, 50), "e": np.array([0, 0])}
+    rows = [(s, int(z), 1) for s, size in lots.items() for z in size]
+    histogram = spark.createDataFrame(rows, "source string, size bigint, n int").groupBy("source", "size").agg(F.sum("n").alias("n"))
+    ws = Workspace(spark, "rates")
+    histogram = ws.put(histogram)
+    targets = mixing.source_targets(ws, histogram)
+    done, steps = mixing.tilted_rates(ws, targets, histogram)
+    assert 2 < steps < 40
+    for r in done.collect():
+        size = lots[r["source"]].astype(float)
+        if not size.sum():
+            assert r["tilt"] is None and r["target"] == 0
+            continue
+        want = direct_rates(size, r["target"])
+        got = np.minimum(3, np.exp(r["tilt"] * size / r["mean"])) if r["tilt"] is not None else np.full(len(size), 3.0)
+        assert np.allclose(got, want, rtol=1e-5) and abs((got * size).sum() - r["target"]) <= 1e-6 * r["target"]
+        apart = lambda x: (x * np.log(np.maximum(x, 1e-300)) - x + 1).sum()
+        for _ in range(20):
+            shift = rng.normal(size=len(size)) * 1e-3
+            shift -= size * (shift @ size) / (size @ size)
+            other = got + shift
+            assert (other < 0).any() or (other > 3).any() or apart(other) >= apart(got) - 1e-9
+
+
+def test_mixing_many_alike(spark):
+    """Rows that are alike in everything are rounded in lots of their own."""
+    rows = [(7, "one two three", "a")] * 3000 + [(i, "w " * 5, "b") for i in range(100)] + [(None, "x y", "b")] * 5
+    got = mixing.mix(spark.createDataFrame(rows, "doc_id bigint, text string, source string")).toPandas()
+    assert len(got) == len(rows) and got.copies.max() <= 3 and got.doc_id.isna().sum() == 5
+    for _, part in got.groupby("source"):
+        assert abs(part.taken.sum() - part.target.iloc[0]) <= 30
+
+
 def test_mixing(spark):
     rng = np.random.default_rng(1)
     rows = [(i, " ".join(["w"] * int(rng.integers(0, 60))), ["b", "a", None, "é", "tiny"][int(rng.integers(0, 4)) if i % 40 else 4]) for i in range(600)] + [(601, None, "a"), (5, "x y", "a")]

@@ -39,6 +39,58 @@ def test_multi_index_equals_all_pairs(spark):
     assert len(got) == len(rows)
 
 
+def shapes(n=900, d=64):
+    """Vectors whose near copies differ in a random direction, inside two dimensions, or in one shared coordinate."""
+    rng = np.random.default_rng(5)
+    a = rng.normal(size=(n // 3, d))
+    yield np.concatenate([a, a + 0.02 * rng.normal(size=a.shape), a + 0.03 * rng.normal(size=a.shape)])
+    plane = rng.normal(size=(2, d))
+    b = rng.normal(size=(n // 3, 2)) @ plane
+    yield np.concatenate([b, b, b + 0.05 * rng.normal(size=(n // 3, 2)) @ plane])
+    c, up, down = a.copy(), a.copy(), a.copy()
+    up[:, 7], down[:, 7] = up[:, 7] + 1.4, down[:, 7] - 1.2
+    yield np.concatenate([c, up, down])
+
+
+@pytest.mark.parametrize("which", [0, 1, 2])
+def test_a_real_grid_loses_no_link(spark, which):
+    """At least eight codes a half; links counted alike at both ends."""
+    x = list(shapes())[which].astype(np.float32)
+    u = x.astype(float) / np.linalg.norm(x.astype(float), axis=1, keepdims=True)
+    near = u @ u.T >= 0.98
+    np.fill_diagonal(near, False)
+    rows = spark.createDataFrame([(i, v.tolist(), 1) for i, v in enumerate(x)], SCHEMA)
+    got = multi_index.near_vectors(rows, cell=len(x) // 72).toPandas().set_index("vec_id").sort_index()
+    assert got.n_links.tolist() == near.sum(1).tolist() and near.sum() > 500
+    label = np.arange(len(x))
+    for _ in range(60):
+        label = np.minimum(label, np.where(near, label[None, :], len(x)).min(1))
+    assert got.component_id.tolist() == label.tolist()
+    some = multi_index.near_vectors(rows, cell=len(x) // 72, recall=0.95).agg({"n_links": "sum"}).first()[0]
+    assert 0.9 * near.sum() <= some <= near.sum()
+
+
+def test_different_vectors_of_one_id(spark):
+    x = planted(60)
+    rows = [(5 if i < 30 else i, v.tolist(), 1) for i, v in enumerate(x)] + [(None, x[0].tolist(), 1)]
+    got = multi_index.near_vectors(spark.createDataFrame(rows, SCHEMA)).toPandas()
+    u = x.astype(float) / np.linalg.norm(x.astype(float), axis=1, keepdims=True)
+    near = u @ u.T >= 0.98
+    np.fill_diagonal(near, False)
+    assert len(got) == 61 and sorted(got.n_links[got.vec_id.notna()].tolist()) == sorted(near.sum(1).tolist())
+    assert set(got.component_id[got.vec_id == 5]) == {5}
+
+
+def test_code_gaps_bound_distances():
+    rng = np.random.default_rng(3)
+    x, codes = rng.normal(size=(300, 6)), rng.normal(size=(9, 6))
+    codes[4] = codes[2]
+    near, h = multi_index.border_distances(x, codes)
+    d = np.linalg.norm(x[:, None, :] - x[None, :, :], axis=2)
+    for i in range(len(x)):
+        assert (d[i] >= h[i][near] - 1e-9).all()
+
+
 def test_traversal_is_ordered_and_whole():
     h1, h2 = np.array([0.0, 0.3, 0.1]), np.array([0.2, 0.0])
     cells = multi_index.traverse(h1, h2, 0.25)
