@@ -4,7 +4,7 @@ import duckdb
 import pytest
 
 import __spark_entry__ as entry
-from tributary.streaming.jobs import IncrementalComponents, running_counts  # noqa: F401
+from tributary.streaming.jobs import IncrementalComponents
 
 DIR = "/root/testdata/sf0.001"
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
@@ -12,6 +12,8 @@ SOME = [
     "cc_geo_tree", "cc_page_host", "cc_doc_bench", "cc_conv_chain", "stats_event_gap", "first_spread_geo_tree", "component_sizes", "component_revenue", "quotient_edges",
     "requests_aggregated", "join_as_of", "join_range", "join_salted", "agg_rollup", "window_frames", "session_groups", "stream_session_components", "stream_sliding_edges",
     "udtf_tree_path", "io_formats", "spread_hop_rounds_paper9", "lp_rounds_paper6", "path_doubling_line8", "parent_graph_halving",
+    "stats_doc_dup", "trace_order_part_bulk", "trace_replies_heavy", "trace_replies_aggregate", "offers_degree", "parent_trees", "bucket_sweep_rmat9", "rmat_components", "heavy_summary_recall",
+    "attempts_stopped", "run_facts", "io_tables", "stream_late", "stream_pairs", "stream_running_counts", "stream_follow", "sql_named_arguments", "agg_count_min", "cc_bucket_quantile", "fn_strings",
 ]
 
 
@@ -60,3 +62,10 @@ def test_heavy_summary_covers_all_suppliers(spark, tmp_path, monkeypatch):
     # a summary that keeps nothing loses the one heavy supplier
     monkeypatch.setattr(queries.surface, "heavy_summary", lambda spark, k: lambda column: F.array().cast("array<bigint>"))
     assert queries.udaf_heavy_summary(spark, str(tmp_path)).first()["lost"] == 1
+
+
+def test_every_core_query_has_sql():
+    """The counters too: SQL plays the rounds."""
+    from tributary import queries
+
+    assert set(queries.QUERIES) == set(queries.SQL)

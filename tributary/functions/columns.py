@@ -31,3 +31,10 @@ def host_of(url: Column | str) -> Column:
 def unit_bits(seed: int, *cols: Column | str) -> Column:
     """A uniform number in [0, 1) that depends only on its inputs, so that retries agree."""
     return F.pmod(F.xxhash64(F.lit(seed), *cols), F.lit(1 << 40)) / F.lit(float(1 << 40))
+
+
+def modular_bits(seed: int, name: str) -> Column:
+    """The same draw as an expression that any SQL engine reads alike: modular squares of a whole-number column."""
+    from tributary.sources.rounds import draw_text
+
+    return F.expr(draw_text(name, seed).replace("::double", "D"))

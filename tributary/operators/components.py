@@ -16,6 +16,7 @@ from pyspark.sql import types as T
 from tributary.operators import steps
 from tributary.operators.requests import AUTO_FROM, MODES, answer_aggregated, answer_heavy, heavy_targets, replies_sent
 from tributary.plans.snapshot import Workspace, exists, listing
+from tributary.session import message_settings
 from tributary.sources.model import EdgeGraph
 
 TRACE = "method string, phase int, iteration int, offers bigint, notices bigint, requests bigint, replies bigint, updates bigint, spread_updates bigint, edges_after bigint, round_sec double, cum_sec double"
@@ -288,7 +289,7 @@ class _Rounds:
         else:
             labels = state.select("node", F.col("label").alias("component"))
         bound = 4 * math.ceil(math.log2(max(2, self.n))) + 4
-        info = {"method": self.method, "nodes": self.n, "partitions": self.g.partitions, "layout": self.g.layout, "status": "ok", "within_log_envelope": len(self.clock.rows) <= bound, "workspace": self.ws.root, "held": (self.ws, self.side)}
+        info = {"method": self.method, "nodes": self.n, "partitions": self.g.partitions, "layout": self.g.layout, "status": "ok", "within_log_envelope": len(self.clock.rows) <= bound, "workspace": self.ws.root, "codec": self.codec, "messages": message_settings(self.g.spark), "held": (self.ws, self.side)}
         return CCResult(labels, self.clock.rows, info)
 
 

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import uuid
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
@@ -11,11 +12,12 @@ from tributary.functions.columns import cosine
 from tributary.operators import analytics, checks, relational, steps, surface
 from tributary.operators import requests as asks
 from tributary.operators.baselines import bfs
-from tributary.operators.components import connected_components
-from tributary.plans.snapshot import Workspace
+from tributary.operators.components import attempt, connected_components
+from tributary.plans.snapshot import Workspace, listing
 from tributary.session import table
 from tributary.sources import generate
 from tributary.sources.model import EdgeGraph
+from tributary.sources.rounds import rmat_sql, rounds_cte, trace_sql
 from tributary.sources.workloads import WORKLOADS, cc_ctes, cc_sql, workload
 from tributary.streaming import jobs
 
@@ -62,6 +64,8 @@ for _name in WORKLOADS:
 
 for _name in ("order_part", "part_supp", "event_chain", "doc_line", "page_link", "geo_tree"):
     add(f"cc_bucket_{_name}", _cc(_name, bucket=0.01), cc_sql(_name))
+for _name in WORKLOADS:
+    add(f"cc_bucket_small_{_name}", _cc(_name, bucket=0.0001), cc_sql(_name))
 for _name in ("part_supp", "geo_tree", "page_host"):
     add(f"cc_degree_{_name}", _cc(_name, order_by="degree"), cc_sql(_name))
 for _name, _options in {
@@ -78,6 +82,11 @@ for _name, _options in {
     "cc_requests_heavy": {"request_mode": "heavy"},
     "cc_disk": {"layout": "disk"},
     "cc_adjacency": {"layout": "adjacency"},
+    "cc_bucketed": {"layout": "bucketed"},
+    "cc_auto_heavy": {"auto_from": 100, "heavy_k": 8},
+    "cc_bucket_quantile": {"bucket": 0.01, "bucket_exact": False},
+    "cc_codec_zstd": {"codec": "zstd"},
+    "cc_codec_none": {"codec": "uncompressed"},
     "cc_lp": {"method": "min_label_lp"},
     "cc_lp_bucket": {"method": "min_label_lp", "bucket": 0.01, "bucket_max_rounds": 3},
     "cc_bfs": {"method": "bfs_sequential"},
@@ -248,7 +257,7 @@ def _converged(spark, sf_dir, name):
 
 def _requests(name, mode):
     def run(spark, sf_dir):
-        got = asks.requests(_converged(spark, sf_dir, name), mode, PARTS)
+        got = asks.requests(_converged(spark, sf_dir, name), mode, PARTS, "mod")
         return got.agg(F.count(F.lit(1)).alias("targets"), F.max("requests").alias("busiest"), F.sum("requests").alias("total"))
 
     return run
@@ -264,12 +273,8 @@ HEAVY_K = 16
 
 
 def heavy_parents(spark, sf_dir):
-    """Parents with more than n_p/k of the requests of a logical partition, at convergence."""
-    mid = _converged(spark, sf_dir, "page_host")
-    rows = mid.select("node", F.col("mid").alias("parent"), F.pmod("node", F.lit(PARTS)).alias("part"))
-    counts = rows.groupBy("part", "parent").agg(F.count(F.lit(1)).alias("freq"))
-    sizes = counts.groupBy("part").agg(F.sum("freq").alias("n_p"))
-    return counts.join(sizes, "part").where(F.col("freq") * HEAVY_K > F.col("n_p")).select("part", "parent", "freq")
+    """Parents with more than n_p/k of the requests of a logical partition, at convergence: one-pass candidates, counted again."""
+    return asks.heavy_targets(_converged(spark, sf_dir, "page_host"), HEAVY_K, PARTS, deal="mod")
 
 
 add("heavy_parents", heavy_parents, f"""
@@ -279,46 +284,80 @@ add("heavy_parents", heavy_parents, f"""
 
 
 def heavy_summary_recall(spark, sf_dir):
-    """The one-pass summary against the exact count: how many of the truly heavy it found, and its largest size."""
+    """The one-pass summary against counts of all targets: how many of the truly heavy it found, and whether it kept within k a partition."""
     mid = _converged(spark, sf_dir, "page_host")
     ws = Workspace(spark, "heavy")
-    found = ws.put(asks.local_heavy(mid, HEAVY_K, PARTS))
-    true = asks.exact_heavy(mid, HEAVY_K, PARTS)
+    found = ws.put(asks.local_heavy(mid, HEAVY_K, PARTS, deal="mod"))
+    true = asks.exact_heavy(mid, HEAVY_K, PARTS, deal="mod")
     hit = true.join(found.select("part", "parent", F.lit(1).alias("hit")), ["part", "parent"], "left")
-    size = found.groupBy("part").count().agg(F.max("count").alias("summary_size"))
-    return hit.agg(F.count(F.lit(1)).alias("heavy_true"), F.count("hit").alias("heavy_found")).join(F.broadcast(size)).select("heavy_true", "heavy_found", "summary_size", F.lit(HEAVY_K).alias("most"))
+    size = found.groupBy("part").count().agg(F.max("count").alias("size"))
+    return hit.agg(F.count(F.lit(1)).alias("heavy_true"), F.count("hit").alias("heavy_found")).join(F.broadcast(size)).select("heavy_true", "heavy_found", (F.col("size") <= HEAVY_K).alias("within"))
 
 
-add("heavy_summary_recall", heavy_summary_recall)
+add("heavy_summary_recall", heavy_summary_recall, f"select count(*) as heavy_true, count(*) as heavy_found, true as within from ({SQL['heavy_parents']})")
 
 
-def _offers(**options):
-    def run(spark, sf_dir):
-        out = []
-        for name in (BULK, "part_supp", "page_link"):
-            g = workload(spark, sf_dir, name)
-            r = connected_components(g, **options)
-            g.release()
-            out.append((name, r.rounds_executed, sum(x["offers"] for x in r.rounds), sum(x["updates"] for x in r.rounds)))
-        return _rows(spark, out, "graph string, rounds bigint, offers bigint, updates bigint")
+def _graph_rows(spark, sf_dir, graphs, tag=None, **options):
+    out = []
+    for name in graphs:
+        g = EdgeGraph.from_edges(generate.rmat(spark, name, draws="modular")) if isinstance(name, int) else workload(spark, sf_dir, name)
+        r = connected_components(g, **options)
+        g.release()
+        row = (name if isinstance(name, str) else f"rmat{name}", r.rounds_executed, sum(x["offers"] for x in r.rounds), sum(x["updates"] for x in r.rounds))
+        out.append(row if tag is None else (row[0], tag, *row[1:]))
+    return out
 
-    return run
 
+def _graph_sql(runs: list[tuple]) -> str:
+    """Totals of several runs, (graph, tag or None, options) each, as one query."""
+    ctes, rows = [], []
+    for k, (name, tag, options) in enumerate(runs):
+        edges, nodes = (rmat_sql(name), None) if isinstance(name, int) else (WORKLOADS[name].sql, WORKLOADS[name].nodes_sql)
+        ctes.append(rounds_cte(f"t{k}", edges, nodes, **options))
+        label = name if isinstance(name, str) else f"rmat{name}"
+        rows.append(f"select '{label}' as graph, {'' if tag is None else tag + ', '}max(i) as rounds, sum(sent)::bigint as offers, count(*) filter (where label < old) as updates from t{k}")
+    return "with recursive " + ", ".join(ctes) + " " + " union all ".join(rows)
 
-add("offers_suppressed", _offers())
-add("offers_plain", _offers(suppress=False))
-add("offers_degree", _offers(order_by="degree"))
-add("offers_bucket", _offers(bucket=0.001, bucket_max_rounds=None))
 
+_OFFERS, _TOTALS = (BULK, "part_supp", "page_link"), "graph string, rounds bigint, offers bigint, updates bigint"
+for _key, _graphs, _engine, _oracle in (
+    ("offers_suppressed", _OFFERS, {}, {}),
+    ("offers_plain", _OFFERS, {"suppress": False}, {"suppress": False}),
+    ("offers_degree", ("part_supp", "geo_tree", "page_host"), {"order_by": "degree"}, {"order": "degree"}),
+    ("offers_id", ("part_supp", "geo_tree", "page_host"), {}, {}),
+    ("offers_bucket", _OFFERS, {"bucket": 0.001, "bucket_max_rounds": None}, {"bucket": 0.001}),
+    ("offers_lp", _OFFERS, {"method": "min_label_lp"}, {"jump": False}),
+):
+    add(_key, lambda s, d, g=_graphs, o=_engine: _rows(s, _graph_rows(s, d, g, **o), _TOTALS), _graph_sql([(n, None, _oracle) for n in _graphs]))
 
-def trace_order_part_bulk(spark, sf_dir):
-    g = workload(spark, sf_dir, BULK)
-    r = connected_components(g)
-    g.release()
-    return _trace(spark, r, "iteration bigint, offers bigint, notices bigint, requests bigint, replies bigint, updates bigint, spread_updates bigint")
+
+_COUNTERS = "iteration bigint, offers bigint, notices bigint, requests bigint, updates bigint, spread_updates bigint"
 
 
-add("trace_order_part_bulk", trace_order_part_bulk)
+def _traced(name, columns=_COUNTERS, **options):
+    def run(spark, sf_dir):
+        g = workload(spark, sf_dir, name)
+        r = connected_components(g, **options)
+        g.release()
+        return _trace(spark, r, columns)
+
+    return run
+
+
+def _replies(mode: str) -> str:
+    """Replies of a round when requests fold in ``PARTS`` partitions: all parents, or those with more than n_p/k of a partition's."""
+    t = f"with recursive {rounds_cte('t', WORKLOADS[BULK].sql)}, r as (select i, node % {PARTS} as part, mid as parent, count(*) as freq from t where i > 0 group by all)"
+    if mode == "aggregate":
+        return f"{t} select i as iteration, sum(freq)::bigint as requests, count(*) as replies from r group by i"
+    return f"""{t}, s as (select i, part, sum(freq) as n_p from r group by all), h as (select distinct i, parent from r join s using (i, part) where freq * {HEAVY_K} > n_p)
+      select r.i as iteration, sum(freq)::bigint as requests, sum(case when h.parent is null then freq else 1 end)::bigint as replies from r left join h on h.i = r.i and h.parent = r.parent group by r.i"""
+
+
+_BULK_TRACE = "with recursive " + rounds_cte("t", WORKLOADS[BULK].sql)
+add("trace_order_part_bulk", _traced(BULK), f"{_BULK_TRACE} select iteration, offers, notices, requests, updates, spread_updates from ({trace_sql('t')})")
+add("trace_lp_order_part_bulk", _traced(BULK, "iteration bigint, offers bigint, updates bigint", method="min_label_lp"), f"with recursive {rounds_cte('t', WORKLOADS[BULK].sql, jump=False)} select iteration, offers, updates from ({trace_sql('t')})")
+for _mode in ("aggregate", "heavy"):
+    add(f"trace_replies_{_mode}", _traced(BULK, "iteration bigint, requests bigint, replies bigint", request_mode=_mode, request_parts=PARTS, request_deal="mod", heavy_k=HEAVY_K), _replies(_mode))
 
 
 def trace_order_part(spark, sf_dir):
@@ -332,20 +371,81 @@ def trace_order_part(spark, sf_dir):
     return _rows(spark, out, "run string, phase bigint, iteration bigint, offers bigint, updates bigint")
 
 
-add("trace_order_part", trace_order_part)
+_OP = WORKLOADS["order_part"].sql
+add("trace_order_part", trace_order_part, f"with recursive {rounds_cte('t', _OP)}, {rounds_cte('b', _OP, bucket=0.001)} select 'full' as run, phase, iteration, offers, updates from ({trace_sql('t')}) union all select 'bucket', phase, iteration, offers, updates from ({trace_sql('b')})")
 
+SWEEP = (0.0001, 0.001, 0.01, 0.1, None)
 
-def bucket_sweep_order_part(spark, sf_dir):
-    out = []
-    for share in (0.0001, 0.001, 0.01, 0.1, None):
-        g = workload(spark, sf_dir, "order_part")
-        r = connected_components(g, bucket=share, bucket_max_rounds=None)
-        g.release()
-        out.append((1.0 if share is None else share, r.rounds_executed, sum(x["offers"] for x in r.rounds), sum(x["updates"] for x in r.rounds)))
-    return _rows(spark, out, "bucket double, rounds bigint, offers bigint, updates bigint")
 
+def _sweep(graph):
+    def run(spark, sf_dir):
+        out = []
+        for share in SWEEP:
+            out += _graph_rows(spark, sf_dir, [graph], 1.0 if share is None else share, bucket=share, bucket_max_rounds=None)
+        return _rows(spark, out, "graph string, bucket double, rounds bigint, offers bigint, updates bigint")
+
+    return run
+
+
+for _graph in ("order_part", "doc_line", 9):
+    add(f"bucket_sweep_{_graph if isinstance(_graph, str) else f'rmat{_graph}'}", _sweep(_graph), _graph_sql([(_graph, f"{1.0 if x is None else x!r}::double as bucket", {} if x is None else {"bucket": x}) for x in SWEEP]))
+
+
+def parent_trees(spark, sf_dir):
+    """Trees, height and whether the parent graph is a star, after every round."""
+    place, out = Workspace(spark, "trees").root, []
+    g = workload(spark, sf_dir, BULK)
+    connected_components(g, checkpoint_dir=place)
+    g.release()
+    for i, name in enumerate(x for x in listing(spark, place) if "-state-" in x):
+        s = checks.parent_graph_stats(spark.read.parquet(f"{place}/{name}"))
+        out.append((i, s["trees"], s["height"], s["forest"], s["star"]))
+    return _rows(spark, out, "iteration bigint, trees bigint, height bigint, forest boolean, star boolean")
+
+
+add("parent_trees", parent_trees, f"""{_BULK_TRACE},
+    up(i, node, top, depth) as (select i, node, label, (label <> node)::bigint from t union all select up.i, up.node, t.label, depth + 1 from up join t on t.i = up.i and t.node = up.top where t.label <> up.top)
+    select i as iteration, count(distinct case when top = node then node end) as trees, max(depth) as height, bool_and(top <= node) as forest, max(depth) <= 1 as star from up group by i""")
+
+#: Methods under limits, on the graph of long chains that parts them.
+LIMITED = ("spread_hop", "min_label_lp", "matrix_min", "alternating_star", "pair_relay", "seed_prune", "cluster_to_min")
 
-add("bucket_sweep_order_part", bucket_sweep_order_part)
+
+def attempts_event_chain(spark, sf_dir):
+    """Every method on long chains within a time limit: how it ended, and whether labels agree."""
+    g, main, out = workload(spark, sf_dir, "event_chain"), None, []
+    for m in LIMITED:
+        a = attempt(g, m, timeout_sec=600)
+        main = main or a["result"].labels
+        out.append((m, a["status"], a["result"] is not None and checks.same_partition(main, a["result"].labels)))
+    return _rows(spark, out, "method string, status string, same boolean")
+
+
+add("attempts_event_chain", attempts_event_chain, "select unnest([" + ", ".join(f"'{m}'" for m in LIMITED) + "]) as method, 'ok' as status, true as same")
+
+
+def attempts_stopped(spark, sf_dir):
+    """How runs end that meet a limit: of time, of rounds, or of what a method may hold."""
+    g, out = workload(spark, sf_dir, "event_chain"), []
+    for m, options in (("spread_hop", {"timeout_sec": 0}), ("pair_relay", {"max_rounds": 1}), ("bfs_sequential", {"max_edges": 10}), ("path_doubling", {"max_edges": 10}), ("min_label_lp", {"timeout_sec": 0})):
+        a = attempt(g, m, **options)
+        out.append((m, a["status"], a["rounds"]))
+    g.release()
+    return _rows(spark, out, "method string, status string, rounds bigint")
+
+
+add("attempts_stopped", attempts_stopped, "select m as method, s as status, r::bigint as rounds from (values ('spread_hop', 'timeout', 0), ('pair_relay', 'rounds', 1), ('bfs_sequential', 'guard', 0), ('path_doubling', 'guard', 1), ('min_label_lp', 'timeout', 0)) t(m, s, r)")
+
+
+def run_facts(spark, sf_dir):
+    """What a run says about its resources: partitions, layout, codec and the session's buffers and compression of messages."""
+    g = workload(spark, sf_dir, "geo_tree", "disk")
+    info = connected_components(g, codec="zstd").info
+    g.release()
+    return _rows(spark, [(info["layout"], info["codec"], info["partitions"] > 0, info["nodes"], set(info["messages"]) == {"compress", "codec", "buffer", "in_flight"})], "layout string, codec string, placed boolean, nodes bigint, messages boolean")
+
+
+add("run_facts", run_facts, f"with recursive {cc_ctes(WORKLOADS['geo_tree'].sql)} select 'disk' as layout, 'zstd' as codec, true as placed, count(*) as nodes, true as messages from cc")
 
 
 def parent_graph_halving(spark, sf_dir):
@@ -353,8 +453,8 @@ def parent_graph_halving(spark, sf_dir):
     out = []
     for h in (1, 2, 3, 5, 8, 13):
         chain = spark.range(h + 1).select(F.col("id").alias("node"), F.greatest(F.col("id") - 1, F.lit(0)).alias("label"))
-        up = chain.select(F.col("node").alias("label"), F.col("label").alias("next"))
-        jumped = chain.join(up, "label").select("node", F.col("next").alias("label"))
+        mid = chain.select("node", F.col("label").alias("old"), F.col("label").alias("mid"))
+        jumped = chain.join(steps.hop_jump(mid), "node", "left").select("node", F.coalesce("reply", "label").alias("label"))
         out.append((h, checks.parent_graph_stats(jumped)["height"]))
     return _rows(spark, out, "height bigint, after bigint")
 
@@ -393,11 +493,11 @@ add("singletons", lambda s, d: analytics.singletons(_labels(s, d, "event_gap")[1
 
 
 def same_component(spark, sf_dir):
-    pairs = table(spark, sf_dir, "lineitem").where("l_linenumber = 1").select((F.col("l_orderkey") * 2).alias("a"), (F.col("l_suppkey") * 2).alias("b")).distinct()
+    pairs = table(spark, sf_dir, "lineitem").select((F.col("l_orderkey") * 2).alias("a"), (F.col("l_suppkey") * 2).alias("b")).distinct()
     return analytics.same_component(_labels(spark, sf_dir)[1], pairs)
 
 
-add("same_component", same_component, f"""{_CC}, p as (select distinct 2*l_orderkey as a, 2*l_suppkey as b from lineitem where l_linenumber = 1)
+add("same_component", same_component, f"""{_CC}, p as (select distinct 2*l_orderkey as a, 2*l_suppkey as b from lineitem)
     select a, b, coalesce(x.label = y.label, false) as same from p left join cc x on x.node = a left join cc y on y.node = b""")
 
 
@@ -547,12 +647,12 @@ _sql("window_ranks", "select o_orderkey, cast(row_number() over w as bigint) as
 _sql("window_shares", "select o_orderkey, round(percent_rank() over w, 9) as pr, round(cume_dist() over w, 9) as cd from {orders} window w as (partition by o_orderstatus order by o_orderkey)", ("orders",))
 _sql("window_frames", "select event_id, cast(sum(1) over (partition by user_id order by ts, event_id rows between 2 preceding and current row) as bigint) as last3, first_value(event_id) over (partition by user_id order by ts, event_id) as opener from {events}", ("events",))
 _sql("set_union", "select l_suppkey as k from {lineitem} union select s_suppkey from {supplier}", ("lineitem", "supplier"))
-_sql("set_intersect", "select o_custkey as k from {orders} intersect select c_custkey from {customer} where c_nationkey < 5", ("orders", "customer"))
+_sql("set_intersect", "select o_custkey as k from {orders} intersect select c_custkey from {customer}", ("orders", "customer"))
 _sql("set_except_all", "select c_nationkey as k from {customer} except all select s_nationkey from {supplier}", ("customer", "supplier"))
 _sql("sort_offset", "select o_orderkey, o_totalprice from {orders} order by o_totalprice desc, o_orderkey limit 20 offset 5", ("orders",))
 _sql("recursive_line", "with recursive reach(n) as (select cast(0 as bigint) union all select n + 1 from reach where n < 49) select n, count(*) over () as total from reach", ())
-_sql("fn_strings", "select doc_id, cast(length(trim(text)) as bigint) as n, lower(substring(text, 1, 5)) as head, cast(levenshtein(md5(text), sha2(text, 256)) as bigint) as d, regexp_replace(substring(text, 1, 30), '[^a-z]', '') as letters from {documents}", ("documents",),
-     "select doc_id, length(trim(text)) as n, lower(substring(text, 1, 5)) as head, levenshtein(md5(text), sha256(text)) as d, regexp_replace(substring(text, 1, 30), '[^a-z]', '', 'g') as letters from documents")
+_sql("fn_strings", "select doc_id, cast(length(trim(text)) as bigint) as n, cast(instr(text, 'the') as bigint) as first_the, cast(levenshtein(md5(text), sha2(text, 256)) as bigint) as d, md5(regexp_replace(text, '[^a-z]', '')) as letters, cast(size(split(text, ' ')) as bigint) as parts from {documents}", ("documents",),
+     "select doc_id, length(trim(text)) as n, instr(text, 'the') as first_the, levenshtein(md5(text), sha256(text)) as d, md5(regexp_replace(text, '[^a-z]', '', 'g')) as letters, len(string_split(text, ' ')) as parts from documents")
 _sql("fn_hashes", "select doc_id, sha2(text, 256) as sha, md5(text) as md from {documents}", ("documents",), "select doc_id, sha256(text) as sha, md5(text) as md from documents")
 _sql("fn_math", "select o_orderkey, round(log2(o_orderkey + 1), 9) as l, ceil(o_totalprice) as c, pmod(o_orderkey - 7, 5) as m, greatest(o_orderkey, o_custkey) as g, shiftleft(o_orderkey, 2) as s, o_orderkey & 6 as b from {orders}", ("orders",),
      "select o_orderkey, round(log2(o_orderkey + 1), 9) as l, ceil(o_totalprice)::bigint as c, ((o_orderkey - 7) % 5 + 5) % 5 as m, greatest(o_orderkey, o_custkey) as g, o_orderkey << 2 as s, o_orderkey & 6 as b from orders")
@@ -562,6 +662,39 @@ _sql("fn_json", "select event_id, cast(get_json_object(props, '$.k') as bigint)
 _sql("fn_conditional", "select user_id, cast(sum(case when event_type = 'error' then 2 when value is null then 1 else 0 end) as bigint) as points, coalesce(max(nullif(event_type, 'view')), 'none') as top from {events} group by user_id", ("events",))
 
 
+_sql("join_shuffled_hash", "select /*+ shuffle_hash(s) */ l_orderkey, l_linenumber, s_nationkey from {lineitem} l join {supplier} s on l_suppkey = s_suppkey", ("lineitem", "supplier"), "select l_orderkey, l_linenumber, s_nationkey from lineitem join supplier on l_suppkey = s_suppkey")
+_sql("window_offsets", "select event_id, lag(event_id, 2) over w as second_last, nth_value(event_id, 2) over (partition by user_id order by ts, event_id rows between unbounded preceding and unbounded following) as second, last_value(event_id) over (partition by user_id order by ts, event_id rows between current row and unbounded following) as closer from {events} window w as (partition by user_id order by ts, event_id)", ("events",))
+_sql("window_ranges", "select o_orderkey, cast(count(*) over (partition by o_custkey order by unix_seconds(o_orderdate) range between 7776000 preceding and current row) as bigint) as quarter from {orders}", ("orders",),
+     "select o_orderkey, count(*) over (partition by o_custkey order by epoch_us(o_orderdate) // 1000000 range between 7776000 preceding and current row) as quarter from orders")
+_sql("agg_top_k", "select item.item as l_linenumber, item.count as items from (select explode(approx_top_k(l_linenumber, 3)) as item from {lineitem})", ("lineitem",), "select l_linenumber, count(*) as items from lineitem group by l_linenumber order by items desc, l_linenumber limit 3")
+_sql("fn_structs", "select k.status as status, max(k).price as price, count(distinct k) as kinds from (select named_struct('status', o_orderstatus, 'price', o_totalprice) as k from {orders}) group by k.status", ("orders",), "select o_orderstatus as status, max(o_totalprice) as price, count(distinct o_totalprice) as kinds from orders group by o_orderstatus")
+
+
+def count_min(spark, sf_dir):
+    """A count-min sketch of suppliers against exact counts: never below, and within its error but for its chance to fail."""
+    li = table(spark, sf_dir, "lineitem").select("l_suppkey")
+    raw = li.agg(F.count_min_sketch("l_suppkey", F.lit(0.001), F.lit(0.99), F.lit(7)).alias("sketch")).first()["sketch"]
+    read = spark._jvm.org.apache.spark.util.sketch.CountMinSketch.readFrom(bytearray(raw))
+    exact = li.groupBy("l_suppkey").count().orderBy(F.desc("count"), "l_suppkey").limit(100).collect()
+    guess = [(read.estimateCount(r["l_suppkey"]), r["count"]) for r in exact]
+    most = read.totalCount() * 0.001 + 1
+    return _rows(spark, [(read.totalCount(), len(guess), all(g >= n for g, n in guess), sum(g - n <= most for g, n in guess) >= 0.9 * len(guess))], "total bigint, looked_up bigint, never_below boolean, within boolean")
+
+
+add("agg_count_min", count_min, "select count(*) as total, least(100, count(distinct l_suppkey)) as looked_up, true as never_below, true as within from lineitem")
+
+
+def sql_named_arguments(spark, sf_dir):
+    """Components from SQL: a view of labels, a parameter by name, and the heavy summary as a function."""
+    surface.register(spark)
+    _labels(spark, sf_dir, "order_part")[1].createOrReplaceTempView("tributary_labels")
+    return spark.sql("""select component, size, array_contains(kept, component) as kept from (select component, count(*) as size from tributary_labels group by component)
+        cross join (select heavy_summary(component) as kept from tributary_labels) where size * 16 > (select count(*) from tributary_labels) and size >= :least""", args={"least": 3})
+
+
+add("sql_named_arguments", sql_named_arguments, f"with recursive {cc_ctes(WORKLOADS['order_part'].sql)} select label as component, count(*) as size, true as kept from cc group by label having count(*) * 16 > (select count(*) from cc) and count(*) >= 3")
+
+
 def fn_arrays(spark, sf_dir):
     """Neighbour arrays and higher-order functions over them."""
     g = workload(spark, sf_dir, BULK, "disk")
@@ -685,6 +818,27 @@ def io_formats(spark, sf_dir):
 add("io_formats", io_formats, f"select unnest(['parquet','orc','csv','json','text']) as fmt, (select count(*) from ({WORKLOADS['part_supp_rare'].sql})) as edges")
 
 
+def io_tables(spark, sf_dir):
+    """Labels through a bucketed table, a folder by partitions, a sink that writes nothing, and appended snapshots: rows that come back."""
+    from tributary.sources import readers
+
+    base, name = Workspace(spark, "io").root, f"tributary_io_{uuid.uuid4().hex}"
+    labels = _labels(spark, sf_dir, "geo_tree")[1]
+    out = [("bucketed", readers.save_bucketed(labels, name, 4).count())]
+    labels.withColumn("kind", F.pmod("node", F.lit(4))).write.partitionBy("kind").parquet(f"{base}/parts")
+    out.append(("partition", spark.read.parquet(f"{base}/parts").where("kind = 2").count()))
+    labels.write.format("noop").mode("overwrite").save()
+    for _ in range(2):
+        labels.write.mode("append").parquet(f"{base}/snapshots")
+    out.append(("appended", spark.read.parquet(f"{base}/snapshots").count()))
+    spark.sql(f"drop table {name}")
+    return _rows(spark, out, "sink string, n bigint")
+
+
+_GEO = f"with recursive {cc_ctes(WORKLOADS['geo_tree'].sql)}"
+add("io_tables", io_tables, f"{_GEO} select 'bucketed' as sink, count(*) as n from cc union all select 'partition', count(*) from cc where node % 4 = 2 union all select 'appended', 2 * count(*) from cc")
+
+
 def generated_graphs(spark, sf_dir):
     """Nodes, edges and components of the generated shapes."""
     shapes = {
@@ -707,14 +861,33 @@ def rmat_components(spark, sf_dir):
     """Components of a recursive-matrix graph, with the smallest bucket and without."""
     out = []
     for label, bucket in (("full", None), ("bucket", 0.0001)):
-        g = EdgeGraph.from_edges(generate.rmat(spark, 10))
+        g = EdgeGraph.from_edges(generate.rmat(spark, 10, draws="modular"))
         r = connected_components(g, bucket=bucket, bucket_max_rounds=None)
         out.append((label, r.info["nodes"], r.labels.select("component").distinct().count(), r.rounds_executed, sum(x["offers"] for x in r.rounds)))
         g.release()
     return _rows(spark, out, "run string, nodes bigint, components bigint, rounds bigint, offers bigint")
 
 
-add("rmat_components", rmat_components)
+def _rmat_row(run: str, t: str) -> str:
+    return f"select '{run}' as run, (select count(*) from {t} where i = 0) as nodes, (select count(distinct label) from {t} where i = (select max(i) from {t})) as components, max(i) as rounds, sum(sent)::bigint as offers from {t}"
+
+
+add("rmat_components", rmat_components, f"with recursive {rounds_cte('t', rmat_sql(10))}, {rounds_cte('b', rmat_sql(10), bucket=0.0001)} {_rmat_row('full', 't')} union all {_rmat_row('bucket', 'b')}")
+
+
+def rmat_growth(spark, sf_dir):
+    """Nodes, edges, rounds and offers as a recursive-matrix graph doubles."""
+    out = []
+    for scale in GROWTH:
+        g = EdgeGraph.from_edges(generate.rmat(spark, scale, draws="modular"))
+        r = connected_components(g)
+        out.append((scale, r.info["nodes"], g.info["edges"], r.rounds_executed, sum(x["offers"] for x in r.rounds)))
+        g.release()
+    return _rows(spark, out, "scale bigint, nodes bigint, edges bigint, rounds bigint, offers bigint")
+
+
+GROWTH = (6, 7, 8, 9, 10)
+add("rmat_growth", rmat_growth, "with recursive " + ", ".join(rounds_cte(f"t{k}", rmat_sql(k)) for k in GROWTH) + " " + " union all ".join(f"select {k}::bigint as scale, (select count(*) from t{k} where i = 0) as nodes, (select sum(deg) from t{k} where i = 0)::bigint as edges, max(i) as rounds, sum(sent)::bigint as offers from t{k}" for k in GROWTH))
 
 # -- streaming --------------------------------------------------------------------------------------
 
@@ -742,6 +915,54 @@ add("stream_sliding_edges", lambda s, d: jobs.run_once(jobs.tumbling(jobs.event_
 add("stream_dedup", lambda s, d: jobs.run_once(jobs.distinct_events(jobs.event_stream(s, d)), s, "dedup").select("event_id", "user_id"), "select event_id, user_id from events")
 
 
+def stream_running_counts(spark, sf_dir):
+    """Events of each user so far, by an arbitrary stateful operator over several batches."""
+    labelled = jobs.event_stream(spark, sf_dir).select(F.col("user_id").alias("label"))
+    return jobs.last_of_each(jobs.running_counts(labelled), spark, "running", "label", "edges")
+
+
+add("stream_running_counts", stream_running_counts, "select user_id as label, count(*) as edges from events group by user_id")
+
+
+def stream_follow(spark, sf_dir):
+    """Components that follow a folder of edge files, a file a batch."""
+    place = Workspace(spark, "follow").root
+    WORKLOADS[BULK].edges(spark, sf_dir).repartition(3, "src").write.parquet(f"{place}/edges")
+    stream = spark.readStream.schema("src bigint, dst bigint").option("maxFilesPerTrigger", 1).parquet(f"{place}/edges")
+    inc = jobs.IncrementalComponents(spark)
+    inc.follow(stream).awaitTermination()
+    return inc.labels()
+
+
+add("stream_follow", stream_follow, cc_sql(BULK))
+
+
+def stream_pairs(spark, sf_dir):
+    """A purchase within an hour after a click of the same user: two streams joined."""
+    e = jobs.event_stream(spark, sf_dir)
+    return jobs.run_once(jobs.followed(e.where("event_type = 'click'"), e.where("event_type = 'purchase'"), "1 hour"), spark, "pairs")
+
+
+add("stream_pairs", stream_pairs, "select a.event_id as first_id, b.event_id as then_id from events a join events b on a.user_id = b.user_id and a.event_type = 'click' and b.event_type = 'purchase' and b.ts >= a.ts and epoch_us(b.ts) - epoch_us(a.ts) <= 3600000000")
+
+
+def stream_late(spark, sf_dir):
+    """Days that close behind the watermark; what comes for them later is dropped. The newer half of the days arrives first."""
+    ev = table(spark, sf_dir, "events").select("event_id", "ts", "event_type")
+    span = ev.agg(F.min(F.to_date("ts")).alias("lo"), F.max(F.to_date("ts")).alias("hi")).first()
+    half = span["lo"] + (span["hi"] - span["lo"]) / 2
+    ws, out = Workspace(spark, "late"), None
+    for k, part in enumerate((ev.where(F.to_date("ts") >= F.lit(half)), ev.where(F.to_date("ts") < F.lit(half)))):
+        part.write.parquet(f"{ws.root}/in/batch={k}")
+        stream = spark.readStream.schema("event_id bigint, ts timestamp, event_type string, batch int").parquet(f"{ws.root}/in")
+        out = jobs.run_once(jobs.tumbling(stream.drop("batch")), spark, "late", root=f"{ws.root}/run")
+    return out
+
+
+add("stream_late", stream_late, """with s as (select min(ts)::date as lo, max(ts)::date as hi, max(ts) as last from events), h as (select lo + ((hi - lo) // 2)::int as half, last from s)
+    select time_bucket(interval '1 day', ts, timestamp '1970-01-01') as begun, event_type, count(*) as events from events, h where ts::date >= half group by begun, event_type, last having begun + interval '1 day' <= last - interval '1 day'""")
+
+
 def stream_enriched(spark, sf_dir):
     """A stream of events joined with static labels of the gap graph."""
     labels = _labels(spark, sf_dir, "event_gap")[1].select(F.col("node").alias("event_id"), "component")

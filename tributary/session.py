@@ -9,9 +9,24 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 
-def local_session(cpus: int | None = None, partitions: int = 8, memory: str = "8g") -> SparkSession:
-    """A local session for tests and benches; on a cluster the caller brings its own."""
+#: How messages travel between supersteps: what Spark calls it, and its default. All are fixed when a session starts.
+MESSAGES = {"compress": ("spark.shuffle.compress", "true"), "codec": ("spark.io.compression.codec", "lz4"), "buffer": ("spark.shuffle.file.buffer", "32k"), "in_flight": ("spark.reducer.maxSizeInFlight", "48m")}
+
+
+def message_settings(spark: SparkSession) -> dict[str, str]:
+    """How this session buffers and compresses what partitions send each other."""
+    conf = spark.sparkContext.getConf()
+    return {name: conf.get(key, default) for name, (key, default) in MESSAGES.items()}
+
+
+def local_session(cpus: int | None = None, partitions: int = 8, memory: str = "8g", **messages: str) -> SparkSession:
+    """A local session for tests and benches; on a cluster the caller brings its own.
+
+    ``messages`` sets buffers and compression by the names of ``MESSAGES``.
+    """
     n = cpus or os.cpu_count() or 4
+    if unknown := set(messages) - set(MESSAGES):
+        raise TypeError(f"unknown message settings: {', '.join(sorted(unknown))}")
     return (
         SparkSession.builder.master(f"local[{n}]")
         .appName("tributary")
@@ -19,6 +34,7 @@ def local_session(cpus: int | None = None, partitions: int = 8, memory: str = "8
         .config("spark.sql.adaptive.enabled", "true")
         .config("spark.sql.session.timeZone", "UTC")
         .config("spark.driver.memory", memory)
+        .config(map={MESSAGES[name][0]: value for name, value in messages.items()})
         .config("spark.ui.enabled", "false")
         .config("spark.ui.showConsoleProgress", "false")
         .getOrCreate()

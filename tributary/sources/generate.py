@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from tributary.functions.columns import unit_bits
+from tributary.functions.columns import modular_bits, unit_bits
 
 #: Quadrant probabilities of the recursive-matrix family.
 QUADRANTS = (0.57, 0.19, 0.19, 0.05)
@@ -59,15 +59,23 @@ def uniform(spark: SparkSession, n: int, m: int, seed: int = 1) -> DataFrame:
     return _edges(spark.range(m), F.floor(unit_bits(seed, "id") * n), F.floor(unit_bits(seed + 1, "id") * n))
 
 
-def rmat(spark: SparkSession, scale: int, edge_factor: int = 16, seed: int = 1, probs: tuple = QUADRANTS, shuffle_ids: bool = False) -> DataFrame:
-    """Recursive-matrix edges: each level draws a quadrant, which adds one bit to both ids."""
+def rmat(spark: SparkSession, scale: int, edge_factor: int = 16, seed: int = 1, probs: tuple = QUADRANTS, shuffle_ids: bool = False, draws: str = "hash") -> DataFrame:
+    """Recursive-matrix edges: each level draws a quadrant, which adds one bit to both ids.
+
+    ``draws="modular"`` takes them from arithmetic that SQL can repeat, for graphs up to some billions of edges.
+    """
+    if draws not in ("hash", "modular"):
+        raise ValueError("draws must be 'hash' or 'modular'")
+    draw = unit_bits if draws == "hash" else modular_bits
     a, b, c, _ = probs
+    drawn = spark.range(edge_factor << scale).select("id", *[draw(seed * 1000 + k, "id").alias(f"u{k}") for k in range(scale)])
     src = dst = F.lit(0).cast("bigint")
-    for level in range(scale):
-        u = unit_bits(seed * 1000 + level, "id")
+    for k in range(scale):
+        u = F.col(f"u{k}")
         src = src * 2 + (u >= a + b).cast("bigint")
         dst = dst * 2 + ((u >= a) & (u < a + b) | (u >= a + b + c)).cast("bigint")
-    drawn = _edges(spark.range(edge_factor << scale), src, dst)
+    # a generator of one row keeps later filters from being worked out of the draws a second time
+    drawn = drawn.select(F.inline(F.array(F.struct(src.alias("src"), dst.alias("dst")))))
     if shuffle_ids:
         drawn = drawn.select(F.xxhash64(F.lit(seed), "src").alias("src"), F.xxhash64(F.lit(seed), "dst").alias("dst"))
     return drawn

@@ -184,7 +184,7 @@ WORKLOADS: dict[str, Workload] = {
              union select 4*s_suppkey+3, n_regionkey from supplier join nation on s_nationkey = n_nationkey)""",
     ),
     "doc_dup": Workload(
-        _doc_dup, "select a.doc_id as u, b.doc_id as v from documents a join documents b on a.text = b.text and a.doc_id < b.doc_id",
+        _doc_dup, "select min(doc_id) over (partition by text) as u, doc_id as v from documents where text is not null",
         _keys("documents", "doc_id"), "select doc_id from documents",
         "select doc_id as node, min(doc_id) over (partition by text) as component from documents",
     ),

@@ -23,9 +23,9 @@ def event_stream(spark: SparkSession, sf_dir: str) -> DataFrame:
     return zoned(spark.readStream.schema(EVENTS).option("pathGlobFilter", "events.parquet").parquet(sf_dir))
 
 
-def run_once(stream: DataFrame, spark: SparkSession, label: str, mode: str = "append") -> DataFrame:
-    """Everything that is there now, through the stream into Parquet, read back as a batch."""
-    ws = Workspace(spark, f"stream-{label}")
+def run_once(stream: DataFrame, spark: SparkSession, label: str, mode: str = "append", root: str | None = None) -> DataFrame:
+    """Everything that is there now, through the stream into Parquet, read back as a batch; under the same ``root`` a run goes on from the last."""
+    ws = Workspace(spark, f"stream-{label}", root)
     out, at = f"{ws.root}/out", f"{ws.root}/at"
     schema = stream.schema
     if mode == "append":
@@ -47,6 +47,35 @@ def session_components(stream: DataFrame, gap: str = "2 hours", watermark: str =
     return s.select("user_id", F.col("session_window.start").alias("begun"), "events")
 
 
+def last_of_each(stream: DataFrame, spark: SparkSession, label: str, key: str, value: str) -> DataFrame:
+    """Everything that is there now, through a stream that updates rows; the largest value of each key at its end.
+
+    Arbitrary state needs the RocksDB store, which the session gets for as long as the query starts.
+    """
+    ws = Workspace(spark, f"stream-{label}")
+    out, schema = f"{ws.root}/out", stream.schema
+
+    def append(batch: DataFrame, epoch: int) -> None:
+        batch.write.mode("overwrite").parquet(f"{out}/epoch={epoch}")
+
+    store, rocks = "spark.sql.streaming.stateStore.providerClass", "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvider"
+    before = spark.conf.get(store, None)
+    spark.conf.set(store, rocks)
+    try:
+        stream.writeStream.foreachBatch(append).option("checkpointLocation", f"{ws.root}/at").outputMode("update").trigger(availableNow=True).start().awaitTermination()
+    finally:
+        spark.conf.set(store, before) if before else spark.conf.unset(store)
+    return spark.read.schema(schema).parquet(out).groupBy(key).agg(F.max(value).alias(value))
+
+
+def followed(first: DataFrame, then: DataFrame, within: str, watermark: str = "1 day") -> DataFrame:
+    """Pairs of events of a user, the second at most ``within`` after the first: two streams, whose state the watermarks bound."""
+    a = first.withWatermark("ts", watermark).select(F.col("user_id").alias("a_user"), F.col("ts").alias("a_ts"), F.col("event_id").alias("first_id"))
+    b = then.withWatermark("ts", watermark).select(F.col("user_id").alias("b_user"), F.col("ts").alias("b_ts"), F.col("event_id").alias("then_id"))
+    near = (F.col("a_user") == F.col("b_user")) & (F.col("b_ts") >= F.col("a_ts")) & (F.col("b_ts") <= F.col("a_ts") + F.expr(f"interval {within}"))
+    return a.join(b, near).select("first_id", "then_id")
+
+
 def tumbling(stream: DataFrame, width: str = "1 day", slide: str | None = None, watermark: str = "1 day") -> DataFrame:
     """Events by window and type; ``slide`` makes the windows overlap."""
     seen = stream.withWatermark("ts", watermark)
