@@ -9,7 +9,7 @@ import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
-from tributary.llm import chat, lines, minhash, mixing, packing, quality, tokens, toxicity
+from tributary.llm import chat, lines, minhash, mixing, packing, quality, shingles, tokens, toxicity
 from tributary.llm.shingles import jaccard, shingle_set, word_hashes
 from tributary.plans.snapshot import Workspace
 
@@ -132,8 +132,9 @@ def test_near_duplicates_equal_brute_force(spark):
     sets = [true_set(t, 4) for t in texts]
     links = [(i, j) for i in range(len(sets)) for j in range(i) if sets[i] and sets[j] and 100 * len(sets[i] & sets[j]) >= 80 * len(sets[i] | sets[j])]
     want = components(len(texts), links)
-    got = minhash.near_duplicates(docs(spark, texts).withColumn("kept", F.lit(1)), width=4).orderBy("doc_id").collect()
-    assert [r["component_id"] for r in got] == want
+    for how in (None, minhash.whole(80)):
+        got = minhash.near_duplicates(docs(spark, texts).withColumn("kept", F.lit(1)), width=4, how=how).orderBy("doc_id").collect()
+        assert [r["component_id"] for r in got] == want
     assert [r["n_shingles"] for r in got] == [len(s) for s in sets]
     assert all(r["kept"] == (r["doc_id"] == r["component_id"]) for r in got)
 
@@ -145,6 +146,21 @@ def test_near_duplicates_edges(spark):
     assert got == [("3", "3", True), ("3", "3", True), ("7", "3", False), ("None", "None", True)]
 
 
+def test_very_long_texts_are_hashed_by_pieces(spark, monkeypatch):
+    rng = np.random.default_rng(9)
+    words = [f"w{i}" for i in rng.integers(0, 5000, 40_000)]
+    long, edited, unbroken = " ".join(words), " ".join([*words[:-300], *["new"] * 300]), "x" * 300_000
+    whole = [shingle_set(t, 4).tolist() for t in (long, edited, unbroken)]
+    monkeypatch.setattr(shingles, "STRIDE", 1 << 10)
+    assert [shingle_set(t, 4).tolist() for t in (long, edited, unbroken)] == whole
+    d = docs(spark, [long, edited, unbroken, "short text of its own", long])
+    assert [r["component_id"] for r in minhash.near_duplicates(d).orderBy("doc_id").collect()] == [0, 0, 2, 3, 0]
+    line = " ".join(words[:50])
+    texts = ["\n".join(" ".join(words[i : i + 20]) for i in range(0, 40_000, 20)), f"own words of this text alone\n{' '.join(words[400:420])}", f"{line}\nz"]
+    got = {r["doc_id"]: r["removed"] for r in lines.dedup_lines(docs(spark, texts)).collect()}
+    assert got == {0: [], 1: [1], 2: []}
+
+
 # -- lines -------------------------------------------------------------------------------------------
 
 
@@ -299,6 +315,25 @@ def test_quality_edges(spark):
     y = (x[:, 0] ** 2 > 1).astype(int)
     m = quality.fit(x, y)
     assert ((m.score(x) >= 0.5) == y).mean() > 0.85
+    # log densities by the covariances themselves
+    z = np.clip((x - m.centre) / m.scale, -8, 8)
+    dens = []
+    for k in (0, 1):
+        cover = np.linalg.inv(m.factors[k].T @ m.factors[k])
+        apart = z - m.means[k]
+        dens.append(m.prior[k] - 0.5 * ((apart @ np.linalg.inv(cover) * apart).sum(axis=1) + np.linalg.slogdet(cover)[1]))
+    assert np.allclose(m.score(x), 1 / (1 + np.exp(-(dens[1] - dens[0]) / quality.TEMPER)))
+    odd = d.unionByName(spark.createDataFrame([(None, "word", "en", "s", 4), (3, "word", "en", "s", 4), (9, "word " * 300_000, "en", "s", 1)], SCHEMA)).withColumn("score", F.lit("clash"))
+    wide = np.random.default_rng(1).normal(size=(100, len(quality.statistics("a"))))
+    got = quality.score(odd, quality.fit(wide, (wide[:, 0] > 0).astype(int))).collect()
+    assert len(got) == 7 and all(0 <= r["score"] <= 1 for r in got) and sum(r["doc_id"] is None for r in got) == 1
+
+
+def test_packing_of_very_long_texts(spark):
+    d = docs(spark, ["word " * 30_000, None, "x" * 100_000, "a b c"]).withColumn("offset", F.lit("clash"))
+    got = packing.pack(d).toPandas()
+    assert got.groupby("sequence_id").length.sum().max() <= 4096 and got[got.doc_id == 0].length.sum() == 30_001
+    assert (got[got.doc_id == 0].sort_values("piece").length.iloc[:-1] == 4096).all()
 
 
 # -- mixing ------------------------------------------------------------------------------------------

@@ -16,6 +16,7 @@
 from __future__ import annotations
 
 import hashlib
+from dataclasses import dataclass
 
 import numpy as np
 import pandas as pd
@@ -39,6 +40,25 @@ DEVIATIONS = 4.5
 SLICE = 4096
 
 
+@dataclass(frozen=True)
+class Sketching:
+    """How much of a set is kept and compared before the whole sets are: values, those that may open lists, the share that does, and slack."""
+
+    k: int = SKETCH
+    listed: int = LISTED
+    prefix: float = PREFIX
+    deviations: float = DEVIATIONS
+
+
+def whole(least: int) -> Sketching:
+    """Sketches that are the sets themselves, with the prefix that two sets of the similarity cannot both miss: nothing is estimated."""
+    return Sketching(WHOLE, WHOLE, 1 - least / 100, 0.0)
+
+
+#: More values than a set has.
+WHOLE = (1 << 31) - 1
+
+
 def sketches(docs: DataFrame, width: int, k: int = SKETCH) -> DataFrame:
     """``doc_id, n_shingles, digest, sketch``: set size, a 128-bit digest of the set and its smallest values."""
 
@@ -68,15 +88,15 @@ def whole_sets(docs: DataFrame, width: int) -> DataFrame:
     return over_batches(docs, "digest binary, members binary", run)
 
 
-def inverted(classes: DataFrame, ws: Workspace) -> DataFrame:
+def inverted(classes: DataFrame, ws: Workspace, how: Sketching = Sketching()) -> DataFrame:
     """``value, node, n, copies``: the lists, without those of one entry."""
-    held = classes.select("node", "copies", F.col("n_shingles").alias("n"), F.least(F.size("sketch"), F.lit(LISTED)).alias("size"), F.explode(F.slice("sketch", 1, LISTED)).alias("value"))
+    held = classes.select("node", "copies", F.col("n_shingles").alias("n"), F.least(F.size("sketch"), F.lit(how.listed)).alias("size"), F.explode(F.slice("sketch", 1, how.listed)).alias("value"))
     often = held.groupBy("value").agg(F.count(F.lit(1)).alias("df")).where("df > 1")
     shared = held.join(often, "value")
     order = W.partitionBy("node").orderBy("df", "value")
     placed = shared.withColumn("at", F.row_number().over(order)).withColumn("many", F.count(F.lit(1)).over(W.partitionBy("node")))
     # values that only this class retains come before all shared ones
-    first = F.ceil(F.col("size") * F.lit(PREFIX)) + 1 - (F.col("size") - F.col("many"))
+    first = F.ceil(F.col("size") * F.lit(how.prefix)) + 1 - (F.col("size") - F.col("many"))
     return ws.put(placed.where(F.col("at") <= first).select("value", "node", "n", "copies"), "lists")
 
 
@@ -84,25 +104,26 @@ def _near_sizes(a: str, b: str, least: int):
     return F.least(a, b) * 100 >= F.greatest(a, b) * least
 
 
-def _close(x: str, y: str, n: str, m: str, least: int):
+def _close(x: str, y: str, n: str, m: str, least: int, deviations: float):
     """Whether the sketch of the union lets a pair still reach the similarity.
 
     The smallest values of both sketches together sample the union without replacement; the share of
     them that both sets hold estimates the similarity, with the deviation of such a sample. Sets that fit into their
     sketches are compared exactly by it.
     """
-    union = F.slice(F.sort_array(F.array_union(x, y)), 1, F.greatest(F.size(x), F.size(y)))
+    known = (F.size(x) == F.col(n)) & (F.size(y) == F.col(m))
+    union = F.slice(F.sort_array(F.array_union(x, y)), 1, F.when(known, F.size(x) + F.size(y)).otherwise(F.greatest(F.size(x), F.size(y))))
     common = F.size(F.array_intersect(union, F.array_intersect(x, y)))
     wanted, taken = least / 100, F.size(union)
     whole = (F.col(n) + F.col(m)) / (1 + wanted)
     deviation = F.sqrt(F.lit(wanted * (1 - wanted)) / taken * F.greatest(F.lit(0.02), 1 - taken / whole))
-    return common >= taken * (F.lit(wanted) - F.lit(DEVIATIONS) * deviation)
+    return common >= taken * (F.lit(wanted - 1e-9) - F.lit(deviations) * deviation)
 
 
-def confirm(ws: Workspace, pairs: DataFrame, classes: DataFrame, docs: DataFrame, width: int, least: int) -> DataFrame:
+def confirm(ws: Workspace, pairs: DataFrame, classes: DataFrame, docs: DataFrame, width: int, least: int, how: Sketching = Sketching()) -> DataFrame:
     """The pairs ``a, b`` whose whole sets reach the similarity, after the estimate from their sketches."""
     side = lambda x: classes.select(F.col("node").alias(x), F.col("n_shingles").alias(f"n{x}"), F.col("sketch").alias(f"s{x}"), F.col("digest").alias(f"d{x}"))
-    seen = pairs.join(side("a"), "a").join(side("b"), "b").where(_close("sa", "sb", "na", "nb", least))
+    seen = pairs.join(side("a"), "a").join(side("b"), "b").where(_close("sa", "sb", "na", "nb", least, how.deviations))
     close, found = ws.cut(seen.select("a", "b", "da", "db"), "close", {"n": F.count(F.lit(1))})
     if not found["n"]:
         return close.select("a", "b")
@@ -121,11 +142,13 @@ def confirm(ws: Workspace, pairs: DataFrame, classes: DataFrame, docs: DataFrame
     return ws.put(over_batches(both.select("a", "b", "ma", "mb"), "a bigint, b bigint", run), "links")
 
 
-def union_estimates(a: np.ndarray, b: np.ndarray) -> tuple[int, int]:
-    """How many of the smallest values of two sorted sketches' union both hold, and how many those are."""
+def union_estimates(a: np.ndarray, b: np.ndarray, whole: bool = False) -> tuple[int, int]:
+    """How many of the smallest values of two sorted sketches' union both hold, and how many those are; of ``whole`` sets all values."""
     both = np.sort(np.concatenate((a, b)))
     twice = both[1:] == both[:-1]
-    taken = min(max(len(a), len(b)), len(both) - int(twice.sum()))
+    taken = len(both) - int(twice.sum())
+    if not whole:
+        taken = min(max(len(a), len(b)), taken)
     # the taken smallest different values end where that many first occurrences are passed
     firsts = np.cumsum(np.concatenate(([True], ~twice)))
     return int((twice & (firsts[1:] <= taken)).sum()), taken
@@ -151,7 +174,7 @@ def _hits(left: list, right: list) -> np.ndarray:
     return out
 
 
-def close_pairs(f: pd.DataFrame, g: pd.DataFrame, value: int, least: int) -> list[tuple[int, int]]:
+def close_pairs(f: pd.DataFrame, g: pd.DataFrame, value: int, least: int, how: Sketching = Sketching()) -> list[tuple[int, int]]:
     """Pairs (f row, g row) of one list that are apart, meet here first and can reach the similarity."""
     n, m, want = f["n"].to_numpy(), g["n"].to_numpy(), least / 100
     ok = 100 * np.minimum.outer(n, m) >= least * np.maximum.outer(n, m)
@@ -164,14 +187,14 @@ def close_pairs(f: pd.DataFrame, g: pd.DataFrame, value: int, least: int) -> lis
         return []
     ok, n, m = ok[np.ix_(rows, cols)], n[rows], m[cols]
     sketch, against = [f["sketch"].iat[i] for i in rows], [g["sketch"].iat[j] for j in cols]
-    few = np.minimum(np.minimum.outer(n, m), SKETCH)
+    few = np.minimum(np.minimum.outer(n, m), how.k)
     # the least overlap of two sketches at the similarity: one set may hold the other, and samples deviate
-    ok &= _hits(sketch, against) >= np.floor(want * few - DEVIATIONS * np.sqrt(want * (1 - want) * few))
+    ok &= _hits(sketch, against) >= np.floor(want * few - how.deviations * np.sqrt(want * (1 - want) * few))
     out = []
     for i, j in zip(*np.nonzero(ok), strict=True):
-        common, taken = union_estimates(sketch[i], against[j])
+        common, taken = union_estimates(sketch[i], against[j], len(sketch[i]) == n[i] and len(against[j]) == m[j])
         deviation = (want * (1 - want) / taken * max(0.02, 1 - taken * (1 + want) / (n[i] + m[j]))) ** 0.5
-        if common >= taken * (want - DEVIATIONS * deviation):
+        if common >= taken * (want - 1e-9 - how.deviations * deviation):
             out.append((int(f["node"].iat[rows[i]]), int(g["node"].iat[cols[j]])))
     return out
 
@@ -180,7 +203,7 @@ def close_pairs(f: pd.DataFrame, g: pd.DataFrame, value: int, least: int) -> lis
 SHORT, BLOCK = 32, 512
 
 
-def rest_pairs(ws: Workspace, torn: DataFrame, classes: DataFrame, least: int) -> DataFrame:
+def rest_pairs(ws: Workspace, torn: DataFrame, classes: DataFrame, least: int, how: Sketching = Sketching()) -> DataFrame:
     """``a, b``: members of torn lists in different components that can be near, each pair met once.
 
     A pair is met in the smallest of the torn lists it shares, and only there. Long lists are cut into blocks and
@@ -204,7 +227,7 @@ def rest_pairs(ws: Workspace, torn: DataFrame, classes: DataFrame, least: int) -
     def meet(key: tuple, rows: pd.DataFrame) -> pd.DataFrame:
         value, i, j = key
         f, g = rows[rows["mine"] == i], rows[rows["mine"] == j]
-        pairs = close_pairs(f, g, value, least) if len(f) and len(g) else []
+        pairs = close_pairs(f, g, value, least, how) if len(f) and len(g) else []
         pairs = {(min(p), max(p)) for p in pairs if p[0] != p[1]}
         return pd.DataFrame(sorted(pairs), columns=["a", "b"]).astype("int64")
 
@@ -212,35 +235,38 @@ def rest_pairs(ws: Workspace, torn: DataFrame, classes: DataFrame, least: int) -
     return short.unionByName(fed.groupBy("value", "i", "j").applyInPandas(meet, "a bigint, b bigint"))
 
 
-def near_duplicates(docs: DataFrame, width: int = 5, least: int = 80, k: int = SKETCH, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+def near_duplicates(docs: DataFrame, width: int = 5, least: int = 80, how: Sketching | None = None, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """``doc_id, n_shingles, component_id, kept`` for every row.
 
     Texts of fewer words than ``width`` are one shingle; texts without words (null, empty, blank)
     have none and are linked with nothing. Equal sets are linked whatever their size. A null id keeps
     its row with a null component and ``kept`` true. Repeated rows count as one document. Component
-    ids are the smallest doc_id reachable over links of at least ``least`` per cent.
+    ids are the smallest doc_id reachable over links of at least ``least`` per cent. ``how`` sets the sketches;
+    ``how=whole(least)`` sketches nothing and misses no link whatever, at the price of lists over all shingles. A very long text is
+    hashed by pieces and held as one set. Other columns are not read.
     """
     spark = docs.sparkSession
     ws = Workspace(spark, "minhash")
     docs = texts(docs, id_col, text_col)
-    rows = ws.put(sketches(docs, width, k), "sketches")
+    how = how or Sketching()
+    rows = ws.put(sketches(docs, width, how.k), "sketches")
     live = rows.where("digest is not null and doc_id is not null")
     heads = live.groupBy("digest").agg(F.min("doc_id").alias("node"), F.count(F.lit(1)).alias("copies"))
     first = heads.withColumnRenamed("node", "doc_id")
     classes = ws.put(rows.join(first, ["digest", "doc_id"]).dropDuplicates(["digest"]).withColumnRenamed("doc_id", "node"), "classes")
 
-    lists = inverted(classes, ws)
+    lists = inverted(classes, ws, how)
     hubs = lists.groupBy("value").agg(F.min(F.struct((-F.col("copies")).alias("rare"), "node", "n")).alias("hub"))
     star = lists.join(hubs, "value").where(F.col("hub.node") != F.col("node")).where(_near_sizes("hub.n", "n", least))
     star = ws.put(star.select(F.least("hub.node", "node").alias("a"), F.greatest("hub.node", "node").alias("b")).distinct(), "star")
-    links = confirm(ws, star, classes, docs, width, least)
+    links = confirm(ws, star, classes, docs, width, least, how)
     parts = link_components(ws, links)
 
     labelled = lists.join(parts, "node", "left").select("value", "node", "n", F.coalesce("component", "node").alias("part"))
     torn = labelled.groupBy("value").agg(F.min("part").alias("lo"), F.max("part").alias("hi")).where("lo < hi").select("value")
     torn = ws.put(labelled.join(torn, "value"), "torn")
-    more = rest_pairs(ws, torn, classes, least).join(star, ["a", "b"], "left_anti")
-    rest = confirm(ws, more, classes, docs, width, least)
+    more = rest_pairs(ws, torn, classes, least, how).join(star, ["a", "b"], "left_anti")
+    rest = confirm(ws, more, classes, docs, width, least, how)
     if not rest.isEmpty():
         parts = link_components(ws, links.union(rest))
     member = heads.join(parts, "node", "left").select("digest", F.coalesce("component", "node").alias("component_id"))
