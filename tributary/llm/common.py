@@ -30,6 +30,12 @@ def row_key(df: DataFrame):
     return F.xxhash64(*[F.isnull(c) for c in df.columns], *df.columns)
 
 
+def numbered(df: DataFrame, *names: str) -> tuple[DataFrame, list[str]]:
+    """``df`` with its columns named by number, so that none clashes with an operator's own, and the new names of some."""
+    new = [f"c{i}" for i in range(len(df.columns))]
+    return df.toDF(*new), [new[df.columns.index(n)] for n in names]
+
+
 def set_aside(df: DataFrame, names: tuple[str, ...]) -> DataFrame:
     """``df`` with columns of these names renamed: ``_given`` is put behind them, as often as it takes."""
     for name in [c for c in df.columns if c in names]:

@@ -19,7 +19,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from tributary.llm.common import over_batches, set_aside
+from tributary.llm.common import numbered, over_batches, set_aside
 from tributary.plans.snapshot import Workspace
 
 #: Words that a common block needs to be deleted.
@@ -214,12 +214,13 @@ def cuts(docs: DataFrame, least: int = MIN_WORDS, id_col: str = "doc_id", text_c
 
 def dedup_rows(docs: DataFrame, least: int = MIN_WORDS, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """All columns of ``docs`` with ``removed`` (line numbers from 0) and ``kept_text`` behind them; columns that have these names already get ``_given`` behind theirs."""
-    gone = cuts(docs, least, id_col, text_col).select(F.col("doc_id").alias("_cut_id"), F.col("sign").alias("_cut_sign"), F.col("removed").alias("_cut"))
-    kept = set_aside(docs, ("removed", "kept_text"))
-    same = (kept[id_col].cast("bigint") == F.col("_cut_id")) & (_sign(text_col) == F.col("_cut_sign"))
-    out = kept.join(gone, same, "left").withColumn("removed", F.coalesce("_cut", F.array().cast("array<int>"))).drop("_cut_id", "_cut_sign", "_cut")
-    lines = F.filter(F.split(text_col, "\n", -1), lambda x, i: ~F.array_contains("removed", i.cast("int")))
-    return out.withColumn("kept_text", F.when(F.size("removed") == 0, F.col(text_col)).otherwise(F.array_join(lines, "\n")))
+    names = set_aside(docs, ("removed", "kept_text")).columns
+    kept, (at, text) = numbered(docs, id_col, text_col)
+    gone = cuts(kept, least, at, text).select(F.col("doc_id").alias("cut_id"), F.col("sign").alias("cut_sign"), F.col("removed").alias("cut"))
+    same = (F.col(at).cast("bigint") == F.col("cut_id")) & (_sign(text) == F.col("cut_sign"))
+    out = kept.join(gone, same, "left").withColumn("removed", F.coalesce("cut", F.array().cast("array<int>"))).drop("cut_id", "cut_sign", "cut")
+    lines = F.filter(F.split(text, "\n", -1), lambda x, i: ~F.array_contains("removed", i.cast("int")))
+    return out.withColumn("kept_text", F.when(F.size("removed") == 0, F.col(text)).otherwise(F.array_join(lines, "\n"))).toDF(*names, "removed", "kept_text")
 
 
 def dedup_lines(docs: DataFrame, least: int = MIN_WORDS, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:

@@ -17,7 +17,7 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from tributary.llm.common import row_key
+from tributary.llm.common import numbered, row_key
 from tributary.plans.snapshot import Workspace
 from tributary.sources.model import dense_ranks
 
@@ -128,7 +128,7 @@ def mix(docs: DataFrame, weights: tuple[float, ...] = (5.0, 2.0, 1.0), most: int
     repeated rows are rows like others; an empty table gives an empty result. Other columns are not read, whatever their names.
     """
     ws = Workspace(docs.sparkSession, "mixing")
-    return _mixed(ws, docs.withColumn("_row", F.lit(0).cast("bigint")), weights, most, id_col, text_col, source_col).drop("row")
+    return _mixed(ws, docs.select(id_col, text_col, source_col, F.lit(0).cast("bigint").alias("_row")), weights, most, id_col, text_col, source_col).drop("row")
 
 
 def mix_rows(docs: DataFrame, weights: tuple[float, ...] = (5.0, 2.0, 1.0), most: int = MOST, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source") -> DataFrame:
@@ -138,16 +138,17 @@ def mix_rows(docs: DataFrame, weights: tuple[float, ...] = (5.0, 2.0, 1.0), most
     and rows that are equal in all columns have the sum of theirs.
     """
     ws = Workspace(docs.sparkSession, "mixing")
-    keyed = docs.withColumn("_row", row_key(docs))
-    taken = _mixed(ws, keyed, weights, most, id_col, text_col, source_col).groupBy(F.col("doc_id").alias("_id"), F.col("row").alias("_key"))
+    plain, (at, text, source) = numbered(docs, id_col, text_col, source_col)
+    keyed = plain.withColumn("_row", row_key(plain))
+    taken = _mixed(ws, keyed, weights, most, at, text, source).groupBy(F.col("doc_id").alias("_id"), F.col("row").alias("_key"))
     taken = taken.agg(F.sum("copies").cast("int").alias("_copies"), F.count(F.lit(1)).alias("_same"))
     taken = ws.put(taken.where("_copies > 0"), "taken")
-    same = F.col(id_col).cast("bigint").eqNullSafe(F.col("_id")) & (F.col("_row") == F.col("_key"))
+    same = F.col(at).cast("bigint").eqNullSafe(F.col("_id")) & (F.col("_row") == F.col("_key"))
     out = keyed.join(taken.where("_same = 1"), same)
     again = taken.where("_same > 1")
     if not again.isEmpty():
-        out = out.unionByName(keyed.join(again, same, "left_semi").dropDuplicates([id_col, "_row"]).join(again, same))
-    return out.withColumn("_copy", F.explode(F.sequence(F.lit(1), F.col("_copies")))).select(*docs.columns)
+        out = out.unionByName(keyed.join(again, same, "left_semi").dropDuplicates([at, "_row"]).join(again, same))
+    return out.withColumn("_copy", F.explode(F.sequence(F.lit(1), F.col("_copies")))).select(*plain.columns).toDF(*docs.columns)
 
 
 def _mixed(ws: Workspace, docs: DataFrame, weights: tuple[float, ...], most: int, id_col: str, text_col: str, source_col: str) -> DataFrame:
