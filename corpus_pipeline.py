@@ -19,13 +19,14 @@ COLUMNS = ("doc_id", "text", "lang", "source", "n_chars")
 
 def drop_toxic(spark, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents that the chain does not call toxic, unchanged."""
+    docs = docs.select(*COLUMNS)
     chain = toxicity.train(docs, table(spark, sf_dir, "labels"))
     return toxicity.score_rows(docs, chain).where(~F.col("toxic")).select(*COLUMNS)
 
 
 def dedup_lines(spark, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents without the lines that earlier ones hold; those that keep nothing of what they had go."""
-    kept = lines.dedup_rows(docs)
+    kept = lines.dedup_rows(docs.select(*COLUMNS))
     gone = (F.size("removed") > 0) & (F.trim("kept_text") == "")
     text = F.when(F.size("removed") > 0, F.col("kept_text")).otherwise(F.col("text"))
     chars = F.when(F.size("removed") > 0, F.length("kept_text").cast("bigint")).otherwise(F.col("n_chars"))
@@ -37,7 +38,7 @@ def drop_near_duplicates(spark, docs: DataFrame, sf_dir: str) -> DataFrame:
 
     First is the smallest id; of rows that repeat it one stays. Rows with a null id or a text without words are in no group and stay.
     """
-    ws = Workspace(spark, "near-rows")
+    ws, docs = Workspace(spark, "near-rows"), docs.select(*COLUMNS)
     # rows are told apart by all their columns, so that an id that repeats names no other row
     keyed = docs.where("doc_id is not null").withColumn("_row", row_key(docs))
     found = minhash.near_duplicates(keyed, width=5, least=80, id_col="_row").withColumnRenamed("doc_id", "_row")
@@ -71,7 +72,7 @@ STAGES = [
     ("best-fit packing", pack_sequences),
 ]
 
-#: SQL cannot express the stages; tests hold them against brute-force versions.
+#: SQL cannot express the stages; tests/llm/test_pipeline.py holds what they keep against brute-force versions.
 ORACLE_SQL = None
 
 
