@@ -28,9 +28,14 @@ def host_of(url: Column | str) -> Column:
     return F.regexp_extract(url, "://([^/]+)", 1)
 
 
+def bits(seed: int, *cols: Column | str) -> Column:
+    """Forty random bits that depend only on their inputs, so that retries agree."""
+    return F.xxhash64(F.lit(seed), *cols).bitwiseAND(F.lit((1 << 40) - 1))
+
+
 def unit_bits(seed: int, *cols: Column | str) -> Column:
-    """A uniform number in [0, 1) that depends only on its inputs, so that retries agree."""
-    return F.pmod(F.xxhash64(F.lit(seed), *cols), F.lit(1 << 40)) / F.lit(float(1 << 40))
+    """A uniform number in [0, 1) from these bits."""
+    return bits(seed, *cols) / F.lit(float(1 << 40))
 
 
 def modular_bits(seed: int, name: str) -> Column:

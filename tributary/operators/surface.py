@@ -10,12 +10,12 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 from pyspark.sql.functions import pandas_udf, udtf
 
-from tributary.operators.baselines import traverse
+from tributary.operators.baselines import SEQUENTIAL_EDGES, traverse
 from tributary.operators.requests import summarise
 
 
 class _Components:
-    """One partition of (a, b) rows in, (node, component) rows out; for edge sets that one task can hold."""
+    """One partition of (a, b) rows in, (node, component) rows out; more edges than one process may hold are an error."""
 
     def __init__(self):
         self.pairs: list = []
@@ -23,6 +23,8 @@ class _Components:
     def eval(self, row):
         if row[0] is not None and row[1] is not None:
             self.pairs.append((row[0], row[1]))
+        if len(self.pairs) > SEQUENTIAL_EDGES:
+            raise ValueError(f"more than {SEQUENTIAL_EDGES} edges in one task")
 
     def terminate(self):
         yield from traverse(self.pairs).items()
@@ -70,6 +72,8 @@ def components_in_one_task(edges: DataFrame) -> DataFrame:
         pairs: list = []
         for b in batches:
             pairs.extend(zip(b["src"], b["dst"], strict=True))
+            if len(pairs) > SEQUENTIAL_EDGES:
+                raise ValueError(f"more than {SEQUENTIAL_EDGES} edges in one task")
         yield pd.DataFrame(list(traverse(pairs).items()), columns=["node", "component"])
 
     return edges.select("src", "dst").coalesce(1).mapInPandas(run, "node bigint, component bigint")

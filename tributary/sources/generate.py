@@ -2,10 +2,12 @@
 
 from __future__ import annotations
 
+import math
+
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from tributary.functions.columns import modular_bits, unit_bits
+from tributary.functions.columns import bits, modular_bits, unit_bits
 
 #: Quadrant probabilities of the recursive-matrix family.
 QUADRANTS = (0.57, 0.19, 0.19, 0.05)
@@ -66,14 +68,16 @@ def rmat(spark: SparkSession, scale: int, edge_factor: int = 16, seed: int = 1,
     """
     if draws not in ("hash", "modular"):
         raise ValueError("draws must be 'hash' or 'modular'")
-    draw = unit_bits if draws == "hash" else modular_bits
+    draw, whole = (bits, 1 << 40) if draws == "hash" else (modular_bits, 1)
+    # a draw is compared with the borders between quadrants as it is, not as a fraction
     a, b, c, _ = probs
+    low, half, high = (math.ceil(x * whole) if whole > 1 else x for x in (a, a + b, a + b + c))
     drawn = spark.range(edge_factor << scale).select("id", *[draw(seed * 1000 + k, "id").alias(f"u{k}") for k in range(scale)])
     src = dst = F.lit(0).cast("bigint")
     for k in range(scale):
-        u = F.col(f"u{k}")
-        src = src * 2 + (u >= a + b).cast("bigint")
-        dst = dst * 2 + ((u >= a) & (u < a + b) | (u >= a + b + c)).cast("bigint")
+        u, place = F.col(f"u{k}"), 1 << (scale - 1 - k)
+        src = src + F.when(u >= half, place).otherwise(0)
+        dst = dst + F.when((u >= low) & (u < half) | (u >= high), place).otherwise(0)
     # a generator of one row keeps later filters from being worked out of the draws a second time
     drawn = drawn.select(F.inline(F.array(F.struct(src.alias("src"), dst.alias("dst")))))
     if shuffle_ids:

@@ -105,12 +105,12 @@ def _page_host(spark, d):
 
 
 def _embed(spark, d, least: float = 0.4):
-    """Pairs of a similarity of ``least``: a block product of the table with itself, for this small carrier table.
+    """Pairs of a similarity of ``least``, which is too low for any index to help: a block product of the table with itself.
 
-    Vectors are packed into blocks and every block meets every other, so that no task sees more than two blocks.
+    Blocks hold some 512 vectors and every block meets every other, so that no task sees more than two blocks.
     """
     v = table(spark, d, "embeddings").select("vec_id", c("embedding").cast("array<double>").alias("x"))
-    n_blocks = 16
+    n_blocks = max(1, -(-v.count() // 512))
     v = v.withColumn("blk", F.pmod(F.xxhash64("vec_id"), F.lit(n_blocks)).cast("int"))
     left = v.select(c("vec_id").alias("a"), c("x").alias("xa"), c("blk").alias("ba"), F.explode(F.sequence(F.lit(0), F.lit(n_blocks - 1))).alias("bb"))
     right = v.select(c("vec_id").alias("b"), c("x").alias("xb"), c("blk").alias("bb"), F.explode(F.sequence(F.lit(0), F.lit(n_blocks - 1))).alias("ba"))
