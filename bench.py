@@ -70,8 +70,9 @@ def main() -> None:
     sf_dir = os.environ.get("BENCH_SF_DIR", "/root/testdata/sf0.1")
     spark = local_session(int(os.environ.get("BENCH_CPUS", os.cpu_count() or 4)))
     spark.sparkContext.setLogLevel("ERROR")
-    # code is compiled once for all runs
-    measure(spark, sf_dir, 10, {})
+    # code is loaded and compiled once for all runs
+    measure(spark, sf_dir, "order_part_bulk", {})
+    measure(spark, sf_dir, "order_part", {})
     details = {key: measure(spark, sf_dir, graph, options) for key, graph, options in RUNS}
     queries = {key: d.pop("sec") for key, d in details.items()}
     print(json.dumps({"metric": "connected_components_total", "value": round(sum(queries.values()), 2), "unit": "sec", "queries": queries, "sf": sf_dir, "details": details}))

@@ -187,7 +187,7 @@ def connected_components(
         }
         closed, seen = run.save(closed, f"state-{phase}", counted)
         asks = run.n if jump_scope == "all" else seen["moved"]
-        replies = asks if mode == "plain" else replies_sent(mid, heavy, parts, jump_scope, request_deal)
+        replies = asks if mode == "plain" else replies_sent(mid, heavy, parts, jump_scope, request_deal, asks)
         run.side.trim(0)
         mid.unpersist()
         measures = {"offers": seen["offers"], "notices": seen["moved"], "requests": asks, "replies": replies, "updates": seen["updates"], "spread_updates": seen["moved"]}
@@ -289,7 +289,7 @@ class _Rounds:
         else:
             labels = state.select("node", F.col("label").alias("component"))
         bound = 4 * math.ceil(math.log2(max(2, self.n))) + 4
-        info = {"method": self.method, "nodes": self.n, "partitions": self.g.partitions, "layout": self.g.layout, "status": "ok", "within_log_envelope": len(self.clock.rows) <= bound, "workspace": self.ws.root, "codec": self.codec, "messages": message_settings(self.g.spark), "held": (self.ws, self.side)}
+        info = {"method": self.method, "nodes": self.n, "partitions": self.g.partitions, "layout": self.g.layout, "status": "ok", "within_log_envelope": len(self.clock.rows) <= bound, "workspace": self.ws.root, "codec": self.codec, "messages": message_settings(self.g.spark), "memory": self.g.spark.sparkContext.getConf().get("spark.executor.memory", "1g"), "held": (self.ws, self.side)}
         return CCResult(labels, self.clock.rows, info)
 
 

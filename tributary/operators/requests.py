@@ -7,12 +7,15 @@ from collections.abc import Iterator
 import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from tributary.operators.steps import pointee
 
 MODES = ("plain", "aggregate", "heavy", "auto")
 #: Above this many nodes ``auto`` looks for heavy parents; below, a plain join is cheaper than the look.
-AUTO_FROM = 1_000_000
+AUTO_FROM = 20_000_000
+#: Entries of the frequent-items sketch for each heavy parent wanted.
+TRACKED = 16
 #: Heavy parents that are broadcast at most; more of them are answered like light ones.
 BROADCAST_PARENTS = 1_000_000
 
@@ -53,15 +56,15 @@ def answer_heavy(heavy: DataFrame):
     return answer
 
 
-def replies_sent(mid: DataFrame, heavy: DataFrame | None, parts: int, scope: str = "all", deal: str = "hash") -> int:
+def replies_sent(mid: DataFrame, heavy: DataFrame | None, parts: int, scope: str = "all", deal: str = "hash", asks: int | None = None) -> int:
     """Replies when a partition asks a heavy parent once and any other parent once a node; without ``heavy`` every parent once."""
     asked = mid if scope == "all" else mid.where("mid < old")
     rows = asked.select(pointee(asked, "mid").alias("parent"), logical_part("node", parts, deal).alias("part"))
     if heavy is None:
         return rows.distinct().count()
-    marks = F.broadcast(heavy.select("parent").distinct())
-    once = rows.join(marks, "parent").distinct().count()
-    return once + rows.join(marks, "parent", "left_anti").count()
+    busy = rows.join(F.broadcast(heavy.select("parent").distinct()), "parent").groupBy("part", "parent").agg(F.count(F.lit(1)).alias("n"))
+    once = busy.agg(F.count(F.lit(1)).alias("pairs"), F.coalesce(F.sum("n"), F.lit(0)).alias("rows")).first()
+    return (rows.count() if asks is None else asks) - once["rows"] + once["pairs"]
 
 
 def summarise(targets: Iterator, k: int) -> dict:
@@ -120,18 +123,32 @@ def exact_heavy(mid: DataFrame, k: int, parts: int, column: str = "mid", deal: s
     return _above_share(counts, rows.groupBy("part").agg(F.count(F.lit(1)).alias("n_p")), k)
 
 
+def candidates(mid: DataFrame, k: int, parts: int, deal: str = "hash") -> DataFrame:
+    """``part, parent``: a few times k of a partition's targets, among them all with more than n_p/k of its requests.
+
+    Numbers and strings go through the JVM's frequent-items sketch, whose error is below a third of that share at
+    ``TRACKED`` entries for each wanted one; other types through the summary above.
+    """
+    kind = mid.select(pointee(mid, "mid").alias("p")).schema["p"].dataType
+    if not isinstance(kind, (T.NumericType, T.StringType)):
+        return local_heavy(mid, k, parts, deal=deal).select("part", "parent")
+    rows = mid.select(pointee(mid, "mid").alias("parent"), logical_part("node", parts, deal).cast("bigint").alias("part"))
+    top = rows.groupBy("part").agg(F.expr(f"approx_top_k(parent, {2 * k}, {TRACKED * k})").alias("top"))
+    return top.select("part", F.explode("top.item").alias("parent"))
+
+
 def heavy_targets(mid: DataFrame, k: int, parts: int = 8, exact: bool = False, deal: str = "hash") -> DataFrame:
     """``part, parent, freq``: the parents with more than n_p/k of a partition's requests, fewer than k each.
 
-    The one-pass summary names at most k candidates a partition, which include all such parents; a second pass counts
+    A one-pass summary names candidates, at most 2k a partition, which include all such parents; a second pass counts
     the candidates alone and keeps those above the threshold.
     """
     if exact:
         return exact_heavy(mid, k, parts, deal=deal)
-    found = local_heavy(mid, k, parts, deal=deal).select("part", "parent")
+    found = candidates(mid, k, parts, deal)
     rows = mid.select(pointee(mid, "mid").alias("parent"), logical_part("node", parts, deal).cast("bigint").alias("part"))
-    # candidates are at most k a partition, and partitions are named by the caller
-    held = rows.join(F.broadcast(found) if k * parts <= BROADCAST_PARENTS else found, ["part", "parent"])
+    # candidates are at most 2k a partition, and partitions are named by the caller
+    held = rows.join(F.broadcast(found) if 2 * k * parts <= BROADCAST_PARENTS else found, ["part", "parent"])
     counts = held.groupBy("part", "parent").agg(F.count(F.lit(1)).alias("freq"))
     return _above_share(counts, rows.groupBy("part").agg(F.count(F.lit(1)).alias("n_p")), k)
 

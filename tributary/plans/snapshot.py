@@ -11,10 +11,14 @@ from __future__ import annotations
 import re
 import tempfile
 import uuid
+from collections.abc import Iterator
+from contextlib import contextmanager
 
 from pyspark.sql import DataFrame, Observation, SparkSession
 
 _FALLBACK: dict[str, str] = {}
+#: Workspaces opened inside each :func:`scratch` that is open now.
+_SCRATCH: list[list[Workspace]] = []
 
 #: Codecs that snapshots and edge layouts may be written with; None leaves it to the session.
 CODECS = (None, "uncompressed", "snappy", "lz4", "zstd", "gzip")
@@ -33,6 +37,17 @@ def shared_root(spark: SparkSession) -> str:
     return _FALLBACK[app]
 
 
+@contextmanager
+def scratch() -> Iterator[None]:
+    """Deletes at its end the snapshots of all workspaces that were opened inside; what is to stay has been written elsewhere by then."""
+    _SCRATCH.append([])
+    try:
+        yield
+    finally:
+        for ws in _SCRATCH.pop():
+            ws.trim(0)
+
+
 class Workspace:
     """Numbered snapshots of one run; ``keep`` of them survive each :meth:`trim`."""
 
@@ -45,6 +60,8 @@ class Workspace:
         self._serial = 0
         self._live: list[str] = []
         self._tables: dict[str, str] = {}
+        if _SCRATCH:
+            _SCRATCH[-1].append(self)
 
     def cut(self, df: DataFrame, name: str = "step", observe: dict | None = None, buckets: int | None = None, keys: list[str] | None = None) -> tuple[DataFrame, dict]:
         """Write ``df``, return it reread from disk and the observed aggregates (one job in all).
@@ -74,6 +91,7 @@ class Workspace:
             out = self.spark.read.schema(schema).parquet(path)
         if watch is not None:
             seen = dict(watch.get)
+        out._snapshot = path
         return out, seen
 
     def put(self, df: DataFrame, name: str = "step", **how) -> DataFrame:
@@ -89,10 +107,10 @@ class Workspace:
         while len(self._live) > keep:
             self._drop(self._live.pop(0))
 
-    def free(self, *frames: DataFrame) -> None:
-        """Delete the snapshots that these frames read, and nothing else; nobody may use them any more."""
-        read = {f.split("/part-")[0] for df in frames for f in df.inputFiles()}
-        for path in [p for p in self._live if any(r.endswith(p.split("://")[-1]) for r in read)]:
+    def keep(self, *frames: DataFrame) -> None:
+        """Delete all snapshots but those that these frames, as this workspace returned them, read."""
+        stay = {getattr(f, "_snapshot", None) for f in frames}
+        for path in [p for p in self._live if p not in stay]:
             self._live.remove(path)
             self._drop(path)
 
