@@ -138,6 +138,7 @@ def search(rows: DataFrame, every: int = 20, k: int = 20, share: float = SHARE,
     spread = F.xxhash64("ids", "embedding")
     base = _packed(classes.withColumn("block", F.pmod(spread, F.lit(blocks)).cast("int")), "block", ws, "blocks", book)
     queries = _packed(stated.withColumn("party", F.pmod(spread, F.lit(parties)).cast("int")), "party", ws, "parties", None)
+    ws.keep(base, queries)
     # the stated queries meet all rows block by block: each party is sent to every block
     sent = queries.select(F.col("ids").alias("q_ids"), F.col("vectors").alias("q_vectors"), F.explode(F.sequence(F.lit(0), F.lit(blocks - 1))).alias("block"))
     met = sent.join(base, "block")

@@ -189,6 +189,8 @@ def cuts(docs: DataFrame, least: int = MIN_WORDS, id_col: str = "doc_id", text_c
 
     runs = ws.put(over_batches(lined, "doc_id bigint, sign bigint, run bigint, start int, stop int", spelled), "runs")
     first = runs.groupBy("run").agg(F.min(F.struct("doc_id", "sign")).alias("first"), F.count(F.lit(1)).alias("held")).where("held > 1")
+    # written, so that the join's two sides are plain shuffles, of which a run that very many documents hold can be split
+    first = ws.put(first, "first")
     shared = runs.join(first, "run").where("first.doc_id < doc_id")
     lead = shared.withColumn("line", F.explode(F.sequence("start", "stop"))).groupBy("doc_id", "sign", "line").agg(F.min(F.struct("held", "first")).alias("rarest"))
     pairs = lead.select(F.col("rarest.first.doc_id").alias("x_id"), F.col("rarest.first.sign").alias("x_sign"), "doc_id", "sign").distinct()
@@ -209,7 +211,9 @@ def cuts(docs: DataFrame, least: int = MIN_WORDS, id_col: str = "doc_id", text_c
     found = over_batches(both.select("doc_id", "sign", "a", "b", "words"), "doc_id bigint, sign bigint, cut array<int>", align)
     numbers = found.select("doc_id", "sign", F.explode("cut").alias("line")).distinct()
     gone = numbers.groupBy("doc_id", "sign").agg(F.sort_array(F.collect_list("line")).alias("removed"))
-    return ws.put(gone, "cuts")
+    gone = ws.put(gone, "cuts")
+    ws.keep(gone)
+    return gone
 
 
 def dedup_rows(docs: DataFrame, least: int = MIN_WORDS, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:

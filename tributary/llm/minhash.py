@@ -269,7 +269,9 @@ def near_duplicates(docs: DataFrame, width: int = 5, least: int = 80, how: Sketc
     rest = confirm(ws, more, classes, docs, width, least, how)
     if not rest.isEmpty():
         parts = link_components(ws, links.union(rest))
-    member = heads.join(parts, "node", "left").select("digest", F.coalesce("component", "node").alias("component_id"))
+    # written, so that the join's two sides are plain shuffles, of which a set with very many copies can be split
+    member = ws.put(heads.join(parts, "node", "left").select("digest", F.coalesce("component", "node").alias("component_id")), "members")
+    ws.keep(rows, member)
     out = rows.select("doc_id", "n_shingles", "digest").join(member, "digest", "left")
     component = F.coalesce("component_id", "doc_id")
     component = F.when(F.col("doc_id").isNotNull(), component)

@@ -159,6 +159,7 @@ def _mixed(ws: Workspace, docs: DataFrame, weights: tuple[float, ...], most: int
     rows = ws.put(rows, "sizes")
     histogram = ws.put(rows.groupBy("source", "size").agg(F.count(F.lit(1)).alias("n")), "histogram")
     targets, _ = tilted_rates(ws, source_targets(ws, histogram, weights, most), histogram, most)
+    ws.keep(rows, targets)
     rated = targets.withColumn("none", F.col("tilt").isNull() & ((F.col("source_size") == 0) | (F.col("target") <= 0))).select("source", "source_size", "n_docs", "target", "tilt", "mean", "none")
     # rows that are alike are dealt in lots of bounded size, so that no group grows with them
     alike = rows.groupBy("doc_id", "source", "size", "row").agg(F.count(F.lit(1)).alias("n"))

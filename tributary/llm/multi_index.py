@@ -182,6 +182,7 @@ def near_vectors(rows: DataFrame, cosine: float = 0.98, recall: float = RECALL,
     met = residents.groupBy(*key).cogroup(visitors.groupBy(*[f"at_{c}" for c in key])).applyInPandas(compare, "node bigint, other bigint, links bigint")
     met = ws.put(met, "met")
     parts = link_components(ws, met.where("node <> other"), "node", "other")
+    ws.keep(fed, classes, met, parts)
     # components are named by the smallest id in them, which need not be the smallest name of a class
     parts = classes.select("node", "first").join(parts, "node")
     least = parts.groupBy("component").agg(F.min("first").alias("root"))

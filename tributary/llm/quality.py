@@ -126,6 +126,7 @@ def train(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE, id_col: str
         return pa.RecordBatch.from_arrays([b.column(0), b.column(2), pa.array(x, pa.list_(pa.float64()))], ["doc_id", "y", "x"])
 
     rows: pd.DataFrame = over_batches(known, "doc_id bigint, y int, x array<double>", measured).orderBy("doc_id").toPandas()
+    ws.trim(0)
     if rows["y"].nunique() < 2:
         return None
     return fit(np.array(rows["x"].tolist()), rows["y"].to_numpy())
