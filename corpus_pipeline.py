@@ -11,7 +11,7 @@ from pyspark.sql import functions as F
 
 from tributary.llm import lines, minhash, mixing, packing, toxicity
 from tributary.llm.common import row_key
-from tributary.plans.snapshot import Workspace
+from tributary.plans.snapshot import Workspace, scratch
 from tributary.session import table
 
 COLUMNS = ("doc_id", "text", "lang", "source", "n_chars")
@@ -77,9 +77,11 @@ ORACLE_SQL = None
 
 
 def run(spark, sf_dir: str) -> DataFrame:
-    """All stages over ``documents``; each is written and read again."""
+    """All stages over ``documents``; each is written and read again, and what it needed on the way is deleted."""
     ws = Workspace(spark, "pipeline")
     docs = table(spark, sf_dir, "documents")
     for name, stage in STAGES[:-1]:
-        docs = ws.put(stage(spark, docs, sf_dir), name.replace(" ", "-"))
+        with scratch():
+            docs = ws.put(stage(spark, docs, sf_dir), name.replace(" ", "-"))
+        ws.trim(1)
     return STAGES[-1][1](spark, docs, sf_dir)
