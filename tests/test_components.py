@@ -223,3 +223,35 @@ def test_salted_hubs(spark, layout):
     assert g.edges.where("salt > 0").count() > 0
     assert labels_of(connected_components(g)) == traverse(star)
     assert labels_of(connected_components(g, "alternating_star")) == traverse(star)
+
+
+def test_scratch_and_keep(spark):
+    from tributary.plans.snapshot import exists, scratch
+
+    outer = Workspace(spark, "outer")
+    with scratch():
+        inner = Workspace(spark, "inner")
+        a, b = inner.put(spark.range(3), "a"), inner.put(spark.range(4), "b", buckets=2, keys=["id"])
+        kept = outer.put(a.union(b), "kept")
+        inner.keep(b)
+        assert len(inner.paths()) == 1 and b.count() == 4
+        gone = inner.paths()[0]
+    assert kept.count() == 7 and not exists(spark, gone) and exists(spark, outer.paths()[0])
+
+
+def test_parts_fit_the_shuffle():
+    from tributary.sources.model import PART_EDGES, fitting_parts
+
+    assert [fitting_parts(200, n) for n in (None, 0, 1, 7 * PART_EDGES, 60 * PART_EDGES, 10**12)] == [200, 1, 1, 5, 50, 200]
+    assert fitting_parts(211, 10 * PART_EDGES) == 1
+
+
+def test_few_files_a_snapshot(spark):
+    """A graph with fewer parts than the session shuffles into still writes one file a part and shuffled partition at most."""
+    spark.conf.set("spark.sql.shuffle.partitions", "12")
+    try:
+        g = EdgeGraph.from_edges(generate.uniform(spark, 300, 900), partitions=3)
+        r = connected_components(g)
+        assert len(r.labels.inputFiles()) <= 12
+    finally:
+        spark.conf.set("spark.sql.shuffle.partitions", "4")

@@ -48,8 +48,10 @@ def parent_graph_stats(state: DataFrame, label: str = "label") -> dict:
         at = at.drop("more")
         if not seen["moved"]:
             break
-    height = seen["height"] or 0
-    return {"trees": at.select("up").distinct().count(), "height": height, "forest": falling, "star": height <= 1}
+        ws.trim(1)
+    height, trees = seen["height"] or 0, at.select("up").distinct().count()
+    ws.trim(0)
+    return {"trees": trees, "height": height, "forest": falling, "star": height <= 1}
 
 
 def graph_stats(g: EdgeGraph) -> DataFrame:

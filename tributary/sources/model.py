@@ -22,6 +22,12 @@ BUSY_ROWS = 1_000_000
 HUB_EDGES = 64
 
 
+def fitting_parts(shuffled: int, edges: int | None) -> int:
+    """The largest divisor of the session's shuffle partitions that leaves a partition enough edges: a shuffled partition then lies in one bucket."""
+    wanted = shuffled if edges is None else -(-edges // PART_EDGES)
+    return max(d for d in range(1, shuffled + 1) if shuffled % d == 0 and (d <= wanted or d == 1))
+
+
 def measured_hubs(both: DataFrame, edges: int, parts: int) -> tuple[int, int] | None:
     """(degree, salts) for the sources with more than a quarter of a partition's share of the edges; None if there are none."""
     share = max(HUB_EDGES, edges // (4 * parts))
@@ -98,10 +104,10 @@ class EdgeGraph:
 
         ``disk`` and ``adjacency`` lie in the shared folder, ``bucketed`` is a table of the warehouse. A scan of any of them knows
         where each source lies, so no round moves an edge. Without ``partitions`` there are as many as the session
-        shuffles into, and fewer where they would hold less than ``PART_EDGES`` edges.
+        shuffles into, or a divisor of that where they would hold less than ``PART_EDGES`` edges.
         """
         spark = self.spark
-        p = partitions or max(1, min(shuffle_partitions(spark), -(-self.info.get("edges", 1 << 62) // PART_EDGES)))
+        p = partitions or fitting_parts(shuffle_partitions(spark), self.info.get("edges"))
         keys = ["src"]
         placed = self.edges.select("src", "dst")
         if self.hubs is not None:

@@ -11,7 +11,7 @@ from pyspark.sql import functions as F
 from pyspark.sql.streaming import StatefulProcessor, StatefulProcessorHandle
 
 from tributary.operators.components import connected_components
-from tributary.plans.snapshot import Workspace, exists, listing
+from tributary.plans.snapshot import Workspace, exists, listing, scratch
 from tributary.session import zoned
 from tributary.sources.model import EdgeGraph
 
@@ -128,19 +128,20 @@ class IncrementalComponents:
         target = f"{self.store}/labels-{epoch:09d}"
         if exists(self.spark, f"{target}/_SUCCESS"):
             return
-        old = self.labels()
-        fresh = edges.select("src", "dst").where("src is not null and dst is not null")
-        if old is None:
-            old = fresh.select(F.col("src").alias("node"), F.col("src").alias("component")).limit(0)
-        at = lambda side: old.select(F.col("node").alias(side), F.col("component").alias(f"{side}_c"))
-        through = fresh.join(at("src"), "src", "left").join(at("dst"), "dst", "left")
-        merged = through.select(F.coalesce("src_c", "src").alias("src"), F.coalesce("dst_c", "dst").alias("dst"))
-        seen = fresh.select(F.col("src").alias("node")).union(fresh.select("dst")).distinct().join(old, "node", "left_anti")
-        loops = merged.select(F.col("src").alias("node")).union(merged.select("dst"))
-        solved = connected_components(EdgeGraph.from_edges(merged, nodes=loops, layout="disk")).labels
-        known = old.unionByName(seen.select("node", F.col("node").alias("component")))
-        moved = known.join(solved.select(F.col("node").alias("component"), F.col("component").alias("new")), "component", "left")
-        moved.select("node", F.coalesce("new", "component").alias("component")).write.mode("overwrite").parquet(target)
+        with scratch():
+            old = self.labels()
+            fresh = edges.select("src", "dst").where("src is not null and dst is not null")
+            if old is None:
+                old = fresh.select(F.col("src").alias("node"), F.col("src").alias("component")).limit(0)
+            at = lambda side: old.select(F.col("node").alias(side), F.col("component").alias(f"{side}_c"))
+            through = fresh.join(at("src"), "src", "left").join(at("dst"), "dst", "left")
+            merged = through.select(F.coalesce("src_c", "src").alias("src"), F.coalesce("dst_c", "dst").alias("dst"))
+            seen = fresh.select(F.col("src").alias("node")).union(fresh.select("dst")).distinct().join(old, "node", "left_anti")
+            loops = merged.select(F.col("src").alias("node")).union(merged.select("dst"))
+            solved = connected_components(EdgeGraph.from_edges(merged, nodes=loops, layout="disk")).labels
+            known = old.unionByName(seen.select("node", F.col("node").alias("component")))
+            moved = known.join(solved.select(F.col("node").alias("component"), F.col("component").alias("new")), "component", "left")
+            moved.select("node", F.coalesce("new", "component").alias("component")).write.mode("overwrite").parquet(target)
 
     def follow(self, stream: DataFrame, at: str | None = None):
         """Start a query that applies each micro-batch of (src, dst) rows."""
