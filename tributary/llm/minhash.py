@@ -37,7 +37,7 @@ PREFIX = 0.45
 #: Deviations below the wanted similarity at which an estimate drops a pair.
 DEVIATIONS = 4.5
 #: Values that a product of sketches takes at once.
-SLICE = 4096
+SLICE = 2048
 
 
 @dataclass(frozen=True)
@@ -200,7 +200,7 @@ def close_pairs(f: pd.DataFrame, g: pd.DataFrame, value: int, least: int, how: S
 
 
 #: Lists up to this size are paired by a join; longer ones in blocks of so many rows.
-SHORT, BLOCK = 32, 512
+SHORT, BLOCK = 32, 2048
 
 
 def rest_pairs(ws: Workspace, torn: DataFrame, classes: DataFrame, least: int, how: Sketching = Sketching()) -> DataFrame:
