@@ -27,6 +27,7 @@ PAIRS = [(1, 2), (2, 3), (7, 3), (10, 11), (12, 11), (20, 21), (21, 22), (22, 23
 @pytest.mark.parametrize("options", [
     {}, {"jump_via": "current"}, {"jump_scope": "changed"}, {"suppress": False}, {"bucket": 2}, {"bucket": 0.2, "bucket_max_rounds": 1},
     {"order_by": "degree"}, {"order_by": "degree", "bucket": 3}, {"request_mode": "aggregate"}, {"request_mode": "heavy", "heavy_k": 2},
+    {"order_by": "degree", "request_mode": "heavy", "heavy_k": 2}, {"method": "alternating_star", "materialize": "storage"},
 ])
 def test_options_agree(spark, options):
     assert labels_of(connected_components(graph(spark, PAIRS), **options)) == traverse(PAIRS)
