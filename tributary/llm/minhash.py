@@ -36,8 +36,10 @@ SKETCH, LISTED = 128, 64
 PREFIX = 0.45
 #: Deviations below the wanted similarity at which an estimate drops a pair.
 DEVIATIONS = 4.5
-#: Values that a product of sketches takes at once.
-SLICE = 2048
+#: Values that a product of sketches takes at once; only values that more rows hold are worth one.
+SLICE, COMMON = 2048, 16
+#: Values that are merged with a sketch at once.
+LOOKUPS = 1 << 18
 
 
 @dataclass(frozen=True)
@@ -142,35 +144,68 @@ def confirm(ws: Workspace, pairs: DataFrame, classes: DataFrame, docs: DataFrame
     return ws.put(over_batches(both.select("a", "b", "ma", "mb"), "a bigint, b bigint", run), "links")
 
 
-def union_estimates(a: np.ndarray, b: np.ndarray, whole: bool = False) -> tuple[int, int]:
-    """How many of the smallest values of two sorted sketches' union both hold, and how many those are; of ``whole`` sets all values."""
-    both = np.sort(np.concatenate((a, b)))
-    twice = both[1:] == both[:-1]
-    taken = len(both) - int(twice.sum())
-    if not whole:
-        taken = min(max(len(a), len(b)), taken)
+#: Fills sketches up to equal lengths.
+PAD = np.iinfo(np.int64).max
+
+
+def padded(rows: list, width: int) -> np.ndarray:
+    """Sketches as rows of equal length."""
+    out = np.full((len(rows), width), PAD, dtype=np.int64)
+    for i, v in enumerate(rows):
+        out[i, : len(v)] = v
+    return out
+
+
+def union_estimates(a: np.ndarray, others: np.ndarray, sizes: np.ndarray, whole: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """How many of the smallest values of its union with each other sketch both hold, and how many those are; of ``whole`` sets all values.
+
+    ``a`` is sorted; ``others`` are padded rows, ``sizes`` their lengths.
+    """
+    both = np.full((len(others), len(a) + others.shape[1]), PAD, dtype=np.int64)
+    both[:, : len(a)], both[:, len(a) :] = a, others
+    both.sort(axis=1, kind="stable")
+    real = both != PAD
+    twice = (both[:, 1:] == both[:, :-1]) & real[:, 1:]
     # the taken smallest different values end where that many first occurrences are passed
-    firsts = np.cumsum(np.concatenate(([True], ~twice)))
-    return int((twice & (firsts[1:] <= taken)).sum()), taken
+    firsts = real.astype(np.int32)
+    firsts[:, 1:] -= twice
+    np.cumsum(firsts, axis=1, out=firsts)
+    taken = np.where(whole, firsts[:, -1], np.minimum(np.maximum(len(a), sizes), firsts[:, -1]))
+    return (twice & (firsts[:, 1:] <= taken[:, None])).sum(axis=1), taken
 
 
 def _hits(left: list, right: list) -> np.ndarray:
-    """Sizes of the intersections of all left sets with all right ones: matrix products over shared values, a bounded slice of them at a time."""
+    """Sizes of the intersections of all left sets with all right ones.
+
+    Values that many of the rows hold are counted by matrix products, a bounded slice of them at a time; the rest pair by pair.
+    """
     sizes = [len(v) for v in (*left, *right)]
     values, place, n = np.unique(np.concatenate([*left, *right]), return_inverse=True, return_counts=True)
     row, out = np.repeat(np.arange(len(sizes)), sizes), np.zeros((len(left), len(right)), dtype=np.float32)
     # only values that both sides hold count
     sides = np.zeros((2, len(values)), dtype=bool)
     sides[0, place[row < len(left)]] = sides[1, place[row >= len(left)]] = True
-    shared = sides.all(axis=0)
-    column = np.cumsum(shared) - 1
-    held = shared[place]
-    row, at = row[held], column[place[held]]
-    for low in range(0, int(shared.sum()), SLICE):
+    shared, common = sides.all(axis=0), n > COMMON
+    column = np.cumsum(shared & common) - 1
+    held = (shared & common)[place]
+    at, rows = column[place[held]], row[held]
+    for low in range(0, int((shared & common).sum()), SLICE):
         mine = (at >= low) & (at < low + SLICE)
-        m = np.zeros((len(sizes), min(SLICE, int(shared.sum()) - low)), dtype=np.float32)
-        m[row[mine], at[mine] - low] = 1
+        m = np.zeros((len(sizes), SLICE), dtype=np.float32)
+        m[rows[mine], at[mine] - low] = 1
         out += m[: len(left)] @ m[len(left) :].T
+    # rare values: each of its left rows with each of its right rows
+    rare = (shared & ~common)[place]
+    lv, lr = place[rare & (row < len(left))], row[rare & (row < len(left))]
+    rv, rr = place[rare & (row >= len(left))], row[rare & (row >= len(left))] - len(left)
+    order = np.argsort(rv, kind="stable")
+    rv, rr = rv[order], rr[order]
+    start = np.searchsorted(rv, lv, side="left")
+    many = np.searchsorted(rv, lv, side="right") - start
+    if many.sum():
+        i = np.repeat(lr, many)
+        j = rr[np.arange(many.sum()) - np.repeat(np.cumsum(many) - many, many) + np.repeat(start, many)]
+        out += np.bincount(i * len(right) + j, minlength=out.size).reshape(out.shape).astype(np.float32)
     return out
 
 
@@ -190,17 +225,23 @@ def close_pairs(f: pd.DataFrame, g: pd.DataFrame, value: int, least: int, how: S
     few = np.minimum(np.minimum.outer(n, m), how.k)
     # the least overlap of two sketches at the similarity: one set may hold the other, and samples deviate
     ok &= _hits(sketch, against) >= np.floor(want * few - how.deviations * np.sqrt(want * (1 - want) * few))
-    out = []
-    for i, j in zip(*np.nonzero(ok), strict=True):
-        common, taken = union_estimates(sketch[i], against[j], len(sketch[i]) == n[i] and len(against[j]) == m[j])
-        deviation = (want * (1 - want) / taken * max(0.02, 1 - taken * (1 + want) / (n[i] + m[j]))) ** 0.5
-        if common >= taken * (want - 1e-9 - how.deviations * deviation):
-            out.append((int(f["node"].iat[rows[i]]), int(g["node"].iat[cols[j]])))
+    out, lengths = [], np.array([len(v) for v in against])
+    table = padded(against, int(lengths.max()))
+    some = max(1, LOOKUPS // table.shape[1])
+    for i in np.flatnonzero(ok.any(axis=1)):
+        every = np.flatnonzero(ok[i])
+        for low in range(0, len(every), some):
+            js = every[low : low + some]
+            known = (len(sketch[i]) == n[i]) & (lengths[js] == m[js])
+            common, taken = union_estimates(np.asarray(sketch[i]), table[js], lengths[js], known)
+            deviation = np.sqrt(want * (1 - want) / taken * np.maximum(0.02, 1 - taken * (1 + want) / (n[i] + m[js])))
+            near = common >= taken * (want - 1e-9 - how.deviations * deviation)
+            out += [(int(f["node"].iat[rows[i]]), int(g["node"].iat[cols[j]])) for j in js[near]]
     return out
 
 
 #: Lists up to this size are paired by a join; longer ones in blocks of so many rows.
-SHORT, BLOCK = 32, 2048
+SHORT, BLOCK = 32, 1024
 
 
 def rest_pairs(ws: Workspace, torn: DataFrame, classes: DataFrame, least: int, how: Sketching = Sketching()) -> DataFrame:
