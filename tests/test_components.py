@@ -244,7 +244,7 @@ def test_parts_fit_the_shuffle():
     from tributary.sources.model import PART_EDGES, fitting_parts
 
     assert [fitting_parts(200, n) for n in (None, 0, 1, 7 * PART_EDGES, 60 * PART_EDGES, 10**12)] == [200, 1, 1, 5, 50, 200]
-    assert fitting_parts(211, 10 * PART_EDGES) == 1
+    assert [fitting_parts(211, n * PART_EDGES) for n in (1, 4, 10)] == [1, 1, 211]
 
 
 def test_few_files_a_snapshot(spark):

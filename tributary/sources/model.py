@@ -23,9 +23,13 @@ HUB_EDGES = 64
 
 
 def fitting_parts(shuffled: int, edges: int | None) -> int:
-    """The largest divisor of the session's shuffle partitions that leaves a partition enough edges: a shuffled partition then lies in one bucket."""
-    wanted = shuffled if edges is None else -(-edges // PART_EDGES)
-    return max(d for d in range(1, shuffled + 1) if shuffled % d == 0 and (d <= wanted or d == 1))
+    """The largest divisor of the session's shuffle partitions that leaves a partition enough edges: a shuffled partition then lies in one bucket.
+
+    Where no divisor comes near what is wanted, all of them.
+    """
+    wanted = max(1, min(shuffled, shuffled if edges is None else -(-edges // PART_EDGES)))
+    best = max(d for d in range(1, shuffled + 1) if shuffled % d == 0 and d <= wanted)
+    return best if 4 * best >= wanted else shuffled
 
 
 def measured_hubs(both: DataFrame, edges: int, parts: int) -> tuple[int, int] | None:
