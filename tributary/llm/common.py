@@ -65,10 +65,11 @@ def in_ids(df: DataFrame, ids: DataFrame, count: int, key: str = "doc_id") -> Da
 def link_components(ws: Workspace, links: DataFrame, a: str = "a", b: str = "b") -> DataFrame:
     """``node, component`` of the nodes that links mention; only ids and labels move.
 
-    Groups of copies make hubs: their links are dealt over several partitions, and each partition asks a node once.
+    Groups of copies make hubs, whose links are dealt over several partitions; in graphs with very many nodes each
+    partition asks a heavy parent once.
     """
     g = EdgeGraph.from_edges(links, a, b, layout="disk", hubs="auto")
-    found = connected_components(g, request_mode="aggregate")
+    found = connected_components(g)
     out = ws.put(found.labels, "components")
     found.close()
     g.release()

@@ -308,10 +308,16 @@ def near_duplicates(docs: DataFrame, width: int = 5, least: int = 80, how: Sketc
     torn = ws.put(labelled.join(torn, "value"), "torn")
     more = rest_pairs(ws, torn, classes, least, how).join(star, ["a", "b"], "left_anti")
     rest = confirm(ws, more, classes, docs, width, least, how)
+    label = F.coalesce("component", "node")
+    member = heads.join(parts, "node", "left").select("digest", label.alias("component_id"))
     if not rest.isEmpty():
-        parts = link_components(ws, links.union(rest))
+        # only components that the second pass joins are solved again, as the nodes of a smaller graph
+        at = lambda side: parts.select(F.col("node").alias(side), F.col("component").alias(f"{side}_c"))
+        through = rest.join(at("a"), "a", "left").join(at("b"), "b", "left").select(F.coalesce("a_c", "a").alias("a"), F.coalesce("b_c", "b").alias("b"))
+        top = link_components(ws, through).select(F.col("node").alias("component_id"), F.col("component").alias("top"))
+        member = member.join(top, "component_id", "left").select("digest", F.coalesce("top", "component_id").alias("component_id"))
     # written, so that the join's two sides are plain shuffles, of which a set with very many copies can be split
-    member = ws.put(heads.join(parts, "node", "left").select("digest", F.coalesce("component", "node").alias("component_id")), "members")
+    member = ws.put(member, "members")
     ws.keep(rows, member)
     out = rows.select("doc_id", "n_shingles", "digest").join(member, "digest", "left")
     component = F.coalesce("component_id", "doc_id")
