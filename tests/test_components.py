@@ -205,6 +205,12 @@ def test_layouts(spark, layout):
     assert labels_of(connected_components(g)) == traverse(PAIRS)
 
 
+def test_read(spark, tmp_path):
+    (tmp_path / "edges.txt").write_text("# two fields\n1 2\n2\t3\nx 4\n7 8 0.5\n\n")
+    g = EdgeGraph.read(spark, str(tmp_path / "edges.txt"), "text", layout="disk")
+    assert labels_of(connected_components(g)) == {1: 1, 2: 1, 3: 1, 7: 7, 8: 7}
+
+
 def test_bfs_levels(spark):
     r = bfs(graph(spark, PAIRS), 20)
     assert {x["node"]: x["component"] for x in r.labels.collect()} == {20: 0, 21: 1, 24: 1, 22: 2, 23: 2}

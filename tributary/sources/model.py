@@ -103,6 +103,13 @@ class EdgeGraph:
             ws.trim(0)
         return out
 
+    @classmethod
+    def read(cls, spark: SparkSession, path: str, fmt: str = "parquet", **options) -> EdgeGraph:
+        """A graph from an edge list in one of the formats of ``readers``."""
+        from tributary.sources.readers import read_graph
+
+        return read_graph(spark, path, fmt, **options)
+
     def with_layout(self, layout: str, partitions: int | None = None, codec: str | None = None) -> EdgeGraph:
         """Place the edges by source, once: cached, or bucketed files of edges or of neighbour arrays.
 

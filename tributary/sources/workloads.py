@@ -16,6 +16,9 @@ from tributary.sources.model import EdgeGraph, dense_ranks
 
 c = F.col
 
+#: Items too short to be looked up by words, at most: each is searched for in every document.
+SHORT_ITEMS = 10_000
+
 
 @dataclass(frozen=True)
 class Workload:
@@ -132,9 +135,11 @@ def _doc_bench(spark, d):
     at = words.select("doc_id", F.explode(F.array_distinct(grams(c("w")))).alias("key"))
     hit = at.join(long, "key").select("doc_id", "item_id", "item").distinct()
     found = hit.join(docs, "doc_id").where(F.contains("text", "item"))
-    # items too short for a key meet every document; as many as the benchmark has of them
+    # items too short for a key meet every document, so there may be only so many of them
     short = keyed.where(F.size("w") < 4).select("item_id", "item")
-    also = docs.join(short, F.contains("text", "item"))
+    if short.limit(SHORT_ITEMS + 1).count() > SHORT_ITEMS:
+        raise ValueError(f"more than {SHORT_ITEMS} items of fewer than six words")
+    also = docs.join(F.broadcast(short), F.contains("text", "item"))
     both = found.select("doc_id", "item_id").union(also.select("doc_id", "item_id")).distinct()
     return _pair(both, c("doc_id") * 2, c("item_id") * 2 + 1)
 
