@@ -46,13 +46,21 @@ def set_aside(df: DataFrame, names: tuple[str, ...]) -> DataFrame:
     return df
 
 
+#: Bytes of a batch that are worked on at a time, so that what a worker holds beside the batch is bounded.
+SLICE_BYTES = 4 << 20
+
+
 def over_batches(df: DataFrame, schema: str, fn: Callable[[pa.RecordBatch], pa.RecordBatch | None]) -> DataFrame:
-    """``fn`` over Arrow batches, one at a time."""
+    """``fn`` over Arrow batches, a slice of bounded size at a time; a single larger row is a slice of its own."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            if b.num_rows and (out := fn(b)) is not None:
-                yield out
+            step = max(1, b.num_rows * SLICE_BYTES // max(1, b.nbytes))
+            for at in range(0, b.num_rows, step):
+                if (out := fn(b.slice(at, step))) is not None:
+                    yield out
+            # workers are used again by later stages: what this one no longer needs goes back
+            pa.default_memory_pool().release_unused()
 
     return df.mapInArrow(run, schema)
 
