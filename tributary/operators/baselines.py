@@ -2,7 +2,6 @@
 
 from __future__ import annotations
 
-from pyspark import StorageLevel
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -13,6 +12,8 @@ from tributary.plans.snapshot import Workspace
 from tributary.sources.model import EdgeGraph
 
 
+
+
 def _seen(ws: Workspace, df: DataFrame, name: str, **more: Column) -> tuple[DataFrame, int, dict]:
     out, seen = ws.cut(df, name, {"rows": F.count(F.lit(1))} | more)
     return out, seen["rows"], seen
@@ -122,41 +123,23 @@ def _both(pairs: DataFrame) -> DataFrame:
     return pairs.select("a", "b").union(pairs.select(F.col("b").alias("a"), F.col("a").alias("b")))
 
 
-#: Rounds after which a pair set that is kept in memory is written once, so that its lineage stays short.
-WRITE_EVERY = 5
-
-
 def alternating_star(g, max_rounds=None, timeout_sec=None, materialize: str = "memory", salts: int = 16) -> CCResult:
     """Large-star and small-star rounds over a rewritten pair set.
 
-    The smallest neighbour of a hub is found in two levels over ``salts`` sub-keys. Between rounds executors keep the pair set, made again from
-    its last snapshot if they are lost; ``materialize='storage'`` writes it after every half-round instead.
+    The smallest neighbour of a hub is found in two levels over ``salts`` sub-keys. A round's plan uses the pair set many times, so
+    it is cut by a snapshot every round; ``materialize='storage'`` writes the pair set between the two half-rounds as well.
     """
     if materialize not in ("memory", "storage"):
         raise ValueError("materialize must be 'memory' or 'storage'")
     ws, clock = Workspace(g.spark, "alternating_star"), Clock(f"alternating_star[{materialize}]", max_rounds, timeout_sec)
     digest = {"digest": order_free_hash("a", "b")}
-    kept: list[DataFrame] = []
-
-    def settled(df: DataFrame, at: int) -> tuple[DataFrame, int, dict]:
-        if materialize == "storage" or at % WRITE_EVERY == 0:
-            out = _seen(ws, df, "pairs", **digest)
-            ws.trim(2)
-        else:
-            held = df.persist(StorageLevel.MEMORY_AND_DISK)
-            seen = held.agg(F.count(F.lit(1)).alias("rows"), digest["digest"].alias("digest")).first().asDict()
-            out = held, seen["rows"], seen
-        while kept:
-            kept.pop().unpersist()
-        if out[0].is_cached:
-            kept.append(out[0])
-        return out
 
     def smallest(df: DataFrame) -> DataFrame:
         part = df.groupBy("a", F.pmod(F.xxhash64("b"), F.lit(salts)).alias("salt")).agg(F.min("b").alias("lo"))
         return part.groupBy("a").agg(F.min("lo").alias("lo"))
 
-    pairs, rows, seen = settled(g.edges.where("src < dst").select(F.col("src").alias("a"), F.col("dst").alias("b")), 0)
+    pairs, rows, seen = _seen(ws, g.edges.where("src < dst").select(F.col("src").alias("a"), F.col("dst").alias("b")), "pairs", **digest)
+    clock.begun = clock.last
     last = (rows, seen["digest"])
     while rows:
         clock.check()
@@ -168,16 +151,14 @@ def alternating_star(g, max_rounds=None, timeout_sec=None, materialize: str = "m
         down = large.select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b"))
         lo = smallest(down)
         ties = down.join(lo, "a").select(F.col("b").alias("a"), F.col("lo").alias("b")).union(lo.select("a", F.col("lo").alias("b")))
-        pairs, rows, seen = settled(ties.where("a <> b").distinct(), len(clock.rows) + 1)
+        pairs, rows, seen = _seen(ws, ties.where("a <> b").distinct(), "pairs", **digest)
         same = last == (rows, seen["digest"])
         clock.add(1, edges_after=rows, updates=0 if same else rows)
         if same:
             break
         last = (rows, seen["digest"])
-    result = _result(g, ws, clock, pairs.select(F.col("a").alias("node"), F.col("b").alias("component")))
-    while kept:
-        kept.pop().unpersist()
-    return result
+        ws.trim(2)
+    return _result(g, ws, clock, pairs.select(F.col("a").alias("node"), F.col("b").alias("component")))
 
 
 def pair_relay(g, max_rounds=None, timeout_sec=None) -> CCResult:
