@@ -3,7 +3,7 @@
 import numpy as np
 import pytest
 
-from tributary.llm import additive, multi_index
+from tributary.llm import additive, multi_index, vectors
 
 SCHEMA = "vec_id bigint, embedding array<float>, label int"
 
@@ -145,3 +145,22 @@ def test_beam_is_no_worse_than_greedy():
     book = additive.train_books(x, books=4, codes=16)
     err = lambda z: ((x - book[np.arange(4), z.astype(int)].sum(1)) ** 2).sum()
     assert err(additive.encode(x, book, beam=4)) <= err(additive.encode(x, book, beam=1)) * 1.001
+
+
+def test_a_sample_is_not_merged_by_the_driver(spark):
+    """Sixteen tasks with as many rows as the sample each: the driver is sent the sample, not all of them."""
+    from pyspark.sql import functions as F
+
+    conf = spark.sparkContext._jsc.sc().conf()
+    most = conf.get("spark.driver.maxResultSize", "1g")
+    rows = spark.range(0, 16_000, 1, 16).select(F.col("id").alias("vec_id"), F.array_repeat(F.col("id").cast("float"), 64).alias("embedding"))
+    skewed = rows.withColumn("vec_id", F.when(F.col("vec_id") < 15_500, 1).otherwise(F.col("vec_id")))
+    want = [r["vec_id"] for r in rows.select("vec_id").orderBy(F.xxhash64("vec_id"), "vec_id").limit(1000).collect()]
+    conf.set("spark.driver.maxResultSize", "2m")
+    try:
+        got = vectors.bounded_sample(rows, "vec_id", "embedding", 1000)
+        few = vectors.bounded_sample(skewed, "vec_id", "embedding", 1000)
+    finally:
+        conf.set("spark.driver.maxResultSize", most)
+    assert got.shape == (1000, 64) and got[:, 0].tolist() == want and few.shape == (1000, 64)
+    assert len(vectors.bounded_sample(rows, "vec_id", "embedding", 20_000)) == 16_000

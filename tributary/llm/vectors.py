@@ -22,9 +22,18 @@ def usual_length(df: DataFrame, column: str = "embedding") -> int:
 
 
 def bounded_sample(df: DataFrame, key: str, column: str, most: int) -> np.ndarray:
-    """At most ``most`` vectors, the first by a hash of their id."""
-    rows = df.select(column, key).orderBy(F.xxhash64(key), key).limit(most).select(column).collect()
-    return np.array([r[0] for r in rows], dtype=np.float64)
+    """At most ``most`` vectors, the first by a hash of their id.
+
+    Hashes are even, so those that can be among the first are known from the number of rows. They are merged by an executor:
+    left to the driver, each task would send it ``most`` rows.
+    """
+    rows, n = df.select(F.xxhash64(key).alias("drawn"), F.col(key).alias("key"), F.col(column).alias("vector")), df.count()
+    if n > 4 * most:
+        low = rows.where(F.col("drawn") < -(2**63) + 2**64 * 2 * most // n)
+        # repeated ids can leave too few of them
+        rows = low if low.count() >= most else rows
+    first = rows.orderBy("drawn", "key").limit(most).coalesce(1).select("vector").collect()
+    return np.array([r[0] for r in first], dtype=np.float64)
 
 
 def kmeans(x: np.ndarray, k: int, rounds: int = 10, seed: int = 7) -> np.ndarray:
