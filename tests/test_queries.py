@@ -69,3 +69,25 @@ def test_every_core_query_has_sql():
     from tributary import queries
 
     assert set(queries.QUERIES) == set(queries.SQL)
+
+
+def test_similar_embeddings_meet_in_blocks(spark, tmp_path, monkeypatch):
+    """Odd vectors too, against rows compared one by one; no plan compares pairs of rows."""
+    import numpy as np
+    from pyspark.sql import functions as F
+
+    from tributary.functions.columns import cosine
+    from tributary.plans.inspect import physical
+    from tributary.sources import workloads
+
+    x = np.random.default_rng(4).normal(size=(150, 6)).astype(np.float32).tolist()
+    x += [[0.4, 0.84**0.5, 0.0, 0.0, 0.0, 0.0], [1.0] + [0.0] * 5, None, [], [0.0] * 6, [float("nan")] * 6, [1.0, None, 0.0, 0.0, 0.0, 0.0], [1.0, 2.0], [2.0, 4.0]]
+    at = [(i, v) for i, v in enumerate(x)] + [(3, x[9]), (3, x[3]), (None, x[4])]
+    spark.createDataFrame(at, "vec_id bigint, embedding array<float>").write.parquet(str(tmp_path / "embeddings.parquet"))
+    monkeypatch.setattr(workloads, "EMBED_BLOCK", 40)
+    edges = workloads.WORKLOADS["embed_sim"].edges(spark, str(tmp_path))
+    assert "lambdafunction(lambda x_" not in (plan := physical(edges)) and "zip_with" not in plan and "MapInArrow" in plan
+    v = spark.read.parquet(str(tmp_path / "embeddings.parquet")).select("vec_id", F.col("embedding").cast("array<double>").alias("x"))
+    a, b = v.toDF("a", "xa"), v.toDF("b", "xb")
+    want = {tuple(r) for r in a.join(b, F.col("a") < F.col("b")).where(cosine("xa", "xb") >= 0.4).select("a", "b").collect()}
+    assert {tuple(r) for r in edges.collect()} == want and len(want) > 1000 and (157, 158) in want
