@@ -91,3 +91,11 @@ def test_similar_embeddings_meet_in_blocks(spark, tmp_path, monkeypatch):
     a, b = v.toDF("a", "xa"), v.toDF("b", "xb")
     want = {tuple(r) for r in a.join(b, F.col("a") < F.col("b")).where(cosine("xa", "xb") >= 0.4).select("a", "b").collect()}
     assert {tuple(r) for r in edges.collect()} == want and len(want) > 1000 and (157, 158) in want
+
+
+def test_sweeps_lay_their_graph_once(spark, monkeypatch):
+    from tributary import queries
+
+    laid, real = [], queries.workload
+    monkeypatch.setattr(queries, "workload", lambda *a, **k: laid.append(a[2]) or real(*a, **k))
+    assert queries._sweep("part_supp_rare")(spark, DIR).count() == 5 and laid == ["part_supp_rare"]
