@@ -99,3 +99,12 @@ def test_sweeps_lay_their_graph_once(spark, monkeypatch):
     laid, real = [], queries.workload
     monkeypatch.setattr(queries, "workload", lambda *a, **k: laid.append(a[2]) or real(*a, **k))
     assert queries._sweep("part_supp_rare")(spark, DIR).count() == 5 and laid == ["part_supp_rare"]
+
+
+def test_first_rounds_of_the_worked_example(spark):
+    from tributary import EdgeGraph, queries
+    from tributary.sources import generate
+
+    g = EdgeGraph.from_edges(generate.fixture(spark, "paper6"), partitions=2)
+    want = [(1, 2, 3, 4, 5, 6), (1, 1, 2, 3, 5, 5), (1, 1, 1, 2, 5, 5), (1, 1, 1, 1, 5, 5)]
+    assert sorted(tuple(r) for r in queries._first_rounds(g, 3).collect()) == [(i, n + 1, v) for i, r in enumerate(want) for n, v in enumerate(r)]
