@@ -108,3 +108,7 @@ def test_first_rounds_of_the_worked_example(spark):
     g = EdgeGraph.from_edges(generate.fixture(spark, "paper6"), partitions=2)
     want = [(1, 2, 3, 4, 5, 6), (1, 1, 2, 3, 5, 5), (1, 1, 1, 2, 5, 5), (1, 1, 1, 1, 5, 5)]
     assert sorted(tuple(r) for r in queries._first_rounds(g, 3).collect()) == [(i, n + 1, v) for i, r in enumerate(want) for n, v in enumerate(r)]
+
+
+def test_recursive_line_equals_sql(spark, duck):
+    test_query_equals_sql(spark, duck, "recursive_line")
