@@ -112,3 +112,14 @@ def test_first_rounds_of_the_worked_example(spark):
 
 def test_recursive_line_equals_sql(spark, duck):
     test_query_equals_sql(spark, duck, "recursive_line")
+
+
+@pytest.mark.parametrize("name, needs", [("lp_rounds_paper6", {"lineitem"}), ("recursive_line", {"events"}), ("udtf_tree_path", {"customer", "nation"})])
+def test_reads_its_tables(spark, monkeypatch, name, needs):
+    from tributary import queries
+    from tributary.sources import workloads
+
+    read = set()
+    for module in (queries, workloads):
+        monkeypatch.setattr(module, "table", lambda s, d, t, real=module.table: read.add(t) or real(s, d, t))
+    assert queries.QUERIES[name](spark, DIR).count() > 1 and read == needs
