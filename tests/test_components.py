@@ -262,3 +262,29 @@ def test_few_files_a_snapshot(spark):
         assert len(r.labels.inputFiles()) <= 12
     finally:
         spark.conf.set("spark.sql.shuffle.partitions", "4")
+
+
+def test_small_graphs_deal_messages_over_their_own_partitions(spark):
+    """With fewer partitions than the session's, no superstep shuffles into the session's number or moves the state; labels stay the same."""
+    conf = {"spark.sql.adaptive.enabled": "false", "spark.sql.autoBroadcastJoinThreshold": "-1", "spark.sql.shuffle.partitions": "8"}
+    before = {k: spark.conf.get(k) for k in conf}
+    for k, v in conf.items():
+        spark.conf.set(k, v)
+    try:
+        graphs = [EdgeGraph.from_edges(generate.uniform(spark, 50, 40), partitions=p) for p in (2, 8)]
+        assert [g.message_parts for g in graphs] == [2, None]
+        state, _ = _Rounds(graphs[0], "plan-test", "id", None, None).save(steps.initial_state(graphs[0]), "state-0", {"n": F.count(F.lit(1))})
+        mid = steps.spread(graphs[0], state)
+        plan = physical(mid).split("InMemoryRelation")[0]
+        assert "hashpartitioning(target" in plan and ", 8)" not in plan and plan.count("Exchange") == 1
+        plan = physical(steps.hop(mid.persist(), parts=2))
+        assert "hashpartitioning(parent" in plan and ", 8)" not in plan
+        for method in ("spread_hop", "min_label_lp"):
+            few, many = (sorted(map(tuple, connected_components(g, method).labels.collect())) for g in graphs)
+            assert few == many and len(few) > 20
+        mid.unpersist()
+        graphs[0].info["edges"] = 10**9
+        assert graphs[0].message_parts is None
+    finally:
+        for k, v in before.items():
+            spark.conf.set(k, v)
