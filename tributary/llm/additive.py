@@ -11,6 +11,7 @@ Every row is indexed; only the codebooks come from a bounded sample.
 from __future__ import annotations
 
 import math
+from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -19,8 +20,9 @@ from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from tributary.llm.common import over_batches
-from tributary.llm.vectors import bounded_sample, kmeans, usable, usual_length
+from tributary.llm.vectors import kmeans, sample_rows, usable, usual_length
 from tributary.plans.snapshot import Workspace
+from tributary.session import shuffle_partitions
 
 #: Vectors that the codebooks are fitted on, at most; codebooks, codes in each, width of the beam, joint solutions.
 SAMPLE, BOOKS, CODES, BEAM, SOLVES = 8192, 16, 256, 4, 1
@@ -28,6 +30,8 @@ SAMPLE, BOOKS, CODES, BEAM, SOLVES = 8192, 16, 256, 4, 1
 SWEEPS = 8
 #: Candidates in a block and queries in a party.
 BLOCK, PARTY = 8192, 512
+#: Parties whose nearest so far a task holds, about.
+HELD = 64
 #: Queries of a party that are looked up together.
 LOOKS = 32
 #: Of a block's candidates this share, and this multiple of k at least, is ranked exactly before the bound decides on the others.
@@ -81,6 +85,19 @@ def encode(x: np.ndarray, book: np.ndarray, beam: int = BEAM) -> np.ndarray:
     return np.concatenate(out) if out else np.zeros((0, books), np.uint8)
 
 
+def trained_books(sample: DataFrame) -> np.ndarray:
+    """:func:`train_books` over the ``vector`` rows of one partition: an executor trains, the driver gets the codebooks alone."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        x = [np.asarray(v, dtype=np.float64) for b in batches for v in b.column(0).to_pylist()]
+        if x:
+            book = train_books(np.stack(x))
+            yield pa.RecordBatch.from_arrays([pa.array([book.shape], pa.list_(pa.int32())), pa.array([book.tobytes()], pa.binary())], ["shape", "book"])
+
+    row = sample.mapInArrow(run, "shape array<int>, book binary").first()
+    return np.frombuffer(row["book"], np.float64).reshape(row["shape"])
+
+
 def _packed(df: DataFrame, group: str, ws: Workspace, name: str, book: np.ndarray | None) -> DataFrame:
     """One row a group: ids (of each vector ``counts`` many), vectors and, with codebooks, codes and residual norms, as packed bytes."""
     listed = df.groupBy(group).agg(F.collect_list(F.struct("ids", "embedding")).alias("rows"))
@@ -132,66 +149,80 @@ def search(rows: DataFrame, every: int = 20, k: int = 20, share: float = SHARE,
     classes = ws.put(distinct_vectors(fed, k), "classes")
     stated = fed.where(F.col("vec_id") % every == 0).select("embedding", F.array("vec_id").alias("ids")).distinct()
     n, asked = classes.count(), stated.count()
-    book = train_books(bounded_sample(classes, "node", "embedding", SAMPLE))
+    book = trained_books(sample_rows(classes, "node", "embedding", SAMPLE))
     blocks, parties = max(1, math.ceil(n / BLOCK)), max(1, math.ceil(asked / PARTY))
     # ids that repeat are told apart by their vectors, so that no id can fill a block
     spread = F.xxhash64("ids", "embedding")
     base = _packed(classes.withColumn("block", F.pmod(spread, F.lit(blocks)).cast("int")), "block", ws, "blocks", book)
     queries = _packed(stated.withColumn("party", F.pmod(spread, F.lit(parties)).cast("int")), "party", ws, "parties", None)
     ws.keep(base, queries)
-    # the stated queries meet all rows block by block: each party is sent to every block
-    sent = queries.select(F.col("ids").alias("q_ids"), F.col("vectors").alias("q_vectors"), F.explode(F.sequence(F.lit(0), F.lit(blocks - 1))).alias("block"))
-    met = sent.join(base, "block")
-
-    def run(b: pa.RecordBatch) -> pa.RecordBatch:
-        qs, cs, ss = [], [], []
-        for i in range(b.num_rows):
-            raw = {name: b.column(name)[i].as_buffer() for name in ("q_ids", "q_vectors", "ids", "counts", "vectors", "codes", "norms")}
-            q_ids, ids = np.frombuffer(raw["q_ids"], np.int64), np.frombuffer(raw["ids"], np.int64)
-            q = np.frombuffer(raw["q_vectors"], np.float32).reshape(-1, length).astype(np.float64)
-            x = np.frombuffer(raw["vectors"], np.float32).reshape(-1, length).astype(np.float64)
-            z = np.frombuffer(raw["codes"], np.uint8).reshape(len(book), -1)
-            norms, ends = np.frombuffer(raw["norms"], np.float32), np.cumsum(np.frombuffer(raw["counts"], np.int64))
-            starts = np.concatenate([[0], ends[:-1]])
-            lone, several = ids[starts], ids[starts] != ids[ends - 1]
-            longest = float(np.sqrt((x**2).sum(1).max()))
-            tables = np.einsum("ql,mcl->qmc", q, book).astype(np.float32)
-            sizes, most_of = np.linalg.norm(q, axis=1), np.abs(tables).max(axis=2).sum(axis=1)
-            width = min(len(x), max(MULTIPLE * k, math.ceil(share * len(x))))
-            for low in range(0, len(q_ids), LOOKS):
-                # a few queries at a time look their tables up for all candidates
-                some = slice(low, low + LOOKS)
-                every = np.zeros((len(q_ids[some]), len(x)), np.float32)
-                for m in range(len(book)):
-                    every += tables[some, m][:, z[m]]
-                free = several[None, :] | (lone[None, :] != q_ids[some, None])
-                # an estimate can be short by the residual's share along the query; a typical one has its length over the root of the dimension
-                guess = np.where(free, every + (sizes[some, None] / math.sqrt(length)).astype(np.float32) * norms, -np.inf)
-                # the best estimates, with all that tie with the last of them
-                firsts = guess >= np.partition(guess, len(x) - width, axis=1)[:, len(x) - width, None]
-                for r in range(len(every)):
-                    at, size = low + r, sizes[low + r]
-                    first = firsts[r] & free[r]
-                    top = np.flatnonzero(first)
-                    score = x[top] @ q[at]
-                    if len(top) >= k:
-                        # what is left can exceed its sum by its whole residual along the query, and by the rounding of single precision
-                        least = np.partition(score, len(top) - k)[len(top) - k]
-                        most = every[r] + size * 1.0001 * norms.astype(np.float64) + 1e-4 * size * longest + 1e-5 * most_of[at]
-                        rest = np.flatnonzero((most >= least) & free[r] & ~first)
-                        top, score = np.concatenate([top, rest]), np.concatenate([score, x[rest] @ q[at]])
-                    if len(top) > k:
-                        best = score >= np.partition(score, len(top) - k)[len(top) - k]
-                        top, score = top[best], score[best]
-                    own = np.concatenate([np.arange(starts[c], ends[c]) for c in top]) if len(top) else np.zeros(0, np.int64)
-                    score = np.repeat(score, (ends - starts)[top])[ids[own] != q_ids[at]]
-                    own = ids[own][ids[own] != q_ids[at]]
-                    order = np.lexsort((own, -score))[:k]
-                    qs.append(np.full(len(order), q_ids[at]))
-                    cs.append(own[order])
-                    ss.append(score[order])
-        return pa.RecordBatch.from_arrays([pa.array(np.concatenate(v)) for v in (qs, cs, ss)], ["query_id", "vec_id", "score"])
-
-    found = over_batches(met.select("q_ids", "q_vectors", "ids", "counts", "vectors", "codes", "norms"), "query_id bigint, vec_id bigint, score double", run)
+    # the stated queries meet all rows block by block: a product that is read where its sides lie, so that neither is written again for
+    # each row of the other; a task goes through its blocks with its parties and hands on only the nearest of all of them
+    tasks = max(-(-parties // HELD), min(parties, shuffle_partitions(spark)))
+    sent = queries.select("party", F.col("ids").alias("q_ids"), F.col("vectors").alias("q_vectors")).repartition(tasks)
+    met = base.coalesce(max(1, min(blocks, -(-2 * spark.sparkContext.defaultParallelism // tasks)))).hint("shuffle_replicate_nl").crossJoin(sent)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        nearest: dict[int, list] = {}
+        for b in batches:
+            for i in range(b.num_rows):
+                one = b.slice(i, 1)
+                meet(one, nearest.setdefault(one.column("party")[0].as_py(), []))
+            pa.default_memory_pool().release_unused()
+        for held in nearest.values():
+            for at in range(0, len(held), PARTY):
+                some = held[at : at + PARTY]
+                qs = [np.full(len(own), q) for q, own, _ in some]
+                yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(v)) for v in (qs, [own for _, own, _ in some], [score for _, _, score in some])], ["query_id", "vec_id", "score"])
+
+    def meet(b: pa.RecordBatch, held: list) -> None:
+        """A party meets a block; ``held`` has its queries with the ids and scores of their nearest so far."""
+        raw = {name: b.column(name)[0].as_buffer() for name in ("q_ids", "q_vectors", "ids", "counts", "vectors", "codes", "norms")}
+        q_ids, ids = np.frombuffer(raw["q_ids"], np.int64), np.frombuffer(raw["ids"], np.int64)
+        held.extend([] if held else [(q, np.zeros(0, np.int64), np.zeros(0)) for q in q_ids])
+        q = np.frombuffer(raw["q_vectors"], np.float32).reshape(-1, length).astype(np.float64)
+        x = np.frombuffer(raw["vectors"], np.float32).reshape(-1, length).astype(np.float64)
+        z = np.frombuffer(raw["codes"], np.uint8).reshape(len(book), -1)
+        norms, ends = np.frombuffer(raw["norms"], np.float32), np.cumsum(np.frombuffer(raw["counts"], np.int64))
+        starts = np.concatenate([[0], ends[:-1]])
+        lone, several = ids[starts], ids[starts] != ids[ends - 1]
+        longest = float(np.sqrt((x**2).sum(1).max()))
+        tables = np.einsum("ql,mcl->qmc", q, book).astype(np.float32)
+        sizes, most_of = np.linalg.norm(q, axis=1), np.abs(tables).max(axis=2).sum(axis=1)
+        width = min(len(x), max(MULTIPLE * k, math.ceil(share * len(x))))
+        for low in range(0, len(q_ids), LOOKS):
+            # a few queries at a time look their tables up for all candidates
+            some = slice(low, low + LOOKS)
+            every = np.zeros((len(q_ids[some]), len(x)), np.float32)
+            for m in range(len(book)):
+                every += tables[some, m][:, z[m]]
+            free = several[None, :] | (lone[None, :] != q_ids[some, None])
+            # an estimate can be short by the residual's share along the query; a typical one has its length over the root of the dimension
+            guess = np.where(free, every + (sizes[some, None] / math.sqrt(length)).astype(np.float32) * norms, -np.inf)
+            # the best estimates, with all that tie with the last of them
+            firsts = guess >= np.partition(guess, len(x) - width, axis=1)[:, len(x) - width, None]
+            for r in range(len(every)):
+                at, size = low + r, sizes[low + r]
+                first = firsts[r] & free[r]
+                top = np.flatnonzero(first)
+                score = x[top] @ q[at]
+                known = held[at][2]
+                if len(top) >= k or len(known) >= k:
+                    # what is left can exceed its sum by its whole residual along the query, and by the rounding of single precision
+                    least = max(np.partition(score, len(top) - k)[len(top) - k] if len(top) >= k else -np.inf, known[k - 1] if len(known) >= k else -np.inf)
+                    most = every[r] + size * 1.0001 * norms.astype(np.float64) + 1e-4 * size * longest + 1e-5 * most_of[at]
+                    rest = np.flatnonzero((most >= least) & free[r] & ~first)
+                    top, score = np.concatenate([top, rest]), np.concatenate([score, x[rest] @ q[at]])
+                if len(top) > k:
+                    best = score >= np.partition(score, len(top) - k)[len(top) - k]
+                    top, score = top[best], score[best]
+                own = np.concatenate([np.arange(starts[c], ends[c]) for c in top]) if len(top) else np.zeros(0, np.int64)
+                score = np.repeat(score, (ends - starts)[top])[ids[own] != q_ids[at]]
+                own = ids[own][ids[own] != q_ids[at]]
+                own, score = np.concatenate([held[at][1], own]), np.concatenate([known, score])
+                order = np.lexsort((own, -score))[:k]
+                held[at] = (q_ids[at], own[order], score[order])
+
+    found = met.select("party", "q_ids", "q_vectors", "ids", "counts", "vectors", "codes", "norms").mapInArrow(run, "query_id bigint, vec_id bigint, score double")
     order = W.partitionBy("query_id").orderBy(F.desc("score"), "vec_id")
     return found.withColumn("rank", F.row_number().over(order)).where(F.col("rank") <= k).select("query_id", "rank", "vec_id", "score")

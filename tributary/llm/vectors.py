@@ -21,8 +21,8 @@ def usual_length(df: DataFrame, column: str = "embedding") -> int:
     return top["d"] if top else 0
 
 
-def bounded_sample(df: DataFrame, key: str, column: str, most: int) -> np.ndarray:
-    """At most ``most`` vectors, the first by a hash of their id.
+def sample_rows(df: DataFrame, key: str, column: str, most: int) -> DataFrame:
+    """``vector``: at most ``most`` vectors in one partition, the first by a hash of their id, in that order.
 
     Hashes are even, so those that can be among the first are known from the number of rows. They are merged by an executor:
     left to the driver, each task would send it ``most`` rows.
@@ -32,8 +32,12 @@ def bounded_sample(df: DataFrame, key: str, column: str, most: int) -> np.ndarra
         low = rows.where(F.col("drawn") < -(2**63) + 2**64 * 2 * most // n)
         # repeated ids can leave too few of them
         rows = low if low.count() >= most else rows
-    first = rows.orderBy("drawn", "key").limit(most).coalesce(1).select("vector").collect()
-    return np.array([r[0] for r in first], dtype=np.float64)
+    return rows.orderBy("drawn", "key").limit(most).coalesce(1).select("vector")
+
+
+def bounded_sample(df: DataFrame, key: str, column: str, most: int) -> np.ndarray:
+    """The vectors of :func:`sample_rows`, on the driver."""
+    return np.array([r[0] for r in sample_rows(df, key, column, most).collect()], dtype=np.float64)
 
 
 def kmeans(x: np.ndarray, k: int, rounds: int = 10, seed: int = 7) -> np.ndarray:
